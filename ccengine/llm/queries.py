@@ -6,13 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ccengine.llm import line_chunks, line_frequency, poisson_mix
+from ccengine.llm import line_chunks, line_frequency, poisson_mix, simhash, uniform_shards, warc_chunks
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """opN_<name> by name."""
     return {
         "op2_line_chunk_dedup": line_chunks.query,
+        "op3_simhash_covering": simhash.query,
+        "op5_uniform_shards": uniform_shards.query,
+        "op6_warc_chunk_table": warc_chunks.query,
         "op7_line_frequency_rules": line_frequency.query,
         "op8_poisson_mixing": poisson_mix.query,
     }
