@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ccengine.llm import line_chunks, line_frequency, poisson_mix, simhash, uniform_shards, warc_chunks
+from ccengine.llm import line_chunks, line_frequency, poisson_mix, simhash, superkmers, uniform_shards, warc_chunks
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -18,6 +18,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_warc_chunk_table": warc_chunks.query,
         "op7_line_frequency_rules": line_frequency.query,
         "op8_poisson_mixing": poisson_mix.query,
+        "op10_superkmer_dedup": superkmers.query,
     }
 
 
