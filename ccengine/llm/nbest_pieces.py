@@ -6,15 +6,18 @@ are the exact distance still to go for an A-star search that walks backwards fro
 so hypotheses leave its queue in the order of their total scores.
 
 No piece of the vocabulary has a space mark after another character (this is checked when a
-model is loaded), so the lattice is a chain of small ones, one a word. Words are searched
-one by one and remembered; the N best of the whole text are the best word segmentations
-with the cheapest replacements, which is the same as the search over the whole lattice.
+model is loaded), so the lattice is a chain of small ones, one a word. A forward pass gives
+each word's best segmentation and how far its second is behind (remembered from word to
+word); the N best of a whole text can differ from the best only in the N - 1 words with the
+smallest such distance, and those are searched. The result is that of a search over the
+whole lattice.
 """
 
 from __future__ import annotations
 
 import heapq
 import re
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -112,34 +115,86 @@ def n_best(word: str, v: Vocabulary, n: int) -> list[tuple[float, tuple[int, ...
     return out
 
 
+def best_two(word: str, v: Vocabulary) -> tuple[tuple[int, ...], float, float]:
+    """Ids and score of the best segmentation, and how far the second is behind (inf if there is none).
+
+    One forward pass that keeps the two best scores of every position.
+    """
+    n, get, miss, low = len(word), v.prefixes.get, (), float("-inf")
+    first, second = [low] * (n + 1), [low] * (n + 1)
+    come: list[tuple[int, tuple[int, ...]]] = [(0, ())] * (n + 1)
+    first[0] = 0.0
+    for i in range(n):
+        a, b, one = first[i], second[i], False
+        for j in range(i + 1, n + 1):
+            p = get(word[i:j], miss)
+            if p is miss:
+                break
+            if p is None:
+                continue
+            if j == i + 1:
+                one = True
+            s = a + p[1]
+            if s > first[j]:
+                second[j] = first[j]
+                first[j] = s
+                come[j] = (i, p)
+            elif s > second[j]:
+                second[j] = s
+            if b + p[1] > second[j]:
+                second[j] = b + p[1]
+        if not one:
+            raw = tuple(v.byte_ids[x] for x in (" " if word[i] == MARK else word[i]).encode())
+            cost = v.byte_score * len(raw)
+            s, j = a + cost, i + 1
+            if s > first[j]:
+                second[j] = first[j]
+                first[j] = s
+                come[j] = (i, (raw, cost))
+            elif s > second[j]:
+                second[j] = s
+            if b + cost > second[j]:
+                second[j] = b + cost
+    ids: list[int] = []
+    at = n
+    while at:
+        at, p = come[at]
+        if type(p[0]) is int:
+            ids.append(p[0])
+        else:
+            ids.extend(p[0][::-1])
+    return tuple(ids[::-1]), first[n], first[n] - second[n]
+
+
 class Words(dict):
-    """Numbers of words already searched, with what is known of each at that number."""
+    """Numbers of words already seen, with their best ids, score, length and distance to the second best."""
 
     def __init__(self, v: Vocabulary, n: int) -> None:
         super().__init__()
         self.v, self.n = v, n
+        self.forget()
+
+    def forget(self) -> None:
+        """Start afresh, so that memory stays bounded."""
+        self.clear()
         self.ids: list[bytes] = []
-        self.other: list[list] = []
-        self.size: list[int] = []
-        self.score: list[float] = []
-        self.gap: list[float] = []
+        self.text: list[str] = []
+        self.size, self.score, self.gap = array("q"), array("d"), array("d")
 
     def __missing__(self, word: str) -> int:
-        got = n_best(word, self.v, self.n)
-        best, ids = got[0]
-        self.ids.append(np.array(ids, np.int32).tobytes())
-        self.other.append(got[1:])
+        ids, score, gap = best_two(word, self.v)
+        self.ids.append(array("i", ids).tobytes())
+        self.text.append(word)
         self.size.append(len(ids))
-        self.score.append(best)
-        self.gap.append(best - got[1][0] if len(got) > 1 else np.inf)
+        self.score.append(score)
+        self.gap.append(gap)
         self[word] = k = len(self.ids) - 1
         return k
 
-    def forget(self) -> None:
-        """Start afresh, so that memory stays bounded."""
-        self.clear()
-        for x in (self.ids, self.other, self.size, self.score, self.gap):
-            x.clear()
+    def others(self, k: int) -> list[tuple[float, tuple[int, ...]]]:
+        """The next best n - 1 segmentations of word k after its best, by A-star search."""
+        best = tuple(array("i", self.ids[k]))
+        return [x for x in n_best(self.text[k], self.v, self.n) if x[1] != best][: self.n - 1]
 
 
 def encode(text: str, words: Words, splitter: re.Pattern) -> tuple[bytes, float, list[tuple[float, list[tuple[int, int, tuple[int, ...]]]]]]:
@@ -150,43 +205,38 @@ def encode(text: str, words: Words, splitter: re.Pattern) -> tuple[bytes, float,
     """
     if not text:
         return b"", 0.0, []
-    v = words.v
-    own = MARK in text
-    parts: list[int] = []
-    raw = np.array([v.byte_ids[b] for b in MARK.encode()], np.int32).tobytes() if own else b""
+    v, n = words.v, words.n
+    raw = array("i", [v.byte_ids[b] for b in MARK.encode()]).tobytes()
     chunks: list[bytes] = []
-    score, sizes, gaps = 0.0, [], []
+    parts: list[np.ndarray] = []
+    score = 0.0
     for k, piece in enumerate(text.split(MARK)):
         line = piece.replace(" ", MARK) if k else MARK + piece.replace(" ", MARK)
         if k:
             chunks.append(raw)
+            parts.append(np.array([-1]))
             score += v.byte_score * 3
-            parts.append(-1)
         found = list(map(words.__getitem__, splitter.findall(line)))
         chunks.append(b"".join(map(words.ids.__getitem__, found)))
-        score += sum(map(words.score.__getitem__, found))
-        parts += found
-    n = words.n
-    if n > 1:
-        gaps = np.fromiter((words.gap[i] if i >= 0 else np.inf for i in parts), np.float64, len(parts)) if own else np.fromiter(map(words.gap.__getitem__, parts), np.float64, len(parts))
-        near = np.argsort(gaps, kind="stable")[: n - 1] if len(gaps) < 64 else _least(gaps, n - 1)
-        sizes = np.concatenate([[0], np.cumsum(np.fromiter((words.size[i] if i >= 0 else 3 for i in parts), np.int64, len(parts)))])
-        single = []
-        for at in near.tolist():
-            if gaps[at] < np.inf:
-                k = parts[at]
-                single += [(words.score[k] - s, at, r, ids) for r, (s, ids) in enumerate(words.other[k])]
-        single = sorted(single)[: n - 1]
-        mixes = [m for r in range(1, len(single) + 1) for m in combinations(single, r) if len({x[1] for x in m}) == r]
-        ranked = sorted(mixes, key=lambda m: (sum(x[0] for x in m), len(m), [x[1:3] for x in m]))[: n - 1]
-        rest = [(score - sum(x[0] for x in m), [(int(sizes[x[1]]), int(sizes[x[1] + 1] - sizes[x[1]]), x[3]) for x in sorted(m, key=lambda x: x[1])]) for m in ranked]
-    else:
-        rest = []
-    return b"".join(chunks), score, rest
+        parts.append(np.array(found, np.int64))
+    at = np.concatenate(parts)
+    own = at >= 0
+    score += float(np.frombuffer(words.score)[at[own]].sum())
+    best = b"".join(chunks)
+    if n < 2:
+        return best, score, []
+    gaps = np.where(own, np.frombuffer(words.gap)[at], np.inf)
+    near = [i for i in _least(gaps, n - 1).tolist() if gaps[i] < np.inf]
+    single = sorted((words.score[at[i]] - s, i, r, ids) for i in near for r, (s, ids) in enumerate(words.others(int(at[i]))))[: n - 1]
+    mixes = [m for r in range(1, len(single) + 1) for m in combinations(single, r) if len({x[1] for x in m}) == r]
+    ranked = sorted(mixes, key=lambda m: (sum(x[0] for x in m), len(m), [x[1:3] for x in m]))[: n - 1]
+    ends = np.concatenate([[0], np.cumsum(np.where(own, np.frombuffer(words.size, np.int64)[at], 3))])
+    return best, score, [(score - sum(x[0] for x in m), [(int(ends[x[1]]), int(ends[x[1] + 1] - ends[x[1]]), x[3]) for x in sorted(m, key=lambda x: x[1])]) for m in ranked]
 
 
 def _least(x: np.ndarray, k: int) -> np.ndarray:
     """Positions of the k least values, ties to the first."""
+    k = min(k, len(x))
     bound = np.partition(x, k - 1)[k - 1]
     at = np.flatnonzero(x <= bound)
     return at[np.argsort(x[at], kind="stable")[:k]]
