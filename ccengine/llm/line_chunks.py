@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ccengine.llm.text import BLANKS, free_name, hex_number
+from ccengine.scratch import stage
 
 BASE, DIVISOR, MIN_CHARS = 257, 4, 40
 
@@ -49,7 +50,7 @@ def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     """(_id, _a, _z): line spans that repeat an earlier one byte by byte."""
     occ = chunks(docs, id_col, text, divisor, min_chars)
     first = occ.groupBy("_h").agg(F.count("*").alias("n"), F.min(F.struct("_id", "_a")).alias("first")).where("n > 1").drop("n")
-    hits = occ.join(first, "_h").withColumn("_is_first", F.col("first").eqNullSafe(F.struct("_id", "_a")))
+    hits = stage(occ.join(first, "_h").select("*", F.col("first").eqNullSafe(F.struct("_id", "_a")).alias("_is_first")).drop("first"), "hits")
     originals = hits.where("_is_first").groupBy("_h").agg(F.min("_s").alias("_o"))
     return hits.where("not _is_first").join(originals, "_h").where("_s = _o").select("_id", "_a", "_z")
 

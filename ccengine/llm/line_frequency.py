@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ccengine.llm.text import BLANKS, words
+from ccengine.scratch import stage
 
 MIN_DOCS, HOST_SHARE = 10, 0.2  # a line is boilerplate above max(MIN_DOCS, HOST_SHARE * texts of the host)
 MIN_WORDS, MIN_KEPT_SHARE = 10, 0.3  # a document with less than this left is depleted
@@ -78,7 +79,7 @@ def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: i
     host of its own; copies of a text in one host get one verdict; an empty table gives an
     empty one.
     """
-    lines = line_table(docs, text, host)
+    lines = stage(line_table(docs, text, host), "lines")
     frequent = frequent_lines(lines, docs, text, host, min_docs, host_share)
     hit = lines.join(frequent, ["_host", "_k"])
     gone = [F.sum("_c").alias("_gone")] + ([F.collect_list("_k").alias("_keys")] if clean else [])

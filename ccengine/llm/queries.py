@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ccengine.llm import license_templates, line_chunks, line_frequency, nbest_pieces, poisson_mix, simhash, superkmers, uniform_shards, warc_chunks
+from ccengine.llm import bm25_search, license_templates, line_chunks, line_frequency, nbest_pieces, poisson_mix, simhash, superkmers, uniform_shards, warc_chunks
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -20,6 +20,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_warc_chunk_table": warc_chunks.query,
         "op7_line_frequency_rules": line_frequency.query,
         "op8_poisson_mixing": poisson_mix.query,
+        "op9_block_max_search": bm25_search.query,
         "op10_superkmer_dedup": superkmers.query,
     }
 
@@ -30,4 +31,5 @@ def oracle_sql() -> dict[str, str]:
         "op2_line_chunk_dedup": line_chunks.ORACLE,
         "op7_line_frequency_rules": line_frequency.ORACLE,
         "op8_poisson_mixing": poisson_mix.ORACLE,
+        "op9_block_max_search": bm25_search.ORACLE,
     }
