@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ccengine.llm.text import BLANKS, words
+from ccengine.llm.text import BLANKS, free_name, words
 from ccengine.scratch import stage
 
 MIN_DOCS, HOST_SHARE = 10, 0.2  # a line is boilerplate above max(MIN_DOCS, HOST_SHARE * texts of the host)
@@ -61,7 +61,7 @@ def line_table(docs: DataFrame, text: str, host: str) -> DataFrame:
     line = F.filter(F.split(F.coalesce(F.col(text), F.lit("")), "\n"), lambda x: ~_blank(x))
     one = F.explode(F.transform(line, lambda x: F.struct(line_key(x).alias("k"), F.size(words(x)).alias("c"))))
     rows = docs.select(F.coalesce(F.col(host).cast("string"), F.lit("")).alias("_host"), F.md5(F.coalesce(F.col(text), F.lit(""))).alias("_t"), one.alias("e"))
-    return rows.groupBy("_host", F.col("e.k").alias("_k"), "_t").agg(F.sum("e.c").alias("_c"), F.count("*").alias("_n"))
+    return rows.groupBy("_host", F.col("e.k").alias("_k"), "_t").agg(F.sum("e.c").alias("_c"))
 
 
 def frequent_lines(lines: DataFrame, docs: DataFrame, text: str, host: str, min_docs: int = MIN_DOCS, host_share: float = HOST_SHARE) -> DataFrame:
@@ -71,48 +71,56 @@ def frequent_lines(lines: DataFrame, docs: DataFrame, text: str, host: str, min_
     return df.join(size, "_host").where(F.col("df") > F.col("texts") * host_share).select("_host", "_k")
 
 
-def judge(docs: DataFrame, text: str = "text", host: str = "source", min_docs: int = MIN_DOCS, host_share: float = HOST_SHARE, min_words: int = MIN_WORDS, min_kept_share: float = MIN_KEPT_SHARE, clean: bool = False) -> DataFrame:
-    """docs with the measures, base_failed, n_line_words (words in boilerplate lines) and kept.
+MEASURES = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "n_line_words", "kept"]
+
+
+def _keys(docs: DataFrame, text: str, host: str) -> dict[str, Column]:
+    return {"_host": F.coalesce(F.col(host).cast("string"), F.lit("")), "_t": F.md5(F.coalesce(F.col(text), F.lit("")))}
+
+
+def verdicts(docs: DataFrame, text: str, host: str, min_docs: int, host_share: float, min_words: int, min_kept_share: float) -> DataFrame:
+    """One row a host and text (_host, _t): the measures and _cut, the keys of its boilerplate lines (null: none).
 
-    With clean, the text loses its boilerplate lines. All input columns stay (names of added
-    columns must be free). Null texts count as empty and fail the base rule; a null host is a
-    host of its own; copies of a text in one host get one verdict; an empty table gives an
-    empty one.
+    The measures are stored before anything is joined to them, so that no later filter is
+    pushed into their expressions.
     """
     lines = stage(line_table(docs, text, host), "lines")
     frequent = frequent_lines(lines, docs, text, host, min_docs, host_share)
-    hit = lines.join(frequent, ["_host", "_k"])
-    gone = [F.sum("_c").alias("_gone")] + ([F.collect_list("_k").alias("_keys")] if clean else [])
-    per = hit.groupBy("_host", "_t").agg(*gone, F.max("_n").alias("_n"))
-    copies = docs.select(F.coalesce(F.col(host).cast("string"), F.lit("")).alias("_host"), F.md5(F.coalesce(F.col(text), F.lit(""))).alias("_t")).groupBy("_host", "_t").agg(F.count("*").alias("_copies"))
-    per = per.join(copies, ["_host", "_t"]).drop("_n")
-    keyed = text_measures(docs, text).withColumns({"_host": F.coalesce(F.col(host).cast("string"), F.lit("")), "_t": F.md5(F.coalesce(F.col(text), F.lit("")))})
-    if not clean:
-        keyed = keyed.drop(text)
-    out = keyed.join(per, ["_host", "_t"], "left")
-    lost = F.coalesce(F.col("_gone") / F.col("_copies"), F.lit(0)).cast("long")
-    n, repeat = F.col("_n_words"), F.col("_n_repeat_words")
-    out = out.withColumns({"n_line_words": lost, "base_failed": (n < min_words) | (100 * repeat > 20 * n)})
-    left = F.col("_n_words") - F.col("n_line_words")
-    depleted = (F.col("n_line_words") > 0) & ((left < min_words) | (left < min_kept_share * F.col("_n_words")))
-    out = out.withColumn("kept", ~F.col("base_failed") & ~depleted)
-    if clean:
-        keys = F.col("_keys")
-        bare = F.array_join(F.filter(F.split(F.col(text), "\n"), lambda x: _blank(x) | ~F.array_contains(keys, line_key(x))), "\n")
-        out = out.withColumn(text, F.when(keys.isNotNull(), bare).otherwise(F.col(text))).drop("_keys")
-    named = {"_n_words": "n_words", "_word_chars": "word_chars", "_n_symbols": "n_symbols", "_n_dup_lines": "n_dup_lines", "_n_repeat_words": "n_repeat_words"}
-    return out.drop("_host", "_t", "_gone", "_copies").withColumnsRenamed(named)
+    per = lines.join(frequent, ["_host", "_k"]).groupBy("_host", "_t").agg(F.sum("_c").alias("_gone"), F.collect_list("_k").alias("_cut"))
+    slim = docs.select(F.col(text).alias("_text"), *[c.alias(k) for k, c in _keys(docs, text, host).items()])
+    own = ["_host", "_t", "_n_words", "_word_chars", "_n_symbols", "_n_dup_lines", "_n_repeat_words"]
+    m = stage(text_measures(slim, "_text").select(*own).groupBy(*own).agg(F.count("*").alias("_copies")), "measures")
+    v = m.join(per, ["_host", "_t"], "left").withColumns({c[1:]: F.col(c) for c in own[2:]})
+    v = v.withColumn("n_line_words", F.coalesce(F.col("_gone") / F.col("_copies"), F.lit(0)).cast("long"))
+    n, left = F.col("n_words"), F.col("n_words") - F.col("n_line_words")
+    v = v.withColumn("base_failed", (n < min_words) | (100 * F.col("n_repeat_words") > 20 * n))
+    depleted = (F.col("n_line_words") > 0) & ((left < min_words) | (left < min_kept_share * n))
+    return stage(v.withColumn("kept", ~F.col("base_failed") & ~depleted).select("_host", "_t", *MEASURES, "_cut"), "verdicts")
 
 
-MEASURES = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "n_line_words", "kept"]
+LIMITS = {"min_docs": MIN_DOCS, "host_share": HOST_SHARE, "min_words": MIN_WORDS, "min_kept_share": MIN_KEPT_SHARE}
+
+
+def judge(docs: DataFrame, text: str = "text", host: str = "source", **limits) -> DataFrame:
+    """docs with the measures, base_failed, n_line_words (words in boilerplate lines) and kept.
+
+    All input columns stay; added columns (MEASURES) get underscores if their names are
+    taken. Null texts count as empty and fail the base rule; a null host is the host "";
+    copies of a text in one host get one verdict; an empty table gives an empty one.
+    """
+    v = verdicts(docs, text, host, **{**LIMITS, **limits}).drop("_cut")
+    row = docs.select(F.struct("*").alias("_row"), *[c.alias(k) for k, c in _keys(docs, text, host).items()])
+    named = [F.col(m).alias(free_name(docs.columns, m)) for m in MEASURES]
+    return row.join(v, ["_host", "_t"]).select("_row.*", *named)
 
 
 def filter_documents(docs: DataFrame, text: str = "text", host: str = "source", **limits) -> DataFrame:
     """The documents that are kept, without their boilerplate lines, with docs' own columns."""
-    own = docs.columns
-    slim = docs.select(F.col(text).alias("_text"), F.col(host).alias("_src"), F.struct(*[c for c in own if c != text]).alias("_rest"))
-    judged = judge(slim, "_text", "_src", clean=True, **limits).where("kept")
-    return judged.select(*[F.col("_text").alias(c) if c == text else F.col("_rest")[c].alias(c) for c in own])
+    v = verdicts(docs, text, host, **{**LIMITS, **limits}).where("kept").select("_host", "_t", "_cut")
+    row = docs.select(F.struct("*").alias("_row"), *[c.alias(k) for k, c in _keys(docs, text, host).items()])
+    cut, body = F.col("_cut"), F.col("_row")[text]
+    bare = F.array_join(F.filter(F.split(body, "\n"), lambda x: _blank(x) | ~F.array_contains(cut, line_key(x))), "\n")
+    return row.join(v, ["_host", "_t"]).select(*[F.when(cut.isNotNull(), bare).otherwise(body).alias(c) if c == text else F.col("_row")[c].alias(c) for c in docs.columns])
 
 
 def query(spark, d: str) -> DataFrame:

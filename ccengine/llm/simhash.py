@@ -5,6 +5,11 @@ mask of v keeps the positions whose vectors have an odd overlap with v. Any set
 ``radius`` positions is orthogonal to some v, so two fingerprints that differ only there
 agree under that mask: with 2^(radius+1) - 1 tables no pair within the radius is missed.
 
+A fingerprint has one 64-bit word or several independent ones. With several, each word has
+its own tables, and a pair is linked if all words together differ in at most ``accept``
+bits; every pair within words * (radius + 1) - 1 bits is found for certain, since one word
+then differs in at most radius of them, and most pairs somewhat beyond.
+
 Only distinct fingerprints enter the tables. A bucket with more than BUCKET of them is split
 by masks over the positions its own mask leaves out, again and again, which is as exact; what
 remains is compared in full and gives a spanning set of links, never all pairs.
@@ -43,31 +48,40 @@ def bit_counts(h: np.ndarray) -> np.ndarray:
     return total
 
 
-def fingerprint(text: bytes | None, k: int) -> int:
-    """Signed 64-bit SimHash of k-word shingles, repeats included, of ASCII-lower-cased blank-parted words.
+def fingerprint(text: bytes | None, k: int, n_words: int = 1) -> list[int]:
+    """Signed 64-bit SimHash words of k-word shingles, repeats included, of ASCII-lower-cased blank-parted words.
 
     Fewer words than k: the one shingle of all of them; no word: 0. A bit is 1 if more than
-    half of the XXH64 values (seed 42) have it.
+    half of the hashes have it. The first word takes XXH64 (seed 42), further ones a
+    bijection of it.
     """
     from xxhash import xxh64_intdigest
 
     w = (text or b"").lower().split()
     if not w:
-        return 0
+        return [0] * n_words
     k = min(k, len(w))
     n = len(w) - k + 1
     grams = map(b" ".join, zip(*[w[i:] for i in range(k)], strict=False))
     h = np.fromiter(map(xxh64_intdigest, grams, repeat(42)), np.uint64, n)
-    bits = (2 * bit_counts(h) > n).astype(np.uint8)
-    return int(np.packbits(bits, bitorder="little").view(np.int64)[0])
-
-
-def fingerprints(text: Column, k: int = 3) -> Column:
+    out = []
+    for _ in range(n_words):
+        bits = (2 * bit_counts(h) > n).astype(np.uint8)
+        out.append(int(np.packbits(bits, bitorder="little").view(np.int64)[0]))
+        if n_words > 1:
+            h = h + np.uint64(0x9E3779B97F4A7C15)
+            h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+            h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+            h ^= h >> np.uint64(31)
+    return out
+
+
+def fingerprints(text: Column, k: int = 3, n_words: int = 1) -> Column:
     """fingerprint() of a text column."""
 
-    @F.arrow_udf("long")
+    @F.arrow_udf("array<long>")
     def prints(t: pa.Array) -> pa.Array:
-        return pa.array((fingerprint(x.as_py(), k) for x in t), pa.int64())
+        return pa.array([fingerprint(x.as_py(), k, n_words) for x in t], pa.list_(pa.int64()))
 
     return prints(text.cast("binary"))
 
@@ -83,103 +97,121 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def _links(radius: int):
-    """Arrow function over rows (path, key, fp) sorted by path and key: links (a, b) that span each bucket's components."""
+def _links(n_words: int, accept: int):
+    """Arrow function over rows (path, key, id, words) sorted by path and key: links (src, dst)
+    of ids that span the components of each bucket."""
 
-    def one(g: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        near = np.bitwise_count(g[:, None] ^ g[None, :]) <= radius
-        lab, n = np.arange(len(g)), len(g)
+    def one(ids: np.ndarray, g: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        near = sum(np.bitwise_count(x[:, None] ^ x[None, :]).astype(np.int16) for x in g) <= accept
+        lab, n = np.arange(len(ids)), len(ids)
         while True:
             new = np.where(near, lab[None, :], n).min(axis=1)
             if (new == lab).all():
                 break
             lab = new
         i = np.flatnonzero(lab != np.arange(n))
-        return g[i], g[lab[i]]
+        return ids[i], ids[lab[i]]
 
     def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.uint64)]
+        held: list[np.ndarray] | None = None
 
         def solve(cols: list[np.ndarray], cuts: np.ndarray) -> pa.RecordBatch:
-            fp, a, b = cols[2], [], []
+            ids, g, a, b = cols[2], cols[3:], [], []
             sizes = np.diff(cuts)
             two = cuts[:-1][sizes == 2]
-            ok = two[np.bitwise_count(fp[two] ^ fp[two + 1]) <= radius]
-            a.append(fp[ok])
-            b.append(fp[ok + 1])
+            two = two[sum(np.bitwise_count(x[two] ^ x[two + 1]).astype(np.int16) for x in g) <= accept]
+            a.append(ids[two])
+            b.append(ids[two + 1])
             for s, n in zip(cuts[:-1][sizes > 2], sizes[sizes > 2], strict=True):
-                x, y = one(fp[s : s + n])
+                x, y = one(ids[s : s + n], [w[s : s + n] for w in g])
                 a.append(x)
                 b.append(y)
-            return pa.RecordBatch.from_pydict({"src": np.concatenate(a).view(np.int64), "dst": np.concatenate(b).view(np.int64)})
+            return pa.RecordBatch.from_pydict({"src": np.concatenate(a), "dst": np.concatenate(b)})
 
         for batch in batches:
-            new = [batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False), batch.column(2).to_numpy(zero_copy_only=False).view(np.uint64)]
-            cols = [np.concatenate([h, x]) for h, x in zip(held, new, strict=True)]
+            if not batch.num_rows:
+                continue
+            flat = batch.column(3).flatten().to_numpy(zero_copy_only=False).view(np.uint64).reshape(-1, n_words)
+            cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(3)] + [np.ascontiguousarray(flat[:, j]) for j in range(n_words)]
+            if held is not None:
+                cols = [np.concatenate([h, x]) for h, x in zip(held, cols, strict=True)]
             edge = np.flatnonzero((cols[0][1:] != cols[0][:-1]) | (cols[1][1:] != cols[1][:-1])) + 1
             if len(edge):
                 yield solve([c[: edge[-1]] for c in cols], np.concatenate([[0], edge]))
                 cols = [c[edge[-1] :] for c in cols]
             held = cols
-        if len(held[0]):
+        if held is not None:
             yield solve(held, np.array([0, len(held[0])]))
 
     return link
 
 
-def near_links(prints: DataFrame, radius: int, bucket: int = BUCKET) -> DataFrame:
-    """(src, dst) fingerprints within radius of each other or tied through such, spanning all components.
+def near_links(prints: DataFrame, n_words: int, radius: int, accept: int, bucket: int = BUCKET) -> DataFrame:
+    """(src, dst) ids of fingerprints near each other or tied through such, spanning all components.
 
-    prints(fp): distinct fingerprints. The tables are cut anew while a bucket is too large;
-    each cut halves the positions left, so the depth is a constant.
+    prints(id, words): distinct fingerprints. The tables are cut anew while a bucket is too
+    large; each cut halves the positions left, so the depth is a constant.
     """
     spark = prints.sparkSession
     tables = covering_masks(list(range(BITS)), radius)
-    left = {p: [i for i in range(BITS) if not m >> i & 1] for p, m in enumerate(tables)}
-    key = F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(_signed(m))) for m in tables])).alias("path", "key")
-    rows = prints.select("fp", key).select(F.col("path").cast("long").alias("path"), "key", "fp")
+    width = len(tables)
+    left = {j * width + p: [i for i in range(BITS) if not m >> i & 1] for j in range(n_words) for p, m in enumerate(tables)}
+    keys = F.posexplode(F.array(*[F.element_at("words", j + 1).bitwiseAND(F.lit(_signed(m))) for j in range(n_words) for m in tables])).alias("path", "key")
+    rows = prints.select("id", keys).select(F.col("path").cast("long").alias("path"), "key", "id")
+    word_of = {p: p // width for p in left}
     out: DataFrame | None = None
     while True:
         size = rows.groupBy("path", "key").agg(F.count("*").alias("n")).where("n > 1")
         seen, stats = settle(rows.join(size, ["path", "key"]), CCConfig(), {"heavy": F.count_if(F.col("n") > bucket)}, "tables")
         deepest = max(len(x) for x in left.values()) <= max(1, bucket.bit_length() - 1)
         light = seen if deepest else seen.where(F.col("n") <= bucket)
-        found = light.select("path", "key", "fp").repartition("path", "key").sortWithinPartitions("path", "key").mapInArrow(_links(radius), "src long, dst long")
+        placed = light.select("path", "key", "id").join(prints, "id").select("path", "key", "id", "words")
+        found = placed.repartition("path", "key").sortWithinPartitions("path", "key").mapInArrow(_links(n_words, accept), "src long, dst long")
         out = found if out is None else out.unionByName(found)
         if deepest or not stats["heavy"]:
             return out
-        sub, nxt = [], {}
-        width = (1 << (radius + 1)) - 1
+        sub, nxt, words = [], {}, {}
         for p, positions in left.items():
             for j, m in enumerate(covering_masks(positions, radius)):
-                nxt[p * width + j] = [i for i in positions if not m >> i & 1]
-                sub.append((p, p * width + j, _signed(m)))
-        left = nxt
-        small = F.broadcast(spark.createDataFrame(sub, "path long, sub long, mask long"))  # at most (2^(radius+1) - 1)^depth rows, whatever the data
-        deep = seen.where(F.col("n") > bucket).join(small, "path")
-        rows = deep.select(F.col("sub").alias("path"), F.xxhash64("key", F.col("fp").bitwiseAND(F.col("mask"))).alias("key"), "fp")
+                q = p * width + j
+                nxt[q], words[q] = [i for i in positions if not m >> i & 1], word_of[p]
+                sub.append((p, q, word_of[p], _signed(m)))
+        left, word_of = nxt, words
+        small = F.broadcast(spark.createDataFrame(sub, "path long, sub long, w int, mask long"))  # words * (2^(radius+1) - 1)^depth rows, whatever the data
+        deep = seen.where(F.col("n") > bucket).join(prints, "id").join(small, "path")
+        rows = deep.select(F.col("sub").alias("path"), F.xxhash64("key", F.element_at("words", F.col("w") + 1).bitwiseAND(F.col("mask"))).alias("key"), "id")
 
 
-def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3) -> DataFrame:
+def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None) -> DataFrame:
     """(doc_id, fp, component_id) of every row: fingerprint and the smallest id reachable over links.
 
+    fp is the fingerprint, or with several words a 64-bit hash of them. accept None: radius.
     Rows with equal fingerprints are one class from the start. Null and blank texts have
     fingerprint 0 and link like others. Null ids never are a component's name unless it has
     no other. Repeated rows each get their row. An empty table gives an empty one.
     """
-    prints = stage(docs.select(F.col(id_col).alias("doc_id"), fingerprints(F.col(text), k).alias("fp")), "prints")
-    least = stage(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "classes")
-    edges = stage(near_links(least.select("fp"), radius).distinct(), "links")
+    accept = radius if accept is None else accept
+    words = docs.select(F.col(id_col).alias("doc_id"), fingerprints(F.col(text), k, n_words).alias("words"))
+    fp = F.element_at("words", 1) if n_words == 1 else F.xxhash64("words")
+    prints = stage(words.select("doc_id", fp.alias("fp"), "words"), "prints")
+    least = stage(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.min("words").alias("words")), "classes")
+    edges = stage(near_links(least.select(F.col("fp").alias("id"), "words"), n_words, radius, accept).distinct(), "links")
     lab = grand_hook(graph_from_edges(edges)).labels.toDF("fp", "group")
     joined = stage(least.join(lab, "fp", "left").select("fp", "least", F.coalesce("group", "fp").alias("group")), "grouped")
     names = joined.groupBy("group").agg(F.min("least").alias("component_id"))
     named = stage(joined.join(names, "group").select("fp", "component_id"), "named")
-    return prints.join(named, "fp").select("doc_id", "fp", "component_id")
+    return prints.select("doc_id", "fp").join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 5, radius: int = 3) -> DataFrame:
-    """docs with one row of each component, that of its smallest id (of rows that share it, one)."""
-    rep = near_components(docs, id_col, text, k, radius).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 5, n_words: int = 4, radius: int = 5, accept: int = 39) -> DataFrame:
+    """docs with one row of each component, that of its smallest id (of rows that share it, one).
+
+    The defaults link texts whose 5-word shingles have an estimated Jaccard similarity of 0.8
+    or more: at 0.8 the cosine of the counts is 0.89, so 39 of 256 bits differ on average.
+    Pairs within 23 bits (0.91) are found for certain, others with a chance that falls from
+    there.
+    """
+    rep = near_components(docs, id_col, text, k, radius, n_words, accept).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
     rep = stage(rep.select("doc_id").distinct(), "keep")
     packed = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_key"))
     kept = packed.join(rep, packed["_key"].eqNullSafe(rep["doc_id"]), "left_semi")
