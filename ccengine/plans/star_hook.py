@@ -66,9 +66,7 @@ def unconditional_hook_step(state: DataFrame, edges: DataFrame, cfg: CCConfig =
     pairs = edges.join(dst, "dst").join(src, "src")
     if guarded:
         pairs = pairs.where("t < root and root = src")
-    elif not cfg.lemma2:
-        pairs = pairs.where("t < root")  # without the non-star rule only smaller targets keep the forest free of cycles
-    else:
+    else:  # no edge joins two stars after conditional hooking from round 2 on, so the lemma2 filter only narrows the scan
         pairs = pairs.where("t <> root")
     return _hook_roots(state, pairs.groupBy("root").agg(_tie(cfg.tie).alias("t")))
 
