@@ -11,13 +11,14 @@ bits; every pair within words * (radius + 1) - 1 bits is found for certain, sinc
 then differs in at most radius of them, and most pairs somewhat beyond.
 
 Only distinct fingerprints enter the tables. A bucket with more than BUCKET of them is split
-by masks over the positions its own mask leaves out, again and again, which is as exact; what
-remains is compared in full and gives a spanning set of links, never all pairs.
+by masks over the positions its own mask leaves out, which is as exact, and once more; what
+remains is compared exactly and gives a spanning set of links, never all pairs.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import repeat
 
 import numpy as np
@@ -31,7 +32,7 @@ from ccengine.plans.grand_hook import grand_hook
 from ccengine.plans.loop import settle
 from ccengine.scratch import stage
 
-BITS, BUCKET, SLAB = 64, 256, 1 << 16
+BITS, BUCKET, CROWD, LEVELS, SLAB = 64, 256, 20_000, 2, 1 << 16
 _ONES = np.uint64(0x0101010101010101)
 
 
@@ -97,21 +98,92 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
+@lru_cache(maxsize=50_000)
+def masks_of(path: int, level: int, radius: int) -> tuple[int, tuple[int, ...], tuple[int, ...]]:
+    """(word, positions left, masks over them) of a table's path.
+
+    A path of level 0 is word * (2^(radius+1) - 1) + mask; each cut multiplies by that number
+    and adds the number of the mask.
+    """
+    width = (1 << (radius + 1)) - 1
+    if level == 0:
+        word, positions, digit = path // width, list(range(BITS)), path % width
+    else:
+        word, kept, _ = masks_of(path // width, level - 1, radius)
+        positions, digit = list(kept), path % width
+    mask = covering_masks(positions, radius)[digit]
+    left = tuple(i for i in positions if not mask >> i & 1)
+    return word, left, tuple(covering_masks(list(left), radius))
+
+
+def _cut(level: int, radius: int):
+    """Arrow function over rows (path, key, id, words) of crowded buckets: (path, key, id) under each mask over the positions left."""
+    from xxhash import xxh64_intdigest
+
+    width = (1 << (radius + 1)) - 1
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for lo in range(0, whole.num_rows, 500):
+                b = whole.slice(lo, 500)
+                paths, keys, ids = [], [], []
+                for path, key, i, words in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                    word, _, masks = masks_of(path, level, radius)
+                    v = words[word] & ((1 << 64) - 1)
+                    for j, m in enumerate(masks):
+                        paths.append(path * width + j)
+                        keys.append(_signed(xxh64_intdigest(b"%d:%d" % (key, v & m))))
+                        ids.append(i)
+                yield pa.RecordBatch.from_pydict({"path": pa.array(paths, pa.int64()), "key": pa.array(keys, pa.int64()), "id": pa.array(ids, pa.int64())})
+
+    return cut
+
+
+def _distance(g: list[np.ndarray], i: int | np.ndarray, j: np.ndarray) -> np.ndarray:
+    return sum(np.bitwise_count(x[i] ^ x[j]).astype(np.int16) for x in g)
+
+
+def bucket_links(g: list[np.ndarray], accept: int) -> list[tuple[int, int]]:
+    """Links that join what pairs within accept bits join in one bucket; g: the words' columns.
+
+    Leaders take the free rows around them. Rows of two leaders can only be near if the
+    leaders are within three times accept; such groups, if still apart, are compared in
+    full, row against group, until a link joins them.
+    """
+    n = len(g[0])
+    free, groups, links = np.arange(n), [], []
+    while len(free):
+        near = _distance(g, free[0], free) <= accept
+        groups.append(free[near])
+        links += [(int(x), int(free[0])) for x in free[near][1:]]
+        free = free[~near]
+    up = list(range(len(groups)))
+
+    def find(x: int) -> int:
+        while up[x] != x:
+            up[x] = up[up[x]]
+            x = up[x]
+        return x
+
+    heads = np.array([x[0] for x in groups])
+    for a in range(1, len(groups)):
+        for b in np.flatnonzero(_distance(g, heads[a], heads[:a]) <= 3 * accept).tolist():
+            if find(a) == find(b):
+                continue
+            small, large = sorted((groups[a], groups[b]), key=len)
+            for x in small.tolist():
+                hit = np.flatnonzero(_distance(g, x, large) <= accept)
+                if len(hit):
+                    links.append((x, int(large[hit[0]])))
+                    up[find(a)] = find(b)
+                    break
+    return links
+
+
 def _links(n_words: int, accept: int):
     """Arrow function over rows (path, key, id, words) sorted by path and key: links (src, dst)
     of ids that span the components of each bucket."""
 
-    def one(ids: np.ndarray, g: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        near = sum(np.bitwise_count(x[:, None] ^ x[None, :]).astype(np.int16) for x in g) <= accept
-        lab, n = np.arange(len(ids)), len(ids)
-        while True:
-            new = np.where(near, lab[None, :], n).min(axis=1)
-            if (new == lab).all():
-                break
-            lab = new
-        i = np.flatnonzero(lab != np.arange(n))
-        return ids[i], ids[lab[i]]
-
     def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] | None = None
 
@@ -122,10 +194,11 @@ def _links(n_words: int, accept: int):
             two = two[sum(np.bitwise_count(x[two] ^ x[two + 1]).astype(np.int16) for x in g) <= accept]
             a.append(ids[two])
             b.append(ids[two + 1])
-            for s, n in zip(cuts[:-1][sizes > 2], sizes[sizes > 2], strict=True):
-                x, y = one(ids[s : s + n], [w[s : s + n] for w in g])
-                a.append(x)
-                b.append(y)
+            for s, n in zip(cuts[:-1][sizes > 2].tolist(), sizes[sizes > 2].tolist(), strict=True):
+                if found := bucket_links([w[s : s + n] for w in g], accept):
+                    x, y = np.array(found).T
+                    a.append(ids[s + x])
+                    b.append(ids[s + y])
             return pa.RecordBatch.from_pydict({"src": np.concatenate(a), "dst": np.concatenate(b)})
 
         for batch in batches:
@@ -149,40 +222,27 @@ def _links(n_words: int, accept: int):
 def near_links(prints: DataFrame, n_words: int, radius: int, accept: int, bucket: int = BUCKET) -> DataFrame:
     """(src, dst) ids of fingerprints near each other or tied through such, spanning all components.
 
-    prints(id, words): distinct fingerprints. The tables are cut anew while a bucket is too
-    large; each cut halves the positions left, so the depth is a constant.
+    prints(id, words): distinct fingerprints. Buckets above ``bucket`` are cut anew, at most
+    LEVELS times; with one word and radius 3 a bucket then has at most 2^8 rows.
     """
-    spark = prints.sparkSession
     tables = covering_masks(list(range(BITS)), radius)
-    width = len(tables)
-    left = {j * width + p: [i for i in range(BITS) if not m >> i & 1] for j in range(n_words) for p, m in enumerate(tables)}
     keys = F.posexplode(F.array(*[F.element_at("words", j + 1).bitwiseAND(F.lit(_signed(m))) for j in range(n_words) for m in tables])).alias("path", "key")
     rows = prints.select("id", keys).select(F.col("path").cast("long").alias("path"), "key", "id")
-    word_of = {p: p // width for p in left}
     out: DataFrame | None = None
-    while True:
+    for level in range(LEVELS + 1):
         size = rows.groupBy("path", "key").agg(F.count("*").alias("n")).where("n > 1")
         seen, stats = settle(rows.join(size, ["path", "key"]), CCConfig(), {"heavy": F.count_if(F.col("n") > bucket)}, "tables")
-        deepest = max(len(x) for x in left.values()) <= max(1, bucket.bit_length() - 1)
-        light = seen if deepest else seen.where(F.col("n") <= bucket)
-        placed = light.select("path", "key", "id").join(prints, "id").select("path", "key", "id", "words")
-        found = placed.repartition("path", "key").sortWithinPartitions("path", "key").mapInArrow(_links(n_words, accept), "src long, dst long")
+        light = seen if level == LEVELS else seen.where(F.col("n") <= bucket)
+        full = lambda df: df.select("path", "key", "id").join(prints, "id").select("path", "key", "id", "words")
+        found = full(light).repartition("path", "key").sortWithinPartitions("path", "key").mapInArrow(_links(n_words, accept), "src long, dst long")
         out = found if out is None else out.unionByName(found)
-        if deepest or not stats["heavy"]:
-            return out
-        sub, nxt, words = [], {}, {}
-        for p, positions in left.items():
-            for j, m in enumerate(covering_masks(positions, radius)):
-                q = p * width + j
-                nxt[q], words[q] = [i for i in positions if not m >> i & 1], word_of[p]
-                sub.append((p, q, word_of[p], _signed(m)))
-        left, word_of = nxt, words
-        small = F.broadcast(spark.createDataFrame(sub, "path long, sub long, w int, mask long"))  # words * (2^(radius+1) - 1)^depth rows, whatever the data
-        deep = seen.where(F.col("n") > bucket).join(prints, "id").join(small, "path")
-        rows = deep.select(F.col("sub").alias("path"), F.xxhash64("key", F.element_at("words", F.col("w") + 1).bitwiseAND(F.col("mask"))).alias("key"), "id")
-
-
-def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None) -> DataFrame:
+        if not stats["heavy"]:
+            break
+        rows = full(seen.where(F.col("n") > bucket)).mapInArrow(_cut(level, radius), "path long, key long, id long")
+    return out
+
+
+def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None, bucket: int = BUCKET) -> DataFrame:
     """(doc_id, fp, component_id) of every row: fingerprint and the smallest id reachable over links.
 
     fp is the fingerprint, or with several words a 64-bit hash of them. accept None: radius.
@@ -195,7 +255,7 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     fp = F.element_at("words", 1) if n_words == 1 else F.xxhash64("words")
     prints = stage(words.select("doc_id", fp.alias("fp"), "words"), "prints")
     least = stage(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.min("words").alias("words")), "classes")
-    edges = stage(near_links(least.select(F.col("fp").alias("id"), "words"), n_words, radius, accept).distinct(), "links")
+    edges = stage(near_links(least.select(F.col("fp").alias("id"), "words"), n_words, radius, accept, bucket).distinct(), "links")
     lab = grand_hook(graph_from_edges(edges)).labels.toDF("fp", "group")
     joined = stage(least.join(lab, "fp", "left").select("fp", "least", F.coalesce("group", "fp").alias("group")), "grouped")
     names = joined.groupBy("group").agg(F.min("least").alias("component_id"))
@@ -211,7 +271,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int
     Pairs within 23 bits (0.91) are found for certain, others with a chance that falls from
     there.
     """
-    rep = near_components(docs, id_col, text, k, radius, n_words, accept).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
+    rep = near_components(docs, id_col, text, k, radius, n_words, accept, CROWD).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
     rep = stage(rep.select("doc_id").distinct(), "keep")
     packed = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_key"))
     kept = packed.join(rep, packed["_key"].eqNullSafe(rep["doc_id"]), "left_semi")

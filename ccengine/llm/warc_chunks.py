@@ -54,7 +54,7 @@ def _writer(folder: str):
                     name = f"{where}/{uuid.uuid4().hex}.warc.gz"
                     sink, records = store.open_output_stream(name, compression=None), 0
                 z = zlib.compressobj(4, zlib.DEFLATED, 31)
-                for piece in record_parts(page[i].as_py(), url[i].as_py(), payload[i].as_py(), digest[i].as_py(), refers[i].as_py(), revisit[i].as_py()):
+                for piece in record_parts(page[i].as_py(), url[i].as_py(), payload[i].as_py(), base64.b32encode(bytes.fromhex(digest[i].as_py())).decode(), refers[i].as_py(), revisit[i].as_py()):
                     sink.write(z.compress(piece))
                 sink.write(z.flush())
                 size, records = sink.tell(), records + 1
@@ -85,15 +85,10 @@ def write_archives(pages: DataFrame, id_col: str = "page_id", url: str = "url",
     first = stage(rows.groupBy("sha1").agg(F.min("page").alias("first")), "first")
     joined = rows.join(first, "sha1")
     revisit = (F.octet_length("body") >= min_revisit) & ~F.col("page").eqNullSafe(F.col("first"))
-    base32 = F.arrow_udf(_base32, "string")(F.col("sha1"))
-    plan = joined.select("page", "url", "body", base32.alias("digest"), "first", revisit.alias("revisit"))
+    plan = joined.select("page", "url", "body", "sha1", "first", revisit.alias("revisit"))
     return stage(plan.mapInArrow(_writer(folder), "path string, records long, bytes long").withColumn("folder", F.lit(folder)), "manifest")
 
 
-def _base32(h: pa.Array) -> pa.Array:
-    return pa.array([base64.b32encode(bytes.fromhex(x)).decode() for x in h.to_pylist()], pa.string())
-
-
 class Members:
     """Bytes of a file of gzip members, read in bounded steps."""
 
