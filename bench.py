@@ -75,6 +75,7 @@ def experiments(spark: SparkSession) -> dict:
             rows[g][m] = {"sec": sec, "rounds": r.rounds, "sec_a_round": round(sec / max(1, r.rounds), 3)}
             if m == "star_hook":
                 rows[g]["converged_pct"] = [round(t["converged_pct"], 1) for t in r.trace]
+                rows[g]["steps"] = [x.asDict() for x in metrics.step_breakdown(r.trace, spark).collect()]
                 rows[g]["scopes"] = [x.asDict() for x in metrics.scope_counts(r.trace, spark).collect()]
     out["E3_E5_E7_E8_E10_methods"] = rows
     skew = {}

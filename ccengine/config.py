@@ -51,7 +51,6 @@ class CCConfig:
     prune_every: int = 2
     buckets: int = 0
     max_rounds: int = 200
-    fine_trace: bool = False
 
 
 @dataclass

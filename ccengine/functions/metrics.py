@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ccengine.operators.lookup import requests_per_owner
 
-__all__ = ["converged_share", "exchange_report", "graph_bytes", "requests_per_owner", "retired_share", "scope_counts", "speedup", "trace_frame", "trace_report"]
+__all__ = ["converged_share", "exchange_report", "graph_bytes", "requests_per_owner", "retired_share", "scope_counts", "speedup", "step_breakdown", "trace_frame", "trace_report"]
 
 
 def trace_frame(spark: SparkSession, trace: list[dict[str, Any]], **labels: str) -> DataFrame:
@@ -45,6 +45,12 @@ def scope_counts(trace: list[dict[str, Any]], spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(rows, "round int, conditional long, unconditional long, shortcut long, starcheck long")
 
 
+def step_breakdown(trace: list[dict[str, Any]], spark: SparkSession) -> DataFrame:
+    """(step, ms, hooks) of a star run: each step's time with its star check, and the hooks it made."""
+    rows = [("conditional", sum(t["ms_conditional"] for t in trace), sum(t["cond_hooks"] for t in trace)), ("unconditional", sum(t["ms_unconditional"] for t in trace), sum(t["uncond_hooks"] for t in trace)), ("shortcut", sum(t["ms_shortcut"] for t in trace), sum(t["moved"] for t in trace))]
+    return spark.createDataFrame(rows, "step string, ms long, hooks long")
+
+
 def speedup(times: DataFrame, base: str = "slow", other: str = "fast") -> DataFrame:
     """avg, min and max of base/other over rows that hold both times."""
     r = F.col(base) / F.col(other)

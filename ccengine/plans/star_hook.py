@@ -10,6 +10,8 @@ only on parents of neighbours that did; with ``strict`` retirement waits until r
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -102,21 +104,30 @@ def star_hook(graph: Graph, cfg: CCConfig = CCConfig()) -> CCResult:
 
     def step(state: DataFrame, number: int, trace: list[dict]) -> tuple[DataFrame, dict]:
         stats: dict = {"active": 0}
+        clock = [time.time()]
+
+        def lap() -> int:
+            clock.append(time.time())
+            return int(1000 * (clock[-1] - clock[-2]))
+
         cond, s1 = settle(_checked(conditional_hook_step(state.withColumn("hooked", F.lit(False)), live_edges[0], cfg), cfg), cfg, {"cond_hooks": F.count_if("hooked"), "cond_scope": F.count_if(~F.col("star"))}, "cond")
+        ms_cond = lap()
         first = number == 1
         plan = unconditional_hook_step(cond.withColumn("hooked", F.col("hooked") if first else F.lit(False)), live_edges[0], cfg, first)
         uncond, s2 = settle(_checked(plan, cfg), cfg, {"hooked": F.count_if("hooked"), "uncond_scope": F.count_if(~F.col("star"))}, "uncond")
+        ms_uncond = lap()
         out = retire_converged(uncond, number, cfg)
         live = out.where("active")
         moved = gather(live, "f", live.select("id", F.col("f").alias("val")), "up", cfg.hot_factor, cfg.dedupe, cfg.max_hot)
         moved = moved.withColumn("moved", F.col("up") != F.col("f")).withColumn("f", F.col("up")).drop("up")
         flagged = star_check(moved, hot_factor=cfg.hot_factor, dedupe=cfg.dedupe, max_hot=cfg.max_hot).drop("gf")
         new, s3 = settle(flagged.select("id", "f", "star", "active", "hooked", "retired_round", "moved"), cfg, {"active": F.count(F.lit(1)), "moved": F.count_if("moved"), "nonstars": F.count_if(~F.col("star"))})
+        ms_shortcut = lap()
         gone = out.where("not active")
         if s3["active"] < trace_active(trace, n):
             finished.append(stage(gone.select("id", "f", "retired_round"), "done"))
         uncond_hooks = s2["hooked"] - (s1["cond_hooks"] if first else 0)
-        stats |= {"active": s3["active"], "cond_hooks": s1["cond_hooks"], "uncond_hooks": uncond_hooks, "moved": s3["moved"], "nonstars": s3["nonstars"], "scope_conditional": s1["cond_scope"], "scope_unconditional": s2["uncond_scope"], "converged_pct": 100.0 * (n - s3["active"]) / n}
+        stats |= {"active": s3["active"], "cond_hooks": s1["cond_hooks"], "uncond_hooks": uncond_hooks, "moved": s3["moved"], "nonstars": s3["nonstars"], "scope_conditional": s1["cond_scope"], "scope_unconditional": s2["uncond_scope"], "converged_pct": 100.0 * (n - s3["active"]) / n, "ms_conditional": ms_cond, "ms_unconditional": ms_uncond, "ms_shortcut": ms_shortcut}
         drop(cond)
         drop(uncond)
         if cfg.prune_every and number % cfg.prune_every == 0 and s3["active"] < 0.75 * n and s3["active"]:
