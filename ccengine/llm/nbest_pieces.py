@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import heapq
 import re
+import string
 from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -31,18 +32,23 @@ from pyspark.sql import types as T
 
 MARK = "▁"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-REMEMBERED, BYTE_PENALTY = 150_000, 10.0
+REMEMBERED, BYTE_PENALTY = 600_000, 10.0
 
 
 @dataclass(frozen=True)
 class Vocabulary:
-    """What segmentation needs of a model: prefixes maps each prefix of a piece to (id, score) or None."""
+    """What segmentation needs of a model.
+
+    prefixes maps each prefix of a piece to (id, score) or None; trie is the same as nested
+    dicts of characters, with (id, score) at 0; surface has the bytes of each id.
+    """
 
     prefixes: dict[str, tuple[int, float] | None]
     byte_ids: tuple[int, ...]
     byte_score: float
     surface: tuple[bytes, ...]
     split: str
+    trie: dict
 
 
 def load_vocabulary(path: str = MODEL) -> Vocabulary:
@@ -62,14 +68,34 @@ def load_vocabulary(path: str = MODEL) -> Vocabulary:
         for k in range(1, len(p)):
             prefixes.setdefault(p[:k], None)
         prefixes[p] = (i, sp.get_score(i))
-    lone = "" if any("\n" in p for p in pieces) else "\n"
-    split = f"{MARK}+[^{MARK}{lone}]*|[^{MARK}{lone}]+" + (f"|{lone}" if lone else "")
+    split = splitter_for(pieces)
+    trie: dict = {}
+    for p, i in pieces.items():
+        node = trie
+        for c in p:
+            node = node.setdefault(c, {})
+        node[0] = (i, sp.get_score(i))
     surface = [b""] * n
     for p, i in pieces.items():
         surface[i] = p.replace(MARK, " ").encode()
     for b, i in enumerate(byte_ids):
         surface[i] = bytes([b])
-    return Vocabulary(prefixes, byte_ids, min(sp.get_score(i) for i in pieces.values()) - BYTE_PENALTY, tuple(surface), split)
+    return Vocabulary(prefixes, byte_ids, min(sp.get_score(i) for i in pieces.values()) - BYTE_PENALTY, tuple(surface), split, trie)
+
+
+def splitter_for(pieces: dict[str, int]) -> str:
+    """Pattern of the small lattices a text falls apart into.
+
+    A place between two characters is a border if no piece spans it. The pattern uses these:
+    before a run of space marks; around a line end, if no piece has one; and after a leading
+    run of letters, before a mark of punctuation that no piece has after a letter.
+    """
+    lone = "" if any("\n" in p for p in pieces) else "\n"
+    marks = set(string.punctuation)
+    joined = {y for p in pieces for x, y in zip(p, p[1:], strict=False) if x.isalpha()}
+    after = "".join(map(re.escape, sorted(marks - joined)))
+    first = [rf"{MARK}*[^\W\d_]++(?=[{after}])"] if after else []
+    return "|".join([*first, f"{MARK}+[^{MARK}{lone}]*", f"[^{MARK}{lone}]+", *([lone] if lone else [])])
 
 
 def lattice(word: str, v: Vocabulary) -> list[list[tuple[int, float, tuple[int, ...]]]]:
@@ -120,16 +146,18 @@ def best_two(word: str, v: Vocabulary) -> tuple[tuple[int, ...], float, float]:
 
     One forward pass that keeps the two best scores of every position.
     """
-    n, get, miss, low = len(word), v.prefixes.get, (), float("-inf")
+    n, low, trie = len(word), float("-inf"), v.trie
     first, second = [low] * (n + 1), [low] * (n + 1)
     come: list[tuple[int, tuple[int, ...]]] = [(0, ())] * (n + 1)
     first[0] = 0.0
     for i in range(n):
-        a, b, one = first[i], second[i], False
-        for j in range(i + 1, n + 1):
-            p = get(word[i:j], miss)
-            if p is miss:
+        a, b, one, node, j = first[i], second[i], False, trie, i
+        for c in word[i:]:
+            node = node.get(c)
+            if node is None:
                 break
+            j += 1
+            p = node.get(0)
             if p is None:
                 continue
             if j == i + 1:
@@ -141,8 +169,9 @@ def best_two(word: str, v: Vocabulary) -> tuple[tuple[int, ...], float, float]:
                 come[j] = (i, p)
             elif s > second[j]:
                 second[j] = s
-            if b + p[1] > second[j]:
-                second[j] = b + p[1]
+            s = b + p[1]
+            if s > second[j]:
+                second[j] = s
         if not one:
             raw = tuple(v.byte_ids[x] for x in (" " if word[i] == MARK else word[i]).encode())
             cost = v.byte_score * len(raw)
@@ -172,15 +201,18 @@ class Words(dict):
     def __init__(self, v: Vocabulary, n: int) -> None:
         super().__init__()
         self.v, self.n = v, n
-        self.forget()
 
-    def forget(self) -> None:
-        """Start afresh, so that memory stays bounded."""
-        self.clear()
         self.ids: list[bytes] = []
         self.text: list[str] = []
         self.size, self.score, self.gap = array("q"), array("d"), array("d")
 
+    def forget(self, keep: int = 0) -> None:
+        """Drop all but the first ``keep`` words (frequent ones come early), so that memory stays bounded."""
+        for x in (self.ids, self.text, self.size, self.score, self.gap):
+            del x[keep:]
+        self.clear()
+        self.update(zip(self.text, range(keep), strict=False))
+
     def __missing__(self, word: str) -> int:
         ids, score, gap = best_two(word, self.v)
         self.ids.append(array("i", ids).tobytes())
@@ -242,9 +274,25 @@ def _least(x: np.ndarray, k: int) -> np.ndarray:
     return at[np.argsort(x[at], kind="stable")[:k]]
 
 
-def decode(ids: list[int], surface: tuple[bytes, ...]) -> str:
+class Decoder:
     """Text of ids: pieces with marks as spaces, bytes as they are, without the dummy prefix."""
-    return b"".join(map(surface.__getitem__, ids))[1:].decode("utf-8", "replace")
+
+    def __init__(self, surface: tuple[bytes, ...]) -> None:
+        self.bytes = np.frombuffer(b"".join(surface), np.uint8)
+        self.size = np.array([len(x) for x in surface], np.int32)
+        self.start = (np.cumsum(self.size) - self.size).astype(np.int32)
+
+    def __call__(self, ids: np.ndarray) -> str:
+        size = self.size[ids]
+        end = np.cumsum(size, dtype=np.int32)
+        at = np.repeat(self.start[ids] - end + size, size)
+        at += np.arange(len(at), dtype=np.int32)
+        return self.bytes[at][1:].tobytes().decode("utf-8", "replace")
+
+
+def decode(ids: list[int], surface: tuple[bytes, ...]) -> str:
+    """Decoder for a single list."""
+    return Decoder(surface)(np.array(ids, np.int64))
 
 
 def with_edits(ids: list[int], edits: list[tuple[int, int, tuple[int, ...]]]) -> list[int]:
@@ -276,19 +324,19 @@ def segment(docs: DataFrame, text: str = "text", n: int = 3, model: str = MODEL,
     at = names.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words, splitter = Words(v, n), re.compile(v.split)
+        words, splitter, back_to = Words(v, n), re.compile(v.split), Decoder(v.surface)
         for whole in batches:
             for lo in range(0, whole.num_rows, 512):
                 b = whole.slice(lo, 512)
                 packed, scores, rest, back = [], [], [], []
                 for x in b.column(at):
                     if len(words) > remembered:
-                        words.forget()
+                        words.forget(remembered // 4)
                     ids, s, r = encode(x.as_py() or "", words, splitter)
                     packed.append(ids)
                     scores.append(s)
                     rest.append([{"score": q, "edits": [{"at": a, "length": k, "ids": i} for a, k, i in e]} for q, e in r])
-                    back.append(decode(np.frombuffer(ids, np.int32).tolist(), v.surface))
+                    back.append(back_to(np.frombuffer(ids, np.int32)))
                 ends = np.concatenate([[0], np.cumsum([len(p) // 4 for p in packed])]).astype(np.int32)
                 ids = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(packed), np.int32)))
                 yield pa.RecordBatch.from_arrays([*b.columns, ids, pa.array(scores, pa.float64()), pa.array(rest, alt), pa.array(back, pa.string())], names=[*names, "ids", "score", "alternatives", "decoded"])

@@ -181,7 +181,7 @@ def bucket_links(g: list[np.ndarray], accept: int) -> list[tuple[int, int]]:
 
 
 def _links(n_words: int, accept: int):
-    """Arrow function over rows (path, key, id, words) sorted by path and key: links (src, dst)
+    """Arrow function over rows (path, key, id, words) sorted by path, key and id: links (src, dst)
     of ids that span the components of each bucket."""
 
     def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -234,7 +234,7 @@ def near_links(prints: DataFrame, n_words: int, radius: int, accept: int, bucket
         seen, stats = settle(rows.join(size, ["path", "key"]), CCConfig(), {"heavy": F.count_if(F.col("n") > bucket)}, "tables")
         light = seen if level == LEVELS else seen.where(F.col("n") <= bucket)
         full = lambda df: df.select("path", "key", "id").join(prints, "id").select("path", "key", "id", "words")
-        found = full(light).repartition("path", "key").sortWithinPartitions("path", "key").mapInArrow(_links(n_words, accept), "src long, dst long")
+        found = full(light).repartition("path", "key").sortWithinPartitions("path", "key", "id").mapInArrow(_links(n_words, accept), "src long, dst long")
         out = found if out is None else out.unionByName(found)
         if not stats["heavy"]:
             break
@@ -242,6 +242,19 @@ def near_links(prints: DataFrame, n_words: int, radius: int, accept: int, bucket
     return out
 
 
+def thinned(links: DataFrame) -> DataFrame:
+    """Fewer links (src, dst) with the same components.
+
+    The tables tie one fingerprint to several leaders, one a bucket. Each keeps its least
+    leader, and its other leaders are tied to that one instead; as leaders are few, most of
+    those links coincide.
+    """
+    down = links.where("src <> dst").select(F.greatest("src", "dst").alias("src"), F.least("src", "dst").alias("dst")).distinct()
+    least = down.groupBy("src").agg(F.min("dst").alias("low"))
+    both = down.join(least, "src").select(F.inline(F.array(F.struct("src", F.col("low").alias("dst")), F.struct(F.col("dst").alias("src"), F.col("low").alias("dst")))))
+    return both.where("src <> dst").distinct()
+
+
 def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None, bucket: int = BUCKET) -> DataFrame:
     """(doc_id, fp, component_id) of every row: fingerprint and the smallest id reachable over links.
 
@@ -255,7 +268,8 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     fp = F.element_at("words", 1) if n_words == 1 else F.xxhash64("words")
     prints = stage(words.select("doc_id", fp.alias("fp"), "words"), "prints")
     least = stage(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.min("words").alias("words")), "classes")
-    edges = stage(near_links(least.select(F.col("fp").alias("id"), "words"), n_words, radius, accept, bucket).distinct(), "links")
+    links = stage(near_links(least.select(F.col("fp").alias("id"), "words"), n_words, radius, accept, bucket), "links")
+    edges = stage(thinned(links), "edges")
     lab = grand_hook(graph_from_edges(edges)).labels.toDF("fp", "group")
     joined = stage(least.join(lab, "fp", "left").select("fp", "least", F.coalesce("group", "fp").alias("group")), "grouped")
     names = joined.groupBy("group").agg(F.min("least").alias("component_id"))
