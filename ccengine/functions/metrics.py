@@ -65,7 +65,7 @@ def trace_report(traces: DataFrame) -> DataFrame:
 def exchange_report(df: DataFrame) -> dict[str, int]:
     """How many exchanges of each kind the physical plan has (before adaptive changes)."""
     plan = df._jdf.queryExecution().executedPlan().toString()
-    return {k: plan.count(k + " ") for k in ("Exchange hashpartitioning", "Exchange rangepartitioning", "Exchange SinglePartition", "BroadcastExchange")}
+    return {k: plan.count(k) for k in ("Exchange hashpartitioning", "Exchange rangepartitioning", "Exchange SinglePartition", "BroadcastExchange")}
 
 
 def graph_bytes(df: DataFrame) -> int:

@@ -59,7 +59,10 @@ def test_gather_gives_the_same_rows_in_every_mode(spark):
     assert len(want) == 200
     for mode in ({"dedupe": True}, {"hot_factor": 0.5}, {"hot_factor": 0.5, "dedupe": True, "max_hot": 1}):
         assert rows(gather(keys, "p", values, "v", **mode)) == want
-    assert rows(requests_per_owner(keys, "p", 200, 4)) == [(0, 151), (1, 16), (2, 17), (3, 16)]
+    asked = [0 if i % 3 else i for i in range(200)]
+    for kind, own in (("block", lambda x: x * 4 // 200), ("cyclic", lambda x: x % 4)):
+        want = {o: sum(own(x) == o for x in asked) for o in range(4)}
+        assert dict(rows(requests_per_owner(keys, "p", 200, 4, kind))) == want
 
 
 def test_ids_are_dense_and_repeatable(spark):
