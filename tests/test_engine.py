@@ -117,7 +117,7 @@ def test_reports(spark):
     assert metrics.trace_report(f).where("graph is null").first().ms == 12
     s = spark.createDataFrame([(4.0, 2.0), (9.0, 3.0)], "slow double, fast double")
     assert tuple(metrics.speedup(s).first()) == (2.5, 2.0, 3.0)
-    assert metrics.exchange_report(spark.range(9).groupBy("id").count())["Exchange hashpartitioning"] >= 1
+    assert metrics.exchange_report(spark.range(9).groupBy(F.col("id") % 3).count())["Exchange hashpartitioning"] >= 1
     assert metrics.graph_bytes(spark.range(9)) > 0
 
 
