@@ -70,4 +70,4 @@ def exchange_report(df: DataFrame) -> dict[str, int]:
 
 def graph_bytes(df: DataFrame) -> int:
     """The optimizer's estimate of a table's size."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
