@@ -18,14 +18,22 @@ _made: list[tuple[SparkSession, str]] = []
 
 
 def root(spark: SparkSession) -> str:
-    """URI of the shared folder of this session."""
+    """URI of the shared folder of this session; a temporary one only where the master is local."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not named:
+        set_later = spark.sparkContext._jsc.sc().getCheckpointDir()
+        named = set_later.get() if set_later.isDefined() else None
+    if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         named = getattr(root, "own", None)
         if named is None:
             named = root.own = "file://" + tempfile.mkdtemp(prefix="ccengine-")
             _made.append((spark, named))
-    return named.rstrip("/")
+    jvm = spark.sparkContext._jvm
+    where = jvm.org.apache.hadoop.fs.Path(named)
+    full = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).makeQualified(where).toString()
+    return full.replace("file:/", "file:///", 1) if full.startswith("file:/") and not full.startswith("file://") else full
 
 
 def new_path(spark: SparkSession, name: str) -> str:
