@@ -50,9 +50,10 @@ def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     """(_id, _a, _z): line spans that repeat an earlier one byte by byte."""
     occ = chunks(docs, id_col, text, divisor, min_chars)
     first = occ.groupBy("_h").agg(F.count("*").alias("n"), F.min(F.struct("_id", "_a")).alias("first")).where("n > 1").drop("n")
-    hits = stage(occ.join(first, "_h").select("*", F.col("first").eqNullSafe(F.struct("_id", "_a")).alias("_is_first")).drop("first"), "hits")
-    originals = hits.where("_is_first").groupBy("_h").agg(F.min("_s").alias("_o"))
-    return hits.where("not _is_first").join(originals, "_h").where("_s = _o").select("_id", "_a", "_z")
+    first = stage(first, "first")  # stored, so that the join below has an exchange on both sides and skewed hashes can be split
+    hits = stage(occ.join(first.hint("merge"), "_h").select("*", F.col("first").eqNullSafe(F.struct("_id", "_a")).alias("_is_first")).drop("first"), "hits")
+    originals = stage(hits.where("_is_first").groupBy("_h").agg(F.min("_s").alias("_o")), "originals")
+    return hits.where("not _is_first").join(originals.hint("merge"), "_h").where("_s = _o").select("_id", "_a", "_z")
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text", divisor: int = DIVISOR, min_chars: int = MIN_CHARS) -> DataFrame:
