@@ -30,6 +30,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ccengine.llm.memory import give_back
+
 MARK = "▁"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 REMEMBERED, BYTE_PENALTY = 600_000, 10.0
@@ -340,6 +342,8 @@ def segment(docs: DataFrame, text: str = "text", n: int = 3, model: str = MODEL,
                 ends = np.concatenate([[0], np.cumsum([len(p) // 4 for p in packed])]).astype(np.int32)
                 ids = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(packed), np.int32)))
                 yield pa.RecordBatch.from_arrays([*b.columns, ids, pa.array(scores, pa.float64()), pa.array(rest, alt), pa.array(back, pa.string())], names=[*names, "ids", "score", "alternatives", "decoded"])
+        del words
+        give_back()
 
     out = T.StructType([*kinds, T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("score", T.DoubleType()), T.StructField("alternatives", ALTERNATIVES), T.StructField("decoded", T.StringType())])
     return docs.mapInArrow(run, out)

@@ -27,6 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ccengine.config import CCConfig
+from ccengine.llm.memory import give_back
 from ccengine.operators.graph import graph_from_edges
 from ccengine.plans.grand_hook import grand_hook
 from ccengine.plans.loop import settle
@@ -215,6 +216,8 @@ def _links(n_words: int, accept: int):
             held = cols
         if held is not None:
             yield solve(held, np.array([0, len(held[0])]))
+        del held
+        give_back()
 
     return link
 
@@ -231,7 +234,9 @@ def near_links(prints: DataFrame, n_words: int, radius: int, accept: int, bucket
     out: DataFrame | None = None
     for level in range(LEVELS + 1):
         size = rows.groupBy("path", "key").agg(F.count("*").alias("n")).where("n > 1")
-        seen, stats = settle(rows.join(size, ["path", "key"]), CCConfig(), {"heavy": F.count_if(F.col("n") > bucket)}, "tables")
+        size = stage(size, "sizes")  # stored, so that both sides of the join are exchanged and large buckets can be split
+        prints.sparkSession.sparkContext._jvm.System.gc()  # lets the driver's cleaner drop the count's shuffle files before the join writes its own
+        seen, stats = settle(rows.join(size.hint("merge"), ["path", "key"]), CCConfig(), {"heavy": F.count_if(F.col("n") > bucket)}, "tables")
         light = seen if level == LEVELS else seen.where(F.col("n") <= bucket)
         full = lambda df: df.select("path", "key", "id").join(prints, "id").select("path", "key", "id", "words")
         found = full(light).repartition("path", "key").sortWithinPartitions("path", "key", "id").mapInArrow(_links(n_words, accept), "src long, dst long")
@@ -272,8 +277,8 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     edges = stage(thinned(links), "edges")
     lab = grand_hook(graph_from_edges(edges)).labels.toDF("fp", "group")
     joined = stage(least.join(lab, "fp", "left").select("fp", "least", F.coalesce("group", "fp").alias("group")), "grouped")
-    names = joined.groupBy("group").agg(F.min("least").alias("component_id"))
-    named = stage(joined.join(names, "group").select("fp", "component_id"), "named")
+    names = stage(joined.groupBy("group").agg(F.min("least").alias("component_id")), "names")
+    named = stage(joined.join(names.hint("merge"), "group").select("fp", "component_id"), "named")
     return prints.select("doc_id", "fp").join(named, "fp").select("doc_id", "fp", "component_id")
 
 

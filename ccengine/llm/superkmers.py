@@ -22,6 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ccengine.llm.memory import give_back
 from ccengine.llm.text import free_name
 from ccengine.scratch import stage
 
@@ -149,6 +150,7 @@ def _cut(width: int):
             del out[20_000:]
             yield emit()
             out.extend(rest)
+        give_back()
 
     return cut
 
@@ -208,6 +210,7 @@ def _judge(width: int):
         if len(rows) > 1 or rows and rows[0][2] > 1:
             out.extend(bucket(rows))
         yield emit()
+        give_back()
 
     return judge
 
