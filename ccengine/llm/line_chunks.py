@@ -4,6 +4,10 @@ A rolling hash over the hashes of three consecutive lines ends a chunk wherever
 divisible by four, so chunk borders depend on nearby lines alone and survive insertions.
 Multi-line chunks found more than once in the corpus are compared byte by byte with their
 first occurrence (smallest document id, then line) and removed elsewhere.
+
+Passages shorter than the distance of two borders mostly hide in chunks with private
+neighbours. remove_passages therefore takes every two neighbouring lines as a chunk, so
+that no shared passage of two lines or more depends on where borders fall.
 """
 
 from __future__ import annotations
@@ -46,9 +50,18 @@ def chunks(docs: DataFrame, id_col: str, text: str, divisor: int = DIVISOR, min_
     return c.where(F.length(F.btrim("_s", F.lit(BLANKS))) >= min_chars).withColumn("_h", F.xxhash64("_s"))
 
 
-def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text", divisor: int = DIVISOR, min_chars: int = MIN_CHARS) -> DataFrame:
-    """(_id, _a, _z): line spans that repeat an earlier one byte by byte."""
-    occ = chunks(docs, id_col, text, divisor, min_chars)
+def line_pairs(docs: DataFrame, id_col: str, text: str) -> DataFrame:
+    """(_id, _a, _z, _s, _h): every two neighbouring non-blank lines _a and _z with the text from one to the other and its hash."""
+    d = docs.select(F.col(id_col).alias("_id"), F.split(F.coalesce(F.col(text), F.lit("")), "\n").alias("_l"))
+    d = d.withColumn("_e", F.filter(F.sequence(F.lit(0), F.size("_l") - 1), lambda i: F.btrim(F.col("_l")[i], F.lit(BLANKS)) != "")).where(F.size("_e") > 1)
+    e = F.col("_e")
+    c = d.select("_id", "_l", F.explode(F.transform(F.slice(e, 1, F.size(e) - 1), lambda a, j: F.struct(a.alias("a"), F.get(e, j + 1).alias("z")))).alias("c"))
+    c = c.select("_id", F.col("c.a").alias("_a"), F.col("c.z").alias("_z"), F.array_join(F.slice("_l", F.col("c.a") + 1, F.col("c.z") - F.col("c.a") + 1), "\n").alias("_s"))
+    return c.withColumn("_h", F.xxhash64("_s"))
+
+
+def _repeated(occ: DataFrame) -> DataFrame:
+    """(_id, _a, _z) of the spans in occ(_id, _a, _z, _s, _h) that repeat an earlier one byte by byte."""
     first = occ.groupBy("_h").agg(F.count("*").alias("n"), F.min(F.struct("_id", "_a")).alias("first")).where("n > 1").drop("n")
     first = stage(first, "first")  # stored, so that the join below has an exchange on both sides and skewed hashes can be split
     hits = stage(occ.join(first.hint("merge"), "_h").select("*", F.col("first").eqNullSafe(F.struct("_id", "_a")).alias("_is_first")).drop("first"), "hits")
@@ -56,30 +69,60 @@ def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     return hits.where("not _is_first").join(originals.hint("merge"), "_h").where("_s = _o").select("_id", "_a", "_z")
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text", divisor: int = DIVISOR, min_chars: int = MIN_CHARS) -> DataFrame:
-    """docs with repeated chunks cut from the text, plus n_lines and n_removed_lines.
+def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text", divisor: int = DIVISOR, min_chars: int = MIN_CHARS) -> DataFrame:
+    """(_id, _a, _z): line spans that repeat an earlier one byte by byte."""
+    return _repeated(chunks(docs, id_col, text, divisor, min_chars))
 
-    All columns stay; the two added names get leading underscores if they are taken. Null
-    texts stay null, with one (empty) line. Rows that share a document id count as one
-    document: a repeat between them at the same line is kept. Null ids are one id, the
-    smallest. An empty table gives an empty one.
-    """
-    spans = repeated_chunks(docs, id_col, text, divisor, min_chars)
-    lists = spans.groupBy("_id").agg(F.collect_set(F.struct("_a", "_z")).alias("_cut"))
+
+def _runs(spans: Column, lines: Column, min_chars: int) -> Column:
+    """Sorted spans (_a, _z) that share a line put together; runs with fewer than min_chars characters are left out."""
+    before = lambda x, j: F.coalesce(F.get(spans, j - 1)["_z"] >= x["_a"], F.lit(False))
+    after = lambda x, j: F.coalesce(F.get(spans, j + 1)["_a"] <= x["_z"], F.lit(False))
+    runs = F.zip_with(F.filter(spans, lambda x, j: ~before(x, j)), F.filter(spans, lambda x, j: ~after(x, j)), lambda a, z: F.struct(a["_a"].alias("_a"), z["_z"].alias("_z")))
+    return F.filter(runs, lambda r: F.length(F.btrim(F.array_join(F.slice(lines, r["_a"] + 1, r["_z"] - r["_a"] + 1), "\n"), F.lit(BLANKS))) >= min_chars)
+
+
+def _without(docs: DataFrame, spans: DataFrame, id_col: str, text: str, min_run: int = 0) -> DataFrame:
+    """docs without the lines of spans(_id, _a, _z) in runs of min_run characters or more, plus n_lines and n_removed_lines."""
+    lists = spans.groupBy("_id").agg(F.sort_array(F.collect_set(F.struct("_a", "_z"))).alias("_cut"))
     total, gone = free_name(docs.columns, "n_lines"), free_name(docs.columns, "n_removed_lines")
     packed = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_key"))
     j = packed.join(lists, packed["_key"].eqNullSafe(lists["_id"]), "left")
     lines = F.split(F.coalesce(F.col("_row")[text], F.lit("")), "\n")
     j = j.withColumn("_lines", lines)
+    if min_run:
+        j = j.withColumn("_cut", _runs(F.col("_cut"), F.col("_lines"), min_run))
     cut = F.flatten(F.transform("_cut", lambda c: F.sequence(c["_a"], c["_z"])))
-    j = j.withColumn("_keep", F.when(F.col("_cut").isNotNull(), F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), cut)))
+    j = j.withColumn("_keep", F.when(F.size("_cut") > 0, F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), cut)))
     every = F.col("_lines")
     kept = F.array_join(F.transform("_keep", lambda i: every[i]), "\n")
-    new = F.when(F.col("_cut").isNull(), F.col("_row")[text]).otherwise(kept)
+    new = F.when(F.col("_keep").isNull(), F.col("_row")[text]).otherwise(kept)
     size = F.size("_lines").cast("long")
     return j.select(*[new.alias(c) if c == text else F.col("_row")[c].alias(c) for c in docs.columns], size.alias(total), (size - F.coalesce(F.size("_keep").cast("long"), size)).alias(gone))
 
 
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text", divisor: int = DIVISOR, min_chars: int = MIN_CHARS) -> DataFrame:
+    """docs with repeated chunks cut from the text, plus n_lines and n_removed_lines.
+
+    All columns stay; the two added names get leading underscores if they are taken. Null
+    texts stay null, with one (empty) line. Rows that share a document id count as one
+    document: a repeat between them at the same line is kept. Null ids are one id, the
+    smallest. An empty table gives an empty one.
+    """
+    return _without(docs, repeated_chunks(docs, id_col, text, divisor, min_chars), id_col, text)
+
+
+def remove_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text", min_chars: int = MIN_CHARS) -> DataFrame:
+    """remove_repeats for passages of any length from two lines on.
+
+    A line goes if it lies in a run of min_chars characters or more in which every two
+    neighbouring non-blank lines stand together earlier, by id and line. So all repeats of a
+    passage go wherever they begin and end, with all that remove_repeats takes. The first
+    occurrence of a line in the corpus always stays.
+    """
+    return _without(docs, _repeated(line_pairs(docs, id_col, text)), id_col, text, min_chars)
+
+
 def query(spark, d: str) -> DataFrame:
     """Line counts and digest of what is left of every document."""
     docs = spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "text")

@@ -95,3 +95,22 @@ def licenses(t: str | None) -> tuple[int, int, int | None, int | None, str]:
                 at.append(i)
                 labels.add(lab)
     return len(w), len(at), min(at, default=None), max(at, default=None), ",".join(sorted(labels))
+
+
+def passages(rows: list[tuple[int, str | None]], min_chars: int = 40) -> dict[int, list[int]]:
+    """Lines of each document in runs of lines whose every neighbouring pair stands together earlier."""
+    seen, out = set(), {}
+    for d, t in sorted(rows, key=lambda x: x[0]):
+        lines = (t or "").split("\n")
+        at = [i for i, x in enumerate(lines) if x.strip(" \t\n\x0b\x0c\r")]
+        runs: list[list[int]] = []
+        for a, z in zip(at, at[1:], strict=False):
+            s = "\n".join(lines[a : z + 1])
+            if s in seen:
+                if runs and runs[-1][1] == a:
+                    runs[-1][1] = z
+                else:
+                    runs.append([a, z])
+            seen.add(s)
+        out[d] = [i for a, z in runs if len("\n".join(lines[a : z + 1]).strip(" \t\n\x0b\x0c\r")) >= min_chars for i in range(a, z + 1)]
+    return out

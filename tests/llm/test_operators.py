@@ -112,6 +112,29 @@ def test_line_chunks_traps(spark, traps):
     assert got[3].text.startswith("a\nb\nc") and got[3].text.endswith("last")
 
 
+def test_short_shared_passages_go(spark, sf, traps):
+    """Passages of 2 to 5 lines between private lines, whatever their hashes."""
+    said = {n: [f"passage of {n} lines, its line {i}, told again" for i in range(n)] for n in (2, 3, 4, 5)}
+    docs = [(10 * n + k, "\n".join([f"own start {n} {k}", *lines, f"own end {n} {k}"])) for n, lines in said.items() for k in range(4)]
+    docs += [(1, "x\nx\nx"), (2, "one line alone that is long enough to count\nprivate"), (3, "one line alone that is long enough to count\nother"), (4, None)]
+    got = {r.doc_id: r for r in line_chunks.remove_passages(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    for n in said:
+        assert got[10 * n].n_removed_lines == 0
+        assert all(got[10 * n + k].text == f"own start {n} {k}\nown end {n} {k}" for k in (1, 2, 3))
+    assert [got[i].n_removed_lines for i in (1, 2, 3, 4)] == [0, 0, 0, 0] and got[4].text is None
+    table = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    rows = texts(table)
+    want = brute.passages(rows)
+    assert any(want.values())
+    kept = {i: "\n".join(x for n, x in enumerate(t.split("\n")) if n not in set(want[i])) if want[i] else t for i, t in rows}
+    out = line_chunks.remove_passages(table).collect()
+    assert {r.doc_id: (r.text, r.n_removed_lines) for r in out} == {i: (kept[i], len(want[i])) for i in kept}
+    assert {x for _, t in rows for x in t.split("\n")} <= {x for r in out for x in r.text.split("\n")}  # every line stays somewhere
+    assert line_chunks.remove_passages(traps).count() == len(TRAPS) and line_chunks.remove_passages(traps.limit(0)).count() == 0
+    plan = line_chunks.remove_passages(table)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan
+
+
 def test_no_python_on_native_paths(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     for df in (line_chunks.remove_repeats(docs), line_frequency.judge(docs), line_frequency.filter_documents(docs), poisson_mix.mix(docs)):
