@@ -37,3 +37,13 @@ def test_stages(spark, sf, tmp_path):
             assert sorted(ids) == sorted(before for before in ids) and all(r.round_trip for r in docs.collect())
     whole = corpus_pipeline.run(spark, sf)
     assert sorted(map(tuple, whole.select("doc_id", "n_pieces", "ids_hash").collect())) == sorted(map(tuple, docs.select("doc_id", "n_pieces", "ids_hash").collect()))
+
+
+def test_boilerplate_goes_from_large_hosts(spark):
+    """A line in 12 of a host's 200 texts, and one in 10 of them."""
+    line, rare = "subscribe to our letter and never miss a page", "a line that ten pages of the host share"
+    own = lambda i: " ".join(f"w{chr(97 + i // 26)}{chr(97 + i % 26)}x{chr(97 + j)}" for j in range(20))
+    texts = [own(i) + (f"\n{line}" if i < 12 else f"\n{rare}" if i < 22 else "") for i in range(200)] + [f"only {c} word\n{line}" for c in "abc"]
+    docs = spark.createDataFrame([(i, t, "en", "h", len(t)) for i, t in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    got = {r.doc_id: (r.text, r.n_chars) for r in corpus_pipeline.quality_rules(spark, docs, "").collect()}
+    assert got == {i: (t, len(t)) for i, t in ((i, texts[i].removesuffix(f"\n{line}")) for i in range(200))}
