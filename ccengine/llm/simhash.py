@@ -13,6 +13,10 @@ then differs in at most radius of them, and most pairs somewhat beyond.
 Only distinct fingerprints enter the tables. A bucket with more than BUCKET of them is split
 by masks over the positions its own mask leaves out, which is as exact, and once more; what
 remains is compared exactly and gives a spanning set of links, never all pairs.
+
+No payable number of such masks covers the distance of texts with a Jaccard similarity of 0.8.
+There, tables over random samples of all words' bits give candidates, each with a chance that
+holds at any input size, and the candidates' shingle sets decide.
 """
 
 from __future__ import annotations
@@ -33,7 +37,8 @@ from ccengine.plans.grand_hook import grand_hook
 from ccengine.plans.loop import settle
 from ccengine.scratch import stage
 
-BITS, BUCKET, CROWD, LEVELS, SLAB = 64, 256, 20_000, 2, 1 << 16
+BITS, BUCKET, LEVELS, SLAB = 64, 256, 2, 1 << 16
+TABLES, SAMPLE, FULL, LEADERS = 192, 24, 8, 2  # sampled tables and their bits; buckets of up to FULL give all pairs, others links to the first LEADERS too
 _ONES = np.uint64(0x0101010101010101)
 
 
@@ -181,9 +186,9 @@ def bucket_links(g: list[np.ndarray], accept: int) -> list[tuple[int, int]]:
     return links
 
 
-def _links(n_words: int, accept: int):
+def _links(n_words: int, accept: int, solver=bucket_links):
     """Arrow function over rows (path, key, id, words) sorted by path, key and id: links (src, dst)
-    of ids that span the components of each bucket."""
+    of ids that solver finds in each bucket, by default such that span its components."""
 
     def link(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] | None = None
@@ -196,7 +201,7 @@ def _links(n_words: int, accept: int):
             a.append(ids[two])
             b.append(ids[two + 1])
             for s, n in zip(cuts[:-1][sizes > 2].tolist(), sizes[sizes > 2].tolist(), strict=True):
-                if found := bucket_links([w[s : s + n] for w in g], accept):
+                if found := solver([w[s : s + n] for w in g], accept):
                     x, y = np.array(found).T
                     a.append(ids[s + x])
                     b.append(ids[s + y])
@@ -260,21 +265,112 @@ def thinned(links: DataFrame) -> DataFrame:
     return both.where("src <> dst").distinct()
 
 
-def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None, bucket: int = BUCKET) -> DataFrame:
+def sampled_keys(words: Column, n_words: int, tables: int) -> Column:
+    """For each table the SAMPLE bits it reads, as one number."""
+    rng = np.random.default_rng(11)
+    at = np.concatenate([rng.choice(BITS * n_words, SAMPLE, replace=False) for _ in range(tables)])
+
+    @F.arrow_udf("array<int>")
+    def keys(w: pa.Array) -> pa.Array:
+        bits = np.unpackbits(np.ascontiguousarray(w.flatten().to_numpy(zero_copy_only=False)).view(np.uint8).reshape(len(w), -1), axis=1)
+        out = np.empty((len(w), tables), np.int32)
+        for lo in range(0, len(w), 500):
+            b = np.packbits(bits[lo : lo + 500, at].reshape(-1, tables, SAMPLE), axis=2).astype(np.int32)
+            out[lo : lo + 500] = b[:, :, 0] << 16 | b[:, :, 1] << 8 | b[:, :, 2]
+        return pa.ListArray.from_arrays(pa.array(np.arange(len(w) + 1, dtype=np.int32) * tables), pa.array(out.ravel()))
+
+    return keys(words)
+
+
+def candidate_links(g: list[np.ndarray], accept: int) -> list[tuple[int, int]]:
+    """Pairs within accept bits of one bucket: all of a small one, else those of bucket_links and those with the first rows."""
+    n = len(g[0])
+    links = bucket_links(g, accept) if n > FULL else []
+    for i in range(n if n <= FULL else LEADERS):
+        links += [(i + 1 + int(x), i) for x in np.flatnonzero(_distance(g, i, np.arange(i + 1, n)) <= accept)]
+    return links
+
+
+def sampled_links(prints: DataFrame, n_words: int, accept: int, tables: int) -> DataFrame:
+    """(src, dst) candidates within accept bits that agree in all bits of some table. prints(id, words): distinct fingerprints."""
+    rows = prints.select("id", F.posexplode(sampled_keys(F.col("words"), n_words, tables)).alias("path", "key"))
+    rows = rows.select(F.col("path").cast("long").alias("path"), F.col("key").cast("long").alias("key"), "id")
+    size = stage(rows.groupBy("path", "key").agg(F.count("*").alias("n")).where("n > 1"), "sizes")  # stored, so that both sides of the join are exchanged and large buckets can be split
+    prints.sparkSession.sparkContext._jvm.System.gc()  # lets the driver's cleaner drop the count's shuffle files before the join writes its own
+    seen = stage(rows.join(size.select("path", "key").hint("merge"), ["path", "key"]), "tables")
+    prints.sparkSession.sparkContext._jvm.System.gc()
+    full = seen.join(prints, "id").select("path", "key", "id", "words")
+    return full.repartition("path", "key").sortWithinPartitions("path", "key", "id").mapInArrow(_links(n_words, accept, candidate_links), "src long, dst long")
+
+
+def shingle_sets(text: Column, k: int) -> Column:
+    """64-bit hashes of the distinct shingles that fingerprint() counts."""
+    from xxhash import xxh64_intdigest
+
+    @F.arrow_udf("array<long>")
+    def sets(t: pa.Array) -> pa.Array:
+        out = []
+        for x in t:
+            w = (x.as_py() or b"").lower().split()
+            n = min(k, len(w))
+            out.append([_signed(xxh64_intdigest(g, 42)) for g in set(map(b" ".join, zip(*[w[i:] for i in range(n)], strict=False)))])
+        return pa.array(out, pa.list_(pa.int64()))
+
+    return sets(text.cast("binary"))
+
+
+def similar_links(links: DataFrame, sets: DataFrame, min_sim: float) -> DataFrame:
+    """Those of links(src, dst) whose sets(fp, set) have a Jaccard similarity of min_sim or more."""
+    j = links.join(sets.select(F.col("fp").alias("src"), F.col("set").alias("_a")).hint("merge"), "src").join(sets.select(F.col("fp").alias("dst"), F.col("set").alias("_b")).hint("merge"), "dst")
+    j = j.select("src", "dst", F.size(F.array_intersect("_a", "_b")).alias("_c"), (F.size("_a") + F.size("_b")).alias("_n"))
+    return j.where(F.col("_c") / (F.col("_n") - F.col("_c")) >= min_sim).select("src", "dst")
+
+
+def verified_edges(links: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text: str, k: int, min_sim: float) -> DataFrame:
+    """Edges (src, dst) with the components that all links with a Jaccard similarity of min_sim have.
+
+    Each fingerprint's link to its least neighbour is tried first; of the others only those
+    between components are, so a large group of near copies is not compared pair by pair.
+    classes(fp, rep): a document id and text hash of each fingerprint.
+    """
+    cand = stage(links.where("src <> dst").select(F.greatest("src", "dst").alias("src"), F.least("src", "dst").alias("dst")).distinct(), "candidates")
+    nodes = cand.select(F.explode(F.array("src", "dst")).alias("fp")).distinct()
+    want = stage(classes.join(nodes, "fp").select("fp", F.col("rep.doc_id").alias("_i"), F.col("rep.hash").alias("_t")), "wanted")
+    own = docs.select(F.col(id_col).alias("_j"), F.xxhash64(text).alias("_u"), F.col(text).alias("_x"))
+    sets = want.join(own, want["_i"].eqNullSafe(own["_j"]) & (want["_t"] == own["_u"])).select("fp", shingle_sets(F.col("_x"), k).alias("set"))
+    sets = stage(sets.dropDuplicates(["fp"]), "sets")
+    least = stage(cand.groupBy("src").agg(F.min("dst").alias("dst")), "least")
+    first = stage(similar_links(least, sets, min_sim), "edges")
+    lab = stage(grand_hook(graph_from_edges(first)).labels.toDF("fp", "group"), "labels")
+    rest = cand.join(least.toDF("src", "_low").hint("merge"), "src").where("dst <> _low")
+    rest = rest.join(lab.toDF("src", "_p").hint("merge"), "src", "left").join(lab.toDF("dst", "_q").hint("merge"), "dst", "left")
+    rest = stage(rest.where(F.coalesce("_p", "src") != F.coalesce("_q", "dst")).select("src", "dst"), "across")
+    return stage(first.unionByName(similar_links(rest, sets, min_sim)), "edges")
+
+
+def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None, bucket: int = BUCKET, min_sim: float | None = None, tables: int = TABLES) -> DataFrame:
     """(doc_id, fp, component_id) of every row: fingerprint and the smallest id reachable over links.
 
     fp is the fingerprint, or with several words a 64-bit hash of them. accept None: radius.
     Rows with equal fingerprints are one class from the start. Null and blank texts have
     fingerprint 0 and link like others. Null ids never are a component's name unless it has
-    no other. Repeated rows each get their row. An empty table gives an empty one.
+    no other. Repeated rows each get their row. An empty table gives an empty one. With
+    min_sim, links come from sampled tables and need a Jaccard similarity of min_sim.
     """
     accept = radius if accept is None else accept
-    words = docs.select(F.col(id_col).alias("doc_id"), fingerprints(F.col(text), k, n_words).alias("words"))
+    words = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("hash"), fingerprints(F.col(text), k, n_words).alias("words"))
     fp = F.element_at("words", 1) if n_words == 1 else F.xxhash64("words")
-    prints = stage(words.select("doc_id", fp.alias("fp"), "words"), "prints")
-    least = stage(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.min("words").alias("words")), "classes")
-    links = stage(near_links(least.select(F.col("fp").alias("id"), "words"), n_words, radius, accept, bucket), "links")
-    edges = stage(thinned(links), "edges")
+    prints = stage(words.select("doc_id", fp.alias("fp"), "words", *["hash"] * (min_sim is not None)), "prints")
+    parts = [F.min("doc_id").alias("least"), F.min("words").alias("words")]
+    if min_sim is not None:
+        row = F.struct("doc_id", "hash")
+        parts.append(F.coalesce(F.min(F.when(F.col("doc_id").isNotNull(), row)), F.min(row)).alias("rep"))
+    least = stage(prints.groupBy("fp").agg(*parts), "classes")
+    distinct = least.select(F.col("fp").alias("id"), "words")
+    if min_sim is None:
+        edges = stage(thinned(stage(near_links(distinct, n_words, radius, accept, bucket), "links")), "edges")
+    else:
+        edges = verified_edges(sampled_links(distinct, n_words, accept, tables), least.select("fp", "rep"), docs, id_col, text, k, min_sim)
     lab = grand_hook(graph_from_edges(edges)).labels.toDF("fp", "group")
     joined = stage(least.join(lab, "fp", "left").select("fp", "least", F.coalesce("group", "fp").alias("group")), "grouped")
     names = stage(joined.groupBy("group").agg(F.min("least").alias("component_id")), "names")
@@ -282,15 +378,14 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     return prints.select("doc_id", "fp").join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 5, n_words: int = 4, radius: int = 5, accept: int = 39) -> DataFrame:
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 5, n_words: int = 4, accept: int = 52, min_sim: float = 0.8) -> DataFrame:
     """docs with one row of each component, that of its smallest id (of rows that share it, one).
 
-    The defaults link texts whose 5-word shingles have an estimated Jaccard similarity of 0.8
-    or more: at 0.8 the cosine of the counts is 0.89, so 39 of 256 bits differ on average.
-    Pairs within 23 bits (0.91) are found for certain, others with a chance that falls from
-    there.
+    Links are pairs whose 5-word shingle sets have a Jaccard similarity of 0.8 or more. At 0.8
+    the cosine of the counts is 0.89, so 39 of 256 bits differ on average and 52 seldom; such a
+    pair meets in one of the tables with a chance of 0.97.
     """
-    rep = near_components(docs, id_col, text, k, radius, n_words, accept, CROWD).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
+    rep = near_components(docs, id_col, text, k, n_words=n_words, accept=accept, min_sim=min_sim).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
     rep = stage(rep.select("doc_id").distinct(), "keep")
     packed = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_key"))
     kept = packed.join(rep, packed["_key"].eqNullSafe(rep["doc_id"]), "left_semi")

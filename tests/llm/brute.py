@@ -114,3 +114,8 @@ def passages(rows: list[tuple[int, str | None]], min_chars: int = 40) -> dict[in
             seen.add(s)
         out[d] = [i for a, z in runs if len("\n".join(lines[a : z + 1]).strip(" \t\n\x0b\x0c\r")) >= min_chars for i in range(a, z + 1)]
     return out
+
+
+def jaccard(a: str, b: str, k: int = 5) -> float:
+    x, y = ({tuple(w[i : i + k]) for i in range(len(w) - k + 1)} for w in (WORD.findall(ascii_lower(t)) for t in (a, b)))
+    return len(x & y) / len(x | y)

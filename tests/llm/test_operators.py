@@ -206,6 +206,28 @@ def test_keep_one(spark, traps):
     assert simhash.keep_one(traps.limit(0)).count() == 0
 
 
+def test_near_copies_at_the_threshold(spark):
+    """Pairs a little above a Jaccard of 0.8 go, pairs a little below stay, and of a large group of near copies one stays."""
+    r = random.Random(4)
+    docs, above, below = [], [], []
+    for n in range(240):
+        base = [f"w{r.randrange(9000)}" for _ in range(300)]
+        near = list(base)
+        for i in range(7, 300, 300 // (6 if n % 2 else 8)):
+            near[i] = f"other{n}x{i}"
+        a, b = " ".join(base), " ".join(near)
+        s = brute.jaccard(a, b)
+        assert 0.80 <= s < 0.85 if n % 2 else 0.70 <= s < 0.80
+        docs += [(2 * n, a), (2 * n + 1, b)]
+        (above if n % 2 else below).append(2 * n + 1)
+    base = [f"w{r.randrange(9000)}" for _ in range(300)]
+    docs += [(1000 + n, " ".join([*base[: n + 20], f"mark{n}", *base[n + 21 :]])) for n in range(200)]
+    kept = {x.doc_id for x in simhash.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert {2 * n for n in range(240)} <= kept and set(below) <= kept
+    assert len(set(above) & kept) <= 0.1 * len(above)
+    assert {i for i in kept if i >= 1000} == {1000}
+
+
 # 4 -------------------------------------------------------------------------------------------
 
 
