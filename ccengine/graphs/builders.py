@@ -119,11 +119,11 @@ def doc_exact(spark: SparkSession, d: str) -> Graph:
     return graph_from_edges(_edges(docs.join(least, "h"), F.col("doc_id"), F.col("m")), docs.select("doc_id"))
 
 
-def doc_lines(spark: SparkSession, d: str) -> Graph:
-    """Documents that share a trimmed line of 20 characters or more found in 2 to 10 documents."""
+def doc_lines(spark: SparkSession, d: str, max_docs: int | None = 10) -> Graph:
+    """Documents that share a trimmed line of 20 characters or more found in 2 to max_docs documents (None: any number)."""
     docs = load_table(spark, d, "documents")
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("l")).select("doc_id", F.trim("l").alias("l")).where(F.length("l") >= 20).distinct()
-    g = lines.groupBy("l").agg(F.min("doc_id").alias("m"), F.count("*").alias("n")).where("n between 2 and 10")
+    g = lines.groupBy("l").agg(F.min("doc_id").alias("m"), F.count("*").alias("n")).where(f"n between 2 and {max_docs}" if max_docs else "n > 1")
     return graph_from_edges(_edges(lines.join(g, "l"), F.col("doc_id"), F.col("m")), docs.select("doc_id"))
 
 
@@ -134,9 +134,11 @@ def shingle_sets(docs: DataFrame, k: int = 5) -> DataFrame:
     return w.where(F.size("w") >= k).select("doc_id", F.explode(F.array_distinct(grams)).alias("s"))
 
 
-def doc_jaccard(spark: SparkSession, d: str, min_sim: float = 0.5, max_df: int = 50) -> Graph:
-    """Documents whose sets of 5-word shingles (those in at most max_df documents) reach a Jaccard of min_sim."""
+def doc_jaccard(spark: SparkSession, d: str, min_sim: float = 0.5, max_df: int | None = 50) -> Graph:
+    """Documents whose sets of 5-word shingles (those in at most max_df documents; None: all) reach a Jaccard of min_sim."""
     docs = load_table(spark, d, "documents")
+    if max_df is None:
+        return graph_from_edges(_edges(jaccard_edges(shingle_sets(docs), min_sim), F.col("x"), F.col("y")), docs.select("doc_id"))
     s = shingle_sets(docs)
     rare = s.join(s.groupBy("s").agg(F.count("*").alias("df")).where(F.col("df") <= max_df), "s").select("doc_id", F.xxhash64("s").alias("s"))
     n = rare.groupBy("doc_id").agg(F.count("*").alias("n"))
@@ -145,11 +147,30 @@ def doc_jaccard(spark: SparkSession, d: str, min_sim: float = 0.5, max_df: int =
     return graph_from_edges(_edges(p, F.col("x"), F.col("y")), docs.select("doc_id"))
 
 
-def doc_term(spark: SparkSession, d: str) -> Graph:
-    """Documents and their words of three or more letters a-z found in 2 to 5 documents."""
+def jaccard_edges(shingles: DataFrame, min_sim: float) -> DataFrame:
+    """(x, y) that give the components of all pairs with a Jaccard of min_sim over shingles(doc_id, s).
+
+    Documents of one set are tied to the smallest id among them, which alone is compared on.
+    Two sets of that similarity share one of their rarest n - ceil(min_sim n) + 1 shingles, so
+    only those are joined. Large groups of sets that are near but not equal stay quadratic.
+    """
+    sets = shingles.select("doc_id", F.xxhash64("s").alias("s")).groupBy("doc_id").agg(F.sort_array(F.collect_set("s")).alias("a"))
+    rep = sets.groupBy("a").agg(F.min("doc_id").alias("x"))
+    copies = sets.join(rep, "a").where("doc_id <> x").select(F.col("doc_id").alias("x"), F.col("x").alias("y"))
+    each = rep.select("x", F.size("a").alias("n"), F.explode("a").alias("s"))
+    ranked = each.join(each.groupBy("s").agg(F.count("*").alias("df")), "s").withColumn("k", F.row_number().over(Window.partitionBy("x").orderBy("df", "s")))
+    rare = ranked.where(F.col("k") <= F.col("n") - F.ceil(F.col("n") * min_sim - 1e-9) + 1).select("x", "n", "s")
+    fit = (F.col("b.n") >= F.col("a.n") * min_sim - 1e-9) & (F.col("a.n") >= F.col("b.n") * min_sim - 1e-9)
+    cand = rare.alias("a").join(rare.alias("b"), "s").where((F.col("a.x") < F.col("b.x")) & fit).select(F.col("a.x").alias("x"), F.col("b.x").alias("y")).distinct()
+    both = cand.join(rep.toDF("p", "x"), "x").join(rep.toDF("q", "y"), "y").withColumn("c", F.size(F.array_intersect("p", "q")))
+    return copies.unionByName(both.where(F.col("c") >= min_sim * (F.size("p") + F.size("q") - F.col("c"))).select("x", "y"))
+
+
+def doc_term(spark: SparkSession, d: str, max_docs: int | None = 5) -> Graph:
+    """Documents and their words of three or more letters a-z found in 2 to max_docs documents (None: any number)."""
     docs = load_table(spark, d, "documents")
     words = docs.select("doc_id", F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]{3,})")))).alias("w"))
-    keep = words.groupBy("w").agg(F.count("*").alias("df")).where("df between 2 and 5")
+    keep = words.groupBy("w").agg(F.count("*").alias("df")).where(f"df between 2 and {max_docs}" if max_docs else "df > 1")
     return graph_from_edges(_edges(words.join(keep, "w"), F.col("doc_id"), string_id(F.col("w"))), docs.select("doc_id"))
 
 

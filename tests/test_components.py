@@ -252,3 +252,20 @@ def test_long_path_needs_few_rounds(spark):
     g = make(spark, edges)
     r = grand_hook(g)
     assert r.rounds <= 12 and r.labels.where("component <> 0").count() == 0
+
+
+def test_large_copy_groups_stay_together_without_caps(spark, tmp_path):
+    """60 exact and 60 near copies of two texts, above every cap."""
+    from ccengine.graphs import builders
+
+    text = lambda c: [f"{c}{chr(97 + i // 26)}{chr(97 + i % 26)}" for i in range(120)]
+    near = lambda i: [*text("n")[: i + 20], f"mark{i}", *text("n")[i + 21 :]]
+    docs = [(i, " ".join(text("e"))) for i in range(60)] + [(100 + i, " ".join(near(i))) for i in range(60)] + [(200, " ".join(text("z")))]
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    want = {i: 0 if i < 60 else 100 if i < 200 else 200 for i, _ in docs}
+    g = builders.doc_jaccard(spark, str(tmp_path), max_df=None)
+    assert {r.id: r.component for r in connected_components(g).labels.collect()} == want
+    lines = {r.id: r.component for r in connected_components(builders.doc_lines(spark, str(tmp_path), None)).labels.collect()}
+    assert all(lines[i] == 0 for i in range(60)) and lines[200] == 200
+    terms = {r.id: r.component for r in connected_components(builders.doc_term(spark, str(tmp_path), None)).labels.collect()}
+    assert len({terms[i] for i in range(60)}) == 1 and len({terms[100 + i] for i in range(60)}) == 1 and terms[0] != terms[100]
