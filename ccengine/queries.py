@@ -343,4 +343,15 @@ def sql_cost(spark: SparkSession, d: str) -> DataFrame:
 
 add("sql_cost_assign", sql_cost, "SELECT p, 1000.0::DOUBLE / p + 3.0::DOUBLE * (1000.0::DOUBLE / p) + 2.0::DOUBLE * (p - 1) AS cost FROM range(1, 9) t(p)")
 
+
+
+def sql_cost_product(spark: SparkSession, d: str) -> DataFrame:
+    from ccengine.sqlapi import register_sql
+
+    register_sql(spark)
+    return spark.sql(f"SELECT p, round(cost_spmv({_M}D, {_N}D, p, {_A}D, {_BETA}D), 4) AS cost FROM (SELECT power(4D, id) AS p FROM range(8))")
+
+
+add("sql_cost_spmv", sql_cost_product, ORACLES["cost_spmv"])
+
 __all__ = ["METHODS", "ORACLES", "QUERIES", "serial_union"]

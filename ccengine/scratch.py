@@ -11,6 +11,7 @@ import atexit
 import contextlib
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -50,18 +51,40 @@ def remove(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+#: Spark's switch that drops an execution's shuffle files as soon as it ends.
+FREE_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+@contextlib.contextmanager
+def shuffles_freed(spark: SparkSession) -> Iterator[None]:
+    """Within, shuffle files go when their execution ends (where this Spark has the switch); else they
+    stay until the driver's garbage collector meets them. Stored tables never read them again."""
+    before = spark.conf.get(FREE_SHUFFLES, None)
+    if before is not None:
+        spark.conf.set(FREE_SHUFFLES, "true")
+    try:
+        yield
+    finally:
+        if before is not None:
+            spark.conf.set(FREE_SHUFFLES, before)
+
+
 def stage(df: DataFrame, name: str = "t", bucket_by: str | None = None, buckets: int = 0) -> DataFrame:
-    """Write df once and return the stored table. ``.staged_path`` of the result feeds drop()."""
+    """Write df once and return the stored table. ``.staged_path`` of the result feeds drop().
+
+    Bucketed tables are dealt by the bucket column first, so that a bucket is one file.
+    """
     spark = df.sparkSession
     path = new_path(spark, name)
-    if bucket_by and buckets:
-        table = "ccengine_" + path.rsplit("/", 1)[1].replace("-", "_")
-        df.write.bucketBy(buckets, bucket_by).sortBy(bucket_by).option("path", path).format("parquet").saveAsTable(table)
-        out = spark.table(table)
-        out.staged_table = table
-    else:
-        df.write.parquet(path)
-        out = spark.read.schema(df.schema).parquet(path)
+    with shuffles_freed(spark):
+        if bucket_by and buckets:
+            table = "ccengine_" + path.rsplit("/", 1)[1].replace("-", "_")
+            df.repartition(buckets, bucket_by).write.bucketBy(buckets, bucket_by).sortBy(bucket_by).option("path", path).format("parquet").saveAsTable(table)
+            out = spark.table(table)
+            out.staged_table = table
+        else:
+            df.write.parquet(path)
+            out = spark.read.schema(df.schema).parquet(path)
     out.staged_path = path
     return out
 

@@ -62,7 +62,7 @@ def register_sql(spark: SparkSession) -> None:
     """Register small_components, clique_edges and the cost formulas as SQL functions."""
     spark.udtf.register("small_components", SmallComponents)
     spark.udtf.register("clique_edges", CliqueEdges)
-    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION cost_spmv(m DOUBLE, n DOUBLE, p DOUBLE, a DOUBLE, b DOUBLE) RETURNS DOUBLE RETURN m / p + b * 2 * n / sqrt(p) + a * 2 * sqrt(p)")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION cost_spmv(m DOUBLE, n DOUBLE, p DOUBLE, a DOUBLE, b DOUBLE) RETURNS DOUBLE RETURN m / p + b * (n / sqrt(p) * ((sqrt(p) - 1) / sqrt(p) + log2(sqrt(p)))) + a * (sqrt(p) + log2(sqrt(p)))")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION cost_assign(nnz DOUBLE, p DOUBLE, a DOUBLE, b DOUBLE) RETURNS DOUBLE RETURN nnz / p + b * nnz / p + a * (p - 1)")
 
 

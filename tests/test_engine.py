@@ -80,6 +80,13 @@ def test_edge_files(spark, tmp_path):
     for kind, name in (("tsv", "a.tsv"), ("csv", "a.csv"), ("text", "a.txt"), ("json", "a.json")):
         assert rows(read_edges(spark, str(tmp_path / name), kind)) == [(1, 2), (2, 3)], kind
     assert rows(read_edges(spark, str(tmp_path / "a.mtx"), "mtx")) == [(1, 0), (2, 1)]
+    for head, a, b in (("real general", "2 1 0.5", "3 2 -1e-3"), ("complex general", "2 1 1 0", "3 2 0 1")):
+        (tmp_path / "v.mtx").write_text(f"%%MatrixMarket matrix coordinate {head}\n%\n\n3 3 2\n{a}\n{b}\n")
+        assert rows(read_edges(spark, str(tmp_path / "v.mtx"), "mtx")) == [(1, 0), (2, 1)]
+    (tmp_path / "m").mkdir()
+    for k in (2, 3):  # two files, each with a size line; an entry that reads like one
+        (tmp_path / "m" / f"{k}.mtx").write_text(f"%%MatrixMarket matrix coordinate integer general\n{k} {k} 2\n{k} {k} 2\n1 2 7\n")
+    assert rows(read_edges(spark, str(tmp_path / "m"), "mtx")) == [(0, 1), (0, 1), (1, 1), (2, 2)]
     df = spark.createDataFrame([(1, 2)], "src long, dst long")
     for kind in ("parquet", "orc"):
         df.write.format(kind).save(str(tmp_path / kind))
