@@ -1,10 +1,9 @@
 """Quality rules with cross-document line frequency (DataFrame functions only).
 
-Lines are normalised and hashed; for each host the number of *different* texts that hold a
-line is counted; lines above the host's limit are boilerplate. They are removed, and a
-document is rejected if too little is left. Exact copies of a text count once, so a text
-that was crawled often is not mistaken for boilerplate; deduplication is another operator's
-work.
+Lines are normalised and hashed; for each host the distinct documents that hold a line are
+counted; lines above the host's limit are boilerplate. They are removed, and a document is
+rejected if too little is left. With ``copies_once`` exact copies of a text count as one
+document, so that lines of a text that was crawled often are left to deduplication.
 """
 
 from __future__ import annotations
@@ -15,13 +14,14 @@ from pyspark.sql import functions as F
 from ccengine.llm.text import BLANKS, free_name, words
 from ccengine.scratch import stage
 
-MIN_DOCS, HOST_SHARE = 10, 0.2  # a line is boilerplate above max(MIN_DOCS, HOST_SHARE * texts of the host)
+MIN_DOCS, HOST_SHARE = 10, 0.05  # a line is boilerplate above max(MIN_DOCS, HOST_SHARE * documents of the host)
 MIN_WORDS, MIN_KEPT_SHARE = 10, 0.3  # a document with less than this left is depleted
 
 
 def normal_line(line: Column) -> Column:
     """Lower-cased, trimmed, blanks as one space, digits as 0."""
-    return F.regexp_replace(F.regexp_replace(F.lower(F.btrim(line, F.lit(BLANKS))), r"[ \x09-\x0D]+", " "), "[0-9]", "0")
+    plain = F.translate(F.lower(F.btrim(line, F.lit(BLANKS))), "\t\x0b\x0c\r123456789", "    000000000")
+    return F.when(plain.contains("  "), F.regexp_replace(plain, " {2,}", " ")).otherwise(plain)
 
 
 def line_key(line: Column) -> Column:
@@ -33,7 +33,8 @@ def _blank(line: Column) -> Column:
 
 
 def text_measures(docs: DataFrame, text: str = "text") -> DataFrame:
-    """docs plus _n_words, _word_chars, _n_symbols, _n_dup_lines and _n_repeat_words of each whole text.
+    """docs plus _n_words, _word_chars, _n_symbols, _n_dup_lines and _n_repeat_words of each whole text,
+    and _lines: (k, c), key and word count, of each line that is not blank.
 
     Repeated words are those inside a window of five words that occurs twice or more in the
     text. Windows are 64-bit hashes; only texts with an equal pair are sorted to place them.
@@ -41,7 +42,9 @@ def text_measures(docs: DataFrame, text: str = "text") -> DataFrame:
     body = F.coalesce(F.col(text), F.lit(""))
     lines = F.filter(F.split(body, "\n"), lambda x: ~_blank(x))
     d = docs.withColumns({"_w": words(F.col(text)), "_l": lines, "_n_symbols": F.regexp_count(body, F.lit(r"[#*$%&|<>]")).cast("long")})
-    d = d.withColumns({"_n_words": F.size("_w").cast("long"), "_word_chars": F.length(F.array_join("_w", "")).cast("long"), "_n_dup_lines": (F.size("_l") - F.size(F.array_distinct("_l"))).cast("long"), "_x": F.transform("_w", lambda x: F.xxhash64(x))}).drop("_w", "_l")
+    d = d.withColumns({"_n_words": F.size("_w").cast("long"), "_word_chars": F.length(F.array_join("_w", "")).cast("long"), "_n_dup_lines": (F.size("_l") - F.size(F.array_distinct("_l"))).cast("long"), "_x": F.transform("_w", lambda x: F.xxhash64(x)), "_normal": F.transform("_l", normal_line)}).drop("_w", "_l")
+    n_words = lambda x: F.length(x) - F.length(F.replace(x, F.lit(" "), F.lit(""))) + 1
+    d = d.withColumn("_lines", F.transform("_normal", lambda x: F.struct(F.xxhash64(x).alias("k"), n_words(x).alias("c")))).drop("_normal")
     x = F.col("_x")
     window = F.transform(F.sequence(F.lit(0), F.size(x) - 5), lambda i: F.xxhash64(x[i], x[i + 1], x[i + 2], x[i + 3], x[i + 4]))
     d = d.withColumn("_h", F.when(F.size(x) >= 5, window)).drop("_x")
@@ -56,19 +59,18 @@ def text_measures(docs: DataFrame, text: str = "text") -> DataFrame:
     return d.withColumn("_n_repeat_words", F.coalesce(cover, F.lit(0)).cast("long")).drop("_p")
 
 
-def line_table(docs: DataFrame, text: str, host: str) -> DataFrame:
-    """(_host, _t, _k, _c): words that line _k holds in all copies of text _t of a host; blank lines are left out."""
-    line = F.filter(F.split(F.coalesce(F.col(text), F.lit("")), "\n"), lambda x: ~_blank(x))
-    one = F.explode(F.transform(line, lambda x: F.struct(line_key(x).alias("k"), F.size(words(x)).alias("c"))))
-    rows = docs.select(F.coalesce(F.col(host).cast("string"), F.lit("")).alias("_host"), F.md5(F.coalesce(F.col(text), F.lit(""))).alias("_t"), one.alias("e"))
-    return rows.groupBy("_host", F.col("e.k").alias("_k"), "_t").agg(F.sum("e.c").alias("_c"))
+def frequent_lines(rows: DataFrame, min_docs: int, host_share: float, copies_once: bool) -> DataFrame:
+    """(_host, _k) of lines found in more distinct documents of their host than the limit.
 
-
-def frequent_lines(lines: DataFrame, docs: DataFrame, text: str, host: str, min_docs: int = MIN_DOCS, host_share: float = HOST_SHARE) -> DataFrame:
-    """(_host, _k) of lines found in more different texts of their host than the limit."""
-    df = lines.groupBy("_host", "_k").agg(F.count("*").alias("df")).where(F.col("df") > min_docs)
-    size = docs.select(F.coalesce(F.col(host).cast("string"), F.lit("")).alias("_host"), F.md5(F.coalesce(F.col(text), F.lit(""))).alias("_t")).distinct().groupBy("_host").agg(F.count("*").alias("texts"))
-    return df.join(size, "_host").where(F.col("df") > F.col("texts") * host_share).select("_host", "_k")
+    rows(_host, _t, _doc, _lines). Rows with one id are one document; a row without an id is
+    known by its text. The distinct runs on host, line and document together, so that a line of a
+    third of all documents is counted by all tasks.
+    """
+    unit = [F.col("_t")] if copies_once else [F.col("_doc"), F.when(F.col("_doc").isNull(), F.col("_t")).alias("_no_doc")]
+    line = F.explode(F.array_distinct(F.transform("_lines", lambda x: x["k"]))).alias("_k")
+    df = rows.select("_host", *unit, line).distinct().groupBy("_host", "_k").agg(F.count("*").alias("df")).where(F.col("df") > min_docs)
+    size = rows.select("_host", *unit).distinct().groupBy("_host").agg(F.count("*").alias("docs"))
+    return df.join(size, "_host").where(F.col("df") > F.col("docs") * host_share).select("_host", "_k")
 
 
 MEASURES = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "n_line_words", "kept"]
@@ -78,45 +80,48 @@ def _keys(docs: DataFrame, text: str, host: str) -> dict[str, Column]:
     return {"_host": F.coalesce(F.col(host).cast("string"), F.lit("")), "_t": F.md5(F.coalesce(F.col(text), F.lit("")))}
 
 
-def verdicts(docs: DataFrame, text: str, host: str, min_docs: int, host_share: float, min_words: int, min_kept_share: float) -> DataFrame:
+def verdicts(docs: DataFrame, text: str, host: str, id_col: str, min_docs: int, host_share: float, min_words: int, min_kept_share: float, copies_once: bool) -> DataFrame:
     """One row a host and text (_host, _t): the measures and _cut, the keys of its boilerplate lines (null: none).
 
-    The measures are stored before anything is joined to them, so that no later filter is
-    pushed into their expressions.
+    Texts are split once: their measures and line keys are stored before anything is joined to
+    them, which also keeps later filters out of their expressions.
     """
-    lines = stage(line_table(docs, text, host), "lines")
-    frequent = frequent_lines(lines, docs, text, host, min_docs, host_share)
-    per = lines.join(frequent, ["_host", "_k"]).groupBy("_host", "_t").agg(F.sum("_c").alias("_gone"), F.collect_list("_k").alias("_cut"))
-    slim = docs.select(F.col(text).alias("_text"), *[c.alias(k) for k, c in _keys(docs, text, host).items()])
-    own = ["_host", "_t", "_n_words", "_word_chars", "_n_symbols", "_n_dup_lines", "_n_repeat_words"]
-    m = stage(text_measures(slim, "_text").select(*own).groupBy(*own).agg(F.count("*").alias("_copies")), "measures")
-    v = m.join(per, ["_host", "_t"], "left").withColumns({c[1:]: F.col(c) for c in own[2:]})
-    v = v.withColumn("n_line_words", F.coalesce(F.col("_gone") / F.col("_copies"), F.lit(0)).cast("long"))
+    own = ["_n_words", "_word_chars", "_n_symbols", "_n_dup_lines", "_n_repeat_words"]
+    slim = docs.select(F.col(text).alias("_text"), F.col(id_col).alias("_doc"), *[c.alias(k) for k, c in _keys(docs, text, host).items()])
+    rows = stage(text_measures(slim, "_text").select("_host", "_t", "_doc", *own, "_lines", F.monotonically_increasing_id().alias("_rid")), "measures")
+    frequent = frequent_lines(rows, min_docs, host_share, copies_once)
+    hits = rows.select("_rid", "_host", F.explode("_lines").alias("e")).select("_rid", "_host", F.col("e.k").alias("_k"), F.col("e.c").alias("_c")).join(frequent, ["_host", "_k"])
+    per = hits.groupBy("_rid").agg(F.sum("_c").alias("_gone"), F.collect_set("_k").alias("_cut"))
+    v = rows.drop("_lines", "_doc").join(per, "_rid", "left").withColumns({c[1:]: F.col(c) for c in own})
+    v = v.withColumn("n_line_words", F.coalesce("_gone", F.lit(0)).cast("long"))
     n, left = F.col("n_words"), F.col("n_words") - F.col("n_line_words")
     v = v.withColumn("base_failed", (n < min_words) | (100 * F.col("n_repeat_words") > 20 * n))
     depleted = (F.col("n_line_words") > 0) & ((left < min_words) | (left < min_kept_share * n))
-    return stage(v.withColumn("kept", ~F.col("base_failed") & ~depleted).select("_host", "_t", *MEASURES, "_cut"), "verdicts")
+    v = v.withColumn("kept", ~F.col("base_failed") & ~depleted).select("_host", "_t", *MEASURES, "_cut")
+    return stage(v.dropDuplicates(["_host", "_t"]), "verdicts")
 
 
-LIMITS = {"min_docs": MIN_DOCS, "host_share": HOST_SHARE, "min_words": MIN_WORDS, "min_kept_share": MIN_KEPT_SHARE}
+LIMITS = {"min_docs": MIN_DOCS, "host_share": HOST_SHARE, "min_words": MIN_WORDS, "min_kept_share": MIN_KEPT_SHARE, "copies_once": False}
 
 
-def judge(docs: DataFrame, text: str = "text", host: str = "source", **limits) -> DataFrame:
+def judge(docs: DataFrame, text: str = "text", host: str = "source", id_col: str = "doc_id", **limits) -> DataFrame:
     """docs with the measures, base_failed, n_line_words (words in boilerplate lines) and kept.
 
     All input columns stay; added columns (MEASURES) get underscores if their names are
     taken. Null texts count as empty and fail the base rule; a null host is the host "";
-    copies of a text in one host get one verdict; an empty table gives an empty one.
+    rows with one id count once in line frequencies, rows without an id once a text; copies of a
+    text in one host get one verdict; an empty table gives an empty one. limits are those of
+    LIMITS; copies_once counts copies of a text as one document.
     """
-    v = verdicts(docs, text, host, **{**LIMITS, **limits}).drop("_cut")
+    v = verdicts(docs, text, host, id_col, **{**LIMITS, **limits}).drop("_cut")
     row = docs.select(F.struct("*").alias("_row"), *[c.alias(k) for k, c in _keys(docs, text, host).items()])
     named = [F.col(m).alias(free_name(docs.columns, m)) for m in MEASURES]
     return row.join(v, ["_host", "_t"]).select("_row.*", *named)
 
 
-def filter_documents(docs: DataFrame, text: str = "text", host: str = "source", **limits) -> DataFrame:
+def filter_documents(docs: DataFrame, text: str = "text", host: str = "source", id_col: str = "doc_id", **limits) -> DataFrame:
     """The documents that are kept, without their boilerplate lines, with docs' own columns."""
-    v = verdicts(docs, text, host, **{**LIMITS, **limits}).where("kept").select("_host", "_t", "_cut")
+    v = verdicts(docs, text, host, id_col, **{**LIMITS, **limits}).where("kept").select("_host", "_t", "_cut")
     row = docs.select(F.struct("*").alias("_row"), *[c.alias(k) for k, c in _keys(docs, text, host).items()])
     cut, body = F.col("_cut"), F.col("_row")[text]
     bare = F.array_join(F.filter(F.split(body, "\n"), lambda x: _blank(x) | ~F.array_contains(cut, line_key(x))), "\n")
@@ -138,8 +143,8 @@ r AS (SELECT doc_id, sum(least(5, coalesce(i - j, 5)))::BIGINT n FROM (SELECT do
 l0 AS MATERIALIZED (SELECT doc_id, h, t, unnest(string_split(t, chr(10))) l FROM d),
 l AS MATERIALIZED (SELECT doc_id, h, t, l, regexp_replace(regexp_replace(lower(trim(l, E' \t\n\x0b\x0c\r')), '[ \x09-\x0D]+', ' ', 'g'), '[0-9]', '0', 'g') k FROM l0 WHERE trim(l, E' \t\n\x0b\x0c\r') <> ''),
 dl AS (SELECT doc_id, count(*) - count(DISTINCT l) n FROM l GROUP BY doc_id),
-hs AS (SELECT h, count(DISTINCT t) texts FROM d GROUP BY h),
-f AS (SELECT h, k FROM (SELECT h, k, count(DISTINCT t) df FROM l GROUP BY h, k) JOIN hs USING (h) WHERE df > 10 AND df > texts * 0.2),
+hs AS (SELECT h, count(DISTINCT doc_id) docs FROM d GROUP BY h),
+f AS (SELECT h, k FROM (SELECT h, k, count(DISTINCT doc_id) df FROM l GROUP BY h, k) JOIN hs USING (h) WHERE df > 10 AND df > docs * 0.05),
 x AS (SELECT doc_id, sum(len(list_filter(regexp_split_to_array(l, '[ \x09-\x0D]+'), lambda x: x <> '')))::BIGINT n FROM l JOIN f USING (h, k) GROUP BY doc_id),
 m AS (SELECT w.doc_id, len(w)::BIGINT n_words, length(array_to_string(w, ''))::BIGINT word_chars, (length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')))::BIGINT n_symbols, coalesce(dl.n, 0)::BIGINT n_dup_lines, coalesce(r.n, 0) n_repeat_words, coalesce(x.n, 0) n_line_words FROM w LEFT JOIN dl USING (doc_id) LEFT JOIN r USING (doc_id) LEFT JOIN x USING (doc_id)),
 b AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM m)

@@ -31,6 +31,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ccengine.llm.memory import give_back
+from ccengine.llm.text import added_names, numbered, place
 
 MARK = "▁"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
@@ -315,13 +316,14 @@ def segment(docs: DataFrame, text: str = "text", n: int = 3, model: str = MODEL,
     """docs with ids (best piece ids), score, alternatives (the next n - 1 as edits) and decoded.
 
     decoded is the text that the best ids decode to. The model file is read by the driver;
-    tasks get its vocabulary. Null texts count as empty: no ids, score 0. Added columns
-    replace none: their names must be free (ids, score, alternatives, decoded).
+    tasks get its vocabulary. Null texts count as empty: no ids, score 0. All columns stay,
+    whatever their names; added names get underscores if taken. Repeated rows each get their
+    row; an empty table gives an empty one.
     """
     v = load_vocabulary(model)
+    wide = [*docs.columns, *added_names(docs, "ids", "score", "alternatives", "decoded")]
+    text, docs = place(docs, text), numbered(docs)
     names, kinds = docs.columns, docs.schema.fields
-    if taken := {x.lower() for x in names} & {"ids", "score", "alternatives", "decoded"}:
-        raise ValueError(f"columns {sorted(taken)} are taken")
     alt = pa.list_(pa.struct([("score", pa.float64()), ("edits", pa.list_(pa.struct([("at", pa.int32()), ("length", pa.int32()), ("ids", pa.list_(pa.int32()))])))]))
     at = names.index(text)
 
@@ -346,7 +348,7 @@ def segment(docs: DataFrame, text: str = "text", n: int = 3, model: str = MODEL,
         give_back()
 
     out = T.StructType([*kinds, T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("score", T.DoubleType()), T.StructField("alternatives", ALTERNATIVES), T.StructField("decoded", T.StringType())])
-    return docs.mapInArrow(run, out)
+    return docs.mapInArrow(run, out).toDF(*wide)
 
 
 def digest(segmented: DataFrame) -> DataFrame:

@@ -7,9 +7,10 @@ travel as one packed string to the minimiser's bucket, where their windows are s
 equal neighbours are repeats, compared word by word.
 
 Copies of a text are recognised by its digest beforehand: all their windows repeat, and one
-of them stands for all in the buckets. A minimiser in more than HOT super-k-mers is split
-by the window itself: each task sends a window once, and reports windows that it saw twice
-as repeats on the spot, so no bucket grows with the data.
+of them stands for all in the buckets. A super-k-mer of many windows, as repetitive texts
+have, is cut into pieces of PIECE windows that overlap by width - 1 words. A minimiser of more
+than HOT windows is split by the window itself: each task sends a window once, and reports
+windows that it saw twice as repeats on the spot, so no bucket grows with the data.
 """
 
 from __future__ import annotations
@@ -23,10 +24,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ccengine.llm.memory import give_back
-from ccengine.llm.text import free_name
+from ccengine.llm.text import added_names, numbered, place
 from ccengine.scratch import stage
 
-WIDTH, GRAM, HOT, HELD = 35, 8, 500, 200_000
+WIDTH, GRAM, HOT, HELD, PIECE, SENT = 35, 8, 7_000, 100_000, 256, 20_000
 _P, _Q = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 
 
@@ -57,7 +58,7 @@ def sliding_min(x: np.ndarray, w: int) -> np.ndarray:
 
 
 def super_kmers(words: list[bytes], width: int, m: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """First window, number of windows, minimiser and weight of each super-k-mer, in order.
+    """First window, number of windows (PIECE at most), minimiser and weight of each super-k-mer, in order.
 
     The weight is 2 if the minimiser occurs more than once in the text (a window may then
     repeat inside one super-k-mer), else 1.
@@ -65,6 +66,11 @@ def super_kmers(words: list[bytes], width: int, m: int) -> tuple[np.ndarray, np.
     g = gram_hashes(words, m)
     low = sliding_min(g, width - m + 1)
     start = np.concatenate([[0], np.flatnonzero(low[1:] != low[:-1]) + 1])
+    size = np.diff(np.concatenate([start, [len(low)]]))
+    if size.max() > PIECE:
+        cuts = -(-size // PIECE)
+        first = np.repeat(np.cumsum(cuts) - cuts, cuts)
+        start = np.repeat(start, cuts) + PIECE * (np.arange(int(cuts.sum())) - first)
     count = np.diff(np.concatenate([start, [len(low)]]))
     mins = low[start]
     s = np.sort(g)
@@ -98,24 +104,53 @@ def _cut(width: int):
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from xxhash import xxh64_intdigest
 
-        held: dict[bytes, tuple[bytes, int] | None] = {}
+        held: dict[bytes, tuple[bytes, int] | None] = {}  # windows of hot minimisers: the first place, None once it is told to repeat
         out: list[tuple] = []
+        size = 0
 
-        def emit() -> pa.RecordBatch:
-            cols = zip(*out, strict=True) if out else [[]] * 5
-            b = pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["bucket", "t", "start", "n", "s"])
-            out.clear()
-            return b
+        def emit(least: int = 1) -> Iterator[pa.RecordBatch]:
+            nonlocal size
+            if len(out) >= least or size > 8 << 20:
+                for lo in range(0, len(out), SENT):
+                    cols = zip(*out[lo : lo + SENT], strict=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["bucket", "t", "start", "n", "s"])
+                out.clear()
+                size = 0
 
         bucket = lambda s: xxh64_intdigest(s, 1) - (1 << 63)
 
-        def release() -> None:
+        def release() -> Iterator[pa.RecordBatch]:
+            """A row for each window held: with its place, or without if its repeats are told."""
+            nonlocal size
             for s, where in held.items():
                 t, start = where or (None, 0)
                 out.append((bucket(s), t, start, 1, s))
+                size += len(s)
+                yield from emit(SENT)
             held.clear()
 
-        size = 0
+        def hot(t: bytes, w: list[bytes], start: int, n: int) -> Iterator[pa.RecordBatch]:
+            """Holds the windows of a hot piece; those held already repeat, neighbours among them in one row."""
+            a = None
+            for i in range(start, start + n):
+                s = b" ".join(w[i : i + width])
+                seen = s in held
+                if seen:
+                    if first := held[s]:
+                        out.append((bucket(first[0]), *first, 1, None))
+                        held[s] = None
+                    a = i if a is None else a
+                else:
+                    held[s] = (t, i)
+                if a is not None and not seen:
+                    out.append((bucket(t), t, a, i - a, None))
+                    a = None
+            if a is not None:
+                out.append((bucket(t), t, a, start + n - a, None))
+            if len(held) > HELD:
+                yield from release()
+            yield from emit(SENT)
+
         done: set[bytes] = set()  # copies of one text meet in one task, next to each other
         for b in batches:
             for t, x, cand in zip(b.column(0).to_pylist(), b.column(1), b.column(2), strict=True):
@@ -125,31 +160,15 @@ def _cut(width: int):
                 w = (x.as_py() or b"").split()
                 for c in cand.as_py():
                     start, n = c["start"], c["count"]
-                    if not c["hot"]:
-                        s = b" ".join(w[start : start + n + width - 1])
-                        size += len(s)
-                        out.append((c["mins"], t, start, n, s))
+                    if c["hot"]:
+                        yield from hot(t, w, start, n)
                         continue
-                    for i in range(start, start + n):
-                        s = b" ".join(w[i : i + width])
-                        if s not in held:
-                            held[s] = (t, i)
-                            continue
-                        if first := held[s]:  # seen twice here: both repeat, and the bucket is told so
-                            out.append((bucket(first[0]), *first, 1, None))
-                            held[s] = None
-                        out.append((bucket(t), t, i, 1, None))
-                if len(held) > HELD:
-                    release()
-                if size > 8 << 20 or len(out) > 20_000:
-                    size = 0
-                    yield emit()
-        release()
-        while out:
-            rest = out[20_000:]
-            del out[20_000:]
-            yield emit()
-            out.extend(rest)
+                    s = b" ".join(w[start : start + n + width - 1])
+                    size += len(s)
+                    out.append((c["mins"], t, start, n, s))
+                    yield from emit(SENT)
+        yield from release()
+        yield from emit()
         give_back()
 
     return cut
@@ -198,7 +217,7 @@ def _judge(width: int):
         for b in batches:
             for key, t, start, n, s in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 if s is None:
-                    out.append((t, start, start + width))
+                    out.append((t, start, start + n - 1 + width))
                     continue
                 if key != last:
                     if len(rows) > 1 or rows and rows[0][2] > 1:
@@ -227,7 +246,7 @@ def repeated_spans(docs: DataFrame, text: str = "text", width: int = WIDTH, gram
     scanned = keyed.mapInArrow(_scan(width, gram), "t binary, start array<int>, count array<int>, mins array<long>, weight array<int>")
     found = scanned.select("t", F.explode(F.arrays_zip("start", "count", "mins", "weight")).alias("k")).groupBy("t", F.col("k.start").alias("start")).agg(F.min("k.count").alias("count"), F.min("k.mins").alias("mins"), F.min("k.weight").alias("weight"), F.count("*").alias("copies"))
     found = stage(found, "kmers")
-    often = stage(found.groupBy("mins").agg(F.sum("weight").alias("w"), F.count("*").alias("n")).where("w > 1").select("mins", (F.col("n") > hot).alias("hot")), "minimisers")
+    often = stage(found.groupBy("mins").agg(F.sum("weight").alias("w"), F.sum("count").alias("n")).where("w > 1").select("mins", (F.col("n") > hot).alias("hot")), "minimisers")
     cand = found.join(often, "mins").groupBy("t").agg(F.collect_list(F.struct("start", "count", "mins", "hot")).alias("cand"))
     cand = stage(cand, "candidates")
     joined = keyed.join(cand, "t")
@@ -238,9 +257,10 @@ def repeated_spans(docs: DataFrame, text: str = "text", width: int = WIDTH, gram
     return every.groupBy("t").agg(F.max("whole").alias("whole"), F.collect_list("cut").alias("cuts"))
 
 
-def _keep(width: int, names: list[str], text: str):
+def _keep(width: int, names: list[str], at: int):
+    """Rows (their columns, whole, cuts): the text without the words of the cuts, and how many words it had and lost."""
+
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at = names.index(text)
         for b in batches:
             body, whole, cuts = b.column(at), b.column(len(names)), b.column(len(names) + 1)
             total, gone, left = [], [], []
@@ -259,7 +279,7 @@ def _keep(width: int, names: list[str], text: str):
                 left.append(b" ".join(w).decode())
             cols = list(b.columns[: len(names)])
             cols[at] = pa.array(left, pa.string())
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(total, pa.int64()), pa.array(gone, pa.int64())], names=[*names, "_total", "_gone"])
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(total, pa.int64()), pa.array(gone, pa.int64())], names=[*names, "total", "gone"])
 
     return keep
 
@@ -268,15 +288,17 @@ def remove_repeats(docs: DataFrame, text: str = "text", width: int = WIDTH, gram
     """docs with the words of repeated windows removed (the others joined by one blank), plus n_words and n_removed.
 
     A word goes if a window of ``width`` words over it also starts anywhere else, in the same
-    or another document. All columns stay, null texts become empty, added names get
-    underscores if taken; repeated rows are copies of each other like any; an empty table
-    gives an empty one.
+    or another document. All columns stay, whatever their names; null texts become empty, added
+    names get underscores if taken; repeated rows are copies of each other like any; an empty
+    table gives an empty one.
     """
+    wide = [*docs.columns, *added_names(docs, "n_words", "n_removed")]
+    text, docs = place(docs, text), numbered(docs)
     names = docs.columns
     spans = stage(repeated_spans(docs, text, width, gram, hot), "spans")
-    row = docs.withColumn("_t", digest(F.col(text))).join(spans.withColumnRenamed("t", "_t"), "_t", "left").select(*[F.col(c).cast("string").alias(c) if c == text else F.col(c) for c in names], "whole", "cuts")
-    kind = T.StructType([*(T.StructField(f.name, T.StringType() if f.name == text else f.dataType) for f in docs.schema.fields), T.StructField("_total", T.LongType()), T.StructField("_gone", T.LongType())])
-    return row.mapInArrow(_keep(width, names, text), kind).withColumnsRenamed({"_total": free_name(names, "n_words"), "_gone": free_name(names, "n_removed")})
+    row = docs.withColumn("t", digest(F.col(text))).join(spans, "t", "left").select(*[F.col(c).cast("string").alias(c) if c == text else F.col(c) for c in names], "whole", "cuts")
+    kind = T.StructType([*(T.StructField(f.name, T.StringType() if f.name == text else f.dataType) for f in docs.schema.fields), T.StructField("total", T.LongType()), T.StructField("gone", T.LongType())])
+    return row.mapInArrow(_keep(width, names, names.index(text)), kind).toDF(*wide)
 
 
 def query(spark, d: str) -> DataFrame:

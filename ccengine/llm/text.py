@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Blank characters that part words: space and U+0009 to U+000D.
@@ -26,3 +26,22 @@ def free_name(taken: list[str], want: str) -> str:
     while want.lower() in low:
         want = "_" + want
     return want
+
+
+def numbered(df: DataFrame) -> DataFrame:
+    """df with its columns called _0, _1, ... by place, so that no name of theirs can meet one an operator uses inside."""
+    return df.toDF(*[f"_{i}" for i in range(len(df.columns))])
+
+
+def place(df: DataFrame, column: str) -> str:
+    """What numbered(df) calls a column."""
+    low = [c.lower() for c in df.columns]
+    return f"_{df.columns.index(column) if column in df.columns else low.index(column.lower())}"
+
+
+def added_names(df: DataFrame, *wanted: str) -> list[str]:
+    """Names for added columns: each as wanted, with underscores before it where df or an earlier one has it."""
+    taken = list(df.columns)
+    for w in wanted:
+        taken.append(free_name(taken, w))
+    return taken[len(df.columns) :]

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ccengine.llm.text import free_name
+from ccengine.llm.text import added_names, numbered
 from ccengine.scratch import stage
 
 CELL_ROWS = 100_000
@@ -84,10 +84,10 @@ def shard(docs: DataFrame, shards: int = 16, seed: int = 1, cell_rows: int = CEL
     docs must be a scan or another plan whose partitions come out alike when run again;
     anything else should be staged first (``stage_first`` does it). A partition that has
     other rows than were counted raises an error instead of giving wrong sizes. All columns
-    stay; added names get underscores if taken. Nulls and repeated rows are rows like others;
+    stay, whatever their names; added names get underscores if taken. Nulls and repeated rows are rows like others;
     an empty table gives an empty one.
     """
-    names = docs.columns
+    names, docs = [*docs.columns, *added_names(docs, "shard", "slot")], numbered(docs)
 
     def size(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n = sum(b.num_rows for b in batches)
@@ -117,15 +117,14 @@ def shard(docs: DataFrame, shards: int = 16, seed: int = 1, cell_rows: int = CEL
                 raise RuntimeError("the table's partitions changed between two passes; stage it first")
             start = starts[mine]
             order = np.random.default_rng([seed, 1 + part, at]).integers(0, 1 << 62, len(mine))
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(mine // blocks), pa.array(start), pa.array(mine), pa.array(order)], names=[*b.schema.names, shard_col, "_start", "_cell", "_order"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(mine // blocks), pa.array(start), pa.array(mine), pa.array(order)], names=[*b.schema.names, "shard", "start", "cell", "order"])
         if at != (sizes[part] if part < len(sizes) else 0):
             raise RuntimeError("the table's partitions changed between two passes; stage it first")
 
-    shard_col, slot_col = free_name(names, "shard"), free_name(names, "slot")
-    kind = T.StructType([*docs.schema.fields, T.StructField(shard_col, T.IntegerType()), T.StructField("_start", T.LongType()), T.StructField("_cell", T.IntegerType()), T.StructField("_order", T.LongType())])
-    dealt = docs.mapInArrow(deal, kind)
-    again = F.row_number().over(Window.partitionBy("_cell").orderBy("_order"))
-    return dealt.withColumn(slot_col, F.col("_start") + again - 1).select(*names, shard_col, slot_col)
+    kind = T.StructType([*docs.schema.fields, T.StructField("shard", T.IntegerType()), T.StructField("start", T.LongType()), T.StructField("cell", T.IntegerType()), T.StructField("order", T.LongType())])
+    again = F.row_number().over(Window.partitionBy("cell").orderBy("order"))
+    dealt = docs.mapInArrow(deal, kind).withColumn("slot", F.col("start") + again - 1)
+    return dealt.select(*docs.columns, "shard", "slot").toDF(*names)
 
 
 def stage_first(docs: DataFrame, **options) -> DataFrame:

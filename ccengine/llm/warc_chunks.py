@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from ccengine.scratch import new_path, stage
 
-CHUNK, ROTATE, READ = 1 << 20, 1 << 29, 1 << 18
+CHUNK, ROTATE, READ, READERS = 1 << 20, 1 << 29, 1 << 18, 20_000
 HEAD = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n"
 
 
@@ -40,11 +40,25 @@ def record_parts(page: int | None, url: str | None, payload: bytes, digest: str,
     yield b"\r\n\r\n"
 
 
+#: Hadoop's names for stores that pyarrow knows by another; the rest of its schemes are the same.
+SCHEMES = {"s3a": "s3", "s3n": "s3", "wasb": "abfs", "wasbs": "abfss"}
+KNOWN = {"file", "hdfs", "viewfs", "s3", "gs", "gcs", "abfs", "abfss"}
+
+
+def open_store(folder: str):
+    """(file system, path in it) of a folder's URI, as workers open it. Stores that pyarrow can't reach are an error that says so."""
+    from pyarrow import fs
+
+    scheme, colon, rest = folder.partition(":")
+    scheme = SCHEMES.get(scheme.lower(), scheme.lower())
+    if not colon or scheme not in KNOWN:
+        raise ValueError(f"archives can't be written to {folder}: give a folder= with one of the schemes {sorted(KNOWN | set(SCHEMES))}")
+    return fs.FileSystem.from_uri(f"{scheme}:{rest}")
+
+
 def _writer(folder: str):
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyarrow import fs
-
-        store, where = fs.FileSystem.from_uri(folder)
+        store, where = open_store(folder)
         store.create_dir(where, recursive=True)
         sink, done = None, []
         for b in batches:
@@ -160,17 +174,19 @@ def records(m: Members, chunk: int) -> Iterator[tuple]:
 
 
 def read_chunks(manifest: DataFrame, chunk: int = CHUNK) -> DataFrame:
-    """The chunk table of the archives of a manifest; batches hold some 8 MiB of payload at most, or one chunk."""
+    """The chunk table of the archives of a manifest; batches hold some 8 MiB of payload at most, or one chunk.
 
-    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyarrow import fs
+    Archives are dealt over as many tasks as there are of them (READERS at most), a number that adaptive
+    execution does not lower.
+    """
 
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = [x.split()[0] for x in CHUNK_SCHEMA.split(", ")]
         kinds = [pa.int64(), pa.string(), pa.int64(), pa.int32(), pa.binary(), pa.int64(), pa.string(), pa.string(), pa.bool_()]
         pack = lambda rows: pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
         for b in batches:
             for path, folder in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                store, _ = fs.FileSystem.from_uri(folder)
+                store, _ = open_store(folder)
                 with store.open_input_stream(path, compression=None) as source:
                     rows, size = [], 0
                     for r in records(Members(source), chunk):
@@ -182,7 +198,8 @@ def read_chunks(manifest: DataFrame, chunk: int = CHUNK) -> DataFrame:
                     if rows:
                         yield pack(rows)
 
-    return manifest.select("path", "folder").repartition("path").mapInArrow(read, CHUNK_SCHEMA)
+    archives = manifest.count()  # a row an archive of up to ROTATE bytes
+    return manifest.select("path", "folder").repartitionByRange(max(1, min(archives, READERS)), "path").mapInArrow(read, CHUNK_SCHEMA)
 
 
 def read_records(manifest: DataFrame, chunk: int = CHUNK) -> DataFrame:

@@ -274,8 +274,8 @@ def test_pieces_round_trip(spark, sf, traps):
     out = nbest_pieces.segment(traps, remembered=5)
     assert all((r.text or "") == r.decoded for r in out.collect())
     assert nbest_pieces.segment(traps.limit(0)).count() == 0
-    with pytest.raises(ValueError):
-        nbest_pieces.segment(traps.withColumn("IDS", F.lit(1)))
+    wide = nbest_pieces.segment(traps.withColumn("IDS", F.lit(1)))
+    assert wide.columns == [*traps.columns, "IDS", "_ids", "score", "alternatives", "decoded"] and wide.count() == len(TRAPS)
 
 
 def test_pieces_agree_with_the_library_on_decoding(spark, sf, vocabulary):
@@ -383,7 +383,10 @@ def test_boilerplate_lines_go_and_depleted_documents_too(spark):
     kept = {r.doc_id: r.text for r in line_frequency.filter_documents(df).collect()}
     assert set(kept) == {*range(30), 200, 300} and all(line not in kept[i] for i in range(30)) and line in kept[300]
     many = spark.createDataFrame([(i, docs[5][1], "h") for i in range(500)], "doc_id long, text string, source string")
-    assert line_frequency.filter_documents(many).count() == 500
+    assert line_frequency.filter_documents(many, copies_once=True).count() == 500  # copies are one document
+    assert line_frequency.filter_documents(many).count() == 0  # else every line of them is in 500
+    assert line_frequency.filter_documents(many.withColumn("doc_id", F.lit(1))).count() == 500  # rows of one id are one document
+    assert line_frequency.filter_documents(many.withColumn("doc_id", F.lit(None).cast("long"))).count() == 500
 
 
 def test_poisson(spark, traps):
