@@ -22,34 +22,37 @@ class CCConfig:
 
     hooks            arms of the grandparent method: any of stochastic, aggressive
     stop_on          gf (stop when grandparents are stable) or f (one round later)
-    direction        pull: all edges each round; push: only neighbours of changed rows; auto
-    push_threshold   changed share below which auto pushes
+    direction        pull: all edges each round; push: only neighbours of changed rows; auto: by densities
+    push_threshold   changed share below which auto pushes, if the product is then sparse too
     first_round      monotone, strict or dense guard of the star method's first round
     use_sparsity     retire finished stars (star method)
     lemma2           unconditional hooks only onto non-stars
     tie              min, max or any: which unconditional target wins
-    mask_mode        pre: filter before the product; post: after it
+    mask_mode        pre: filter before the product; post: after it; auto: by the share of stars
     hot_factor       a parent asked for more than this many times the mean rows a partition is broadcast
     max_hot          at most so many parents are broadcast (the size bound of the broadcast)
     dedupe           ask each distinct parent once
     prune_every      drop edges of retired components every so many rounds (0: never)
-    buckets          0: plain files; else state and edges are bucketed tables of so many buckets
+    buckets          0: plain files; else state and edges are bucketed tables of so many buckets;
+                     None: as many as it takes for bucket_rows edges in each, 0 if one holds all
+    bucket_rows      edges a bucket (8 million: some 128 MB)
     """
 
     hooks: frozenset[str] = frozenset({"stochastic", "aggressive"})
     stop_on: str = "gf"
-    direction: str = "pull"
+    direction: str = "auto"
     push_threshold: float = 0.1
     first_round: str = "monotone"
     use_sparsity: bool = True
     lemma2: bool = True
     tie: str = "min"
-    mask_mode: str = "pre"
+    mask_mode: str = "auto"
     hot_factor: float = 0.0
     max_hot: int = 10_000
     dedupe: bool = False
     prune_every: int = 2
-    buckets: int = 0
+    buckets: int | None = None
+    bucket_rows: int = 8_000_000
     max_rounds: int = 200
 
 

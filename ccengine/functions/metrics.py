@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from typing import Any
 
 from pyspark.sql import DataFrame, SparkSession
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ccengine.operators.lookup import requests_per_owner
 
-__all__ = ["converged_share", "exchange_report", "graph_bytes", "requests_per_owner", "retired_share", "scope_counts", "speedup", "step_breakdown", "trace_frame", "trace_report"]
+__all__ = ["converged_share", "exchange_report", "exchange_volume", "graph_bytes", "hooks_by_round", "requests_per_owner", "retired_share", "run_volume", "scope_counts", "speedup", "step_breakdown", "trace_frame", "trace_report", "volume_total"]
 
 
 def trace_frame(spark: SparkSession, trace: list[dict[str, Any]], **labels: str) -> DataFrame:
@@ -51,6 +52,11 @@ def step_breakdown(trace: list[dict[str, Any]], spark: SparkSession) -> DataFram
     return spark.createDataFrame(rows, "step string, ms long, hooks long")
 
 
+def hooks_by_round(trace: list[dict[str, Any]], spark: SparkSession) -> DataFrame:
+    """(round, conditional, unconditional, shortcut): vertices that each step of the star method moved."""
+    return spark.createDataFrame([(t["round"], t["cond_hooks"], t["uncond_hooks"], t["moved"]) for t in trace], "round int, conditional long, unconditional long, shortcut long")
+
+
 def speedup(times: DataFrame, base: str = "slow", other: str = "fast") -> DataFrame:
     """avg, min and max of base/other over rows that hold both times."""
     r = F.col(base) / F.col(other)
@@ -68,6 +74,65 @@ def exchange_report(df: DataFrame) -> dict[str, int]:
     return {k: plan.count(k) for k in ("Exchange hashpartitioning", "Exchange rangepartitioning", "Exchange SinglePartition", "BroadcastExchange")}
 
 
+def exchange_volume(df: DataFrame) -> list[dict[str, Any]]:
+    """Runs df and gives, for each exchange of the plan that ran, what the model calls W and S: rows,
+    bytes and 8-byte words moved, and messages (blocks from each map task to each partition)."""
+    qe = df._jdf.queryExecution()
+    qe.toRdd().count()
+    out: list[dict[str, Any]] = []
+
+    def walk(node) -> None:
+        kind = node.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            return walk(node.finalPhysicalPlan())
+        if kind.endswith("QueryStageExec"):
+            return walk(node.plan())
+        if kind in ("ShuffleExchangeExec", "BroadcastExchangeExec"):
+            seen = node.metrics()
+            get = lambda k: seen.apply(k).value() if seen.contains(k) else 0
+            wide = kind == "ShuffleExchangeExec"
+            moved = get("shuffleBytesWritten") if wide else get("dataSize")
+            maps = node.inputRDD().getNumPartitions() if wide else 1
+            rows = get("shuffleRecordsWritten") if wide else get("numOutputRows")
+            out.append({"exchange": "shuffle" if wide else "broadcast", "rows": rows, "bytes": moved, "words": moved // 8, "messages": maps * (get("numPartitions") if wide else 1)})
+        children = node.children()
+        for i in range(children.size()):
+            walk(children.apply(i))
+
+    walk(qe.executedPlan())
+    return out
+
+
+def run_volume(spark: SparkSession, call: Callable[[], Any]) -> tuple[Any, list[dict[str, Any]]]:
+    """call()'s result, and a row for each stage it ran: tasks, rows and bytes shuffled, bytes spilled, CPU
+    seconds, and the largest JVM heap and execution memory of an executor where Spark has sampled them."""
+    gateway, store = spark.sparkContext._gateway, spark.sparkContext._jsc.sc().statusStore()
+
+    def stages() -> dict[tuple[int, int], Any]:
+        found = store.stageList(None, False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
+        each = (found.apply(i) for i in range(found.size()))
+        return {(x.stageId(), x.attemptId()): x for x in each if x.status().toString() == "COMPLETE"}
+
+    before = set(stages())
+    result = call()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(10_000)
+    out = []
+    for (k, _), x in sorted(stages().items()):
+        if (k, _) in before:
+            continue
+        peak = x.peakExecutorMetrics()
+        heap = peak.get().getMetricValue("JVMHeapMemory") if peak.isDefined() else 0
+        execution = peak.get().getMetricValue("OnHeapExecutionMemory") if peak.isDefined() else 0
+        out.append({"stage": k, "tasks": x.numCompleteTasks(), "shuffle_rows": x.shuffleWriteRecords(), "shuffle_bytes": x.shuffleWriteBytes(), "spilled_bytes": x.diskBytesSpilled(), "cpu_s": x.executorCpuTime() / 1e9, "peak_heap_bytes": heap, "peak_execution_bytes": execution})
+    return result, out
+
+
+def volume_total(stages: list[dict[str, Any]]) -> dict[str, Any]:
+    """Sums over the stages of run_volume; memory is the largest."""
+    add = ("tasks", "shuffle_rows", "shuffle_bytes", "spilled_bytes", "cpu_s")
+    return {"stages": len(stages)} | {k: round(sum(x[k] for x in stages), 3) for k in add} | {k: max((x[k] for x in stages), default=0) for k in ("peak_heap_bytes", "peak_execution_bytes")}
+
+
 def graph_bytes(df: DataFrame) -> int:
     """The optimizer's estimate of a table's size."""
     return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())

@@ -26,18 +26,14 @@ def shortcut_step(state: DataFrame, **skew) -> DataFrame:
 def star_check(state: DataFrame, **skew) -> DataFrame:
     """state plus gf and star: whether a vertex's whole tree has no vertex below the root's children.
 
-    A vertex whose grandparent is not its parent is deep; it and that grandparent lose the
-    flag, then everyone takes the AND of its own and its parent's flag.
+    A vertex whose grandparent is not its parent is deep, and that grandparent, if it is a root,
+    has no star. So a vertex is in a star if its parent is its grandparent (hence a root) and
+    no deep vertex names that root. Both lookups go by parent: the rows move once.
     """
     withgf = grandparents(state.drop("star"), **skew)
-    rest = [c for c in withgf.columns if c not in ("id", "_bad")]
-    own = F.struct("id", *rest, F.lit(False).alias("_bad"), F.lit(True).alias("_own"))
-    blank = [F.lit(None).cast(withgf.schema[c].dataType).alias(c) for c in rest]
-    mark = lambda c: F.struct(F.col(c).alias("id"), *blank, F.lit(True).alias("_bad"), F.lit(False).alias("_own"))
-    rows = F.when(F.col("f") != F.col("gf"), F.array(own, mark("id"), mark("gf"))).otherwise(F.array(own))
-    flagged = withgf.select(F.inline(rows)).groupBy("id").agg(*[F.max(c).alias(c) for c in rest], F.max("_bad").alias("_bad"))
-    parent = gather(flagged, "f", flagged.select("id", F.col("_bad").alias("val")), "_pbad", **skew)
-    return parent.withColumn("star", ~(F.col("_bad") | F.col("_pbad"))).drop("_bad", "_pbad")
+    deep = withgf.where("f <> gf").select(F.col("gf").alias("_root")).distinct()
+    flagged = withgf.join(deep, F.col("f") == F.col("_root"), "left")
+    return flagged.withColumn("star", (F.col("f") == F.col("gf")) & F.col("_root").isNull()).drop("_root")
 
 
 def canonical_labels(state: DataFrame) -> DataFrame:

@@ -127,5 +127,9 @@ def matrix(edges: DataFrame) -> DataFrame:
 
 
 def choose_mxv(density_in: float, density_out: float, threshold: float = 0.1) -> str:
-    """pull (dense product) if either vector would be dense, else push (sparse product)."""
+    """push (sparse product) if the input vector is sparse and the unreduced output has at most a value a row, else pull.
+
+    density_in is the share of ids with a value; density_out the products over ids, that is
+    density_in times the mean number of stored matrix entries a column.
+    """
     return "push" if density_in < threshold and density_out <= 1 else "pull"

@@ -92,3 +92,45 @@ def unrolled_sql(graph: str, rounds: int) -> str:
         out.append(f"h{k} AS MATERIALIZED (SELECT id, min(x) f FROM (SELECT id, least(f, gf, coalesce(m, gf)) x FROM n{k} UNION ALL SELECT f, m FROM n{k} WHERE m IS NOT NULL) GROUP BY id)")
         out.append(f"s{k} AS MATERIALIZED (SELECT h.id, h.f, g.f gf FROM h{k} h JOIN h{k} g ON g.id = h.f)")
     return ", ".join(out) + f" SELECT id, f, gf FROM s{rounds}"
+
+
+def _star_flags(name: str, table: str, keep: str) -> str:
+    """CTE name(id, f, star, <keep>): star flags of the forest in a CTE with id and f."""
+    return (f"{name}g AS MATERIALIZED (SELECT x.*, p.f gf FROM {table} x JOIN {table} p ON p.id = x.f), "
+            f"{name}b AS MATERIALIZED (SELECT id FROM {name}g WHERE f <> gf UNION SELECT gf FROM {name}g WHERE f <> gf), "
+            f"{name}o AS MATERIALIZED (SELECT x.*, b.id IS NULL ok FROM {name}g x LEFT JOIN {name}b b ON b.id = x.id), "
+            f"{name} AS MATERIALIZED (SELECT x.id, x.f, x.ok AND y.ok star{keep} FROM {name}o x JOIN {name}o y ON y.id = x.f)")
+
+
+def star_trace_sql(graph: str, rounds: int) -> str:
+    """WITH ... ending in a CTE trace(r, n, active, cond, uncond, moved, nonstars, scope_c, scope_u, over), a row a round
+    of guarded star hooking up to the one that ends it; rounds must be enough for that."""
+    out = [f"WITH {base(graph)}, s0 AS MATERIALIZED (SELECT id, id f, TRUE star FROM v)"]
+    for k in range(1, rounds + 1):
+        p, hooked = f"s{k - 1}", "hooked"
+        out.append(f"cw{k} AS (SELECT o.f root, min(x.t) t FROM (SELECT e.a, min(d.f) t FROM e JOIN {p} d ON d.id = e.b GROUP BY e.a) x JOIN {p} o ON o.id = x.a WHERE o.star AND x.t < o.f GROUP BY o.f)")
+        out.append(f"ch{k} AS MATERIALIZED (SELECT s.id, coalesce(t, f) f, t IS NOT NULL hooked FROM {p} s LEFT JOIN cw{k} ON root = s.id)")
+        out.append(_star_flags(f"c{k}", f"ch{k}", f", x.{hooked}"))
+        sides = ("NOT a.hooked", "b.hooked", "b.f < a.f AND a.f = a.id") if k == 1 else ("a.star", "NOT b.star", "b.f <> a.f")
+        out.append(f"uw{k} AS (SELECT a.f root, min(b.f) t FROM e JOIN c{k} a ON a.id = e.a JOIN c{k} b ON b.id = e.b WHERE {' AND '.join(sides)} GROUP BY a.f)")
+        out.append(f"uh{k} AS MATERIALIZED (SELECT c.id, coalesce(t, c.f) f, t IS NOT NULL hooked, c.hooked early FROM c{k} c LEFT JOIN uw{k} ON root = c.id)")
+        out.append(_star_flags(f"u{k}", f"uh{k}", ", x.hooked, x.early"))
+        out.append(f"l{k} AS MATERIALIZED (SELECT id, f FROM u{k}{' WHERE NOT star' if k > 1 else ''})")
+        out.append(f"h{k} AS MATERIALIZED (SELECT x.id, y.f, x.f <> y.f moved FROM l{k} x JOIN l{k} y ON y.id = x.f)")
+        out.append(_star_flags(f"s{k}", f"h{k}", ", x.moved"))
+    rows = [f"SELECT {k} r, (SELECT count(*) FROM v) n, (SELECT count(*) FROM s{k}) active, (SELECT count(*) FROM c{k} WHERE hooked) cond, (SELECT count(*) FROM u{k} WHERE {'hooked AND NOT early' if k == 1 else 'hooked'}) uncond, "
+            f"(SELECT count(*) FROM s{k} WHERE moved) moved, (SELECT count(*) FROM s{k} WHERE NOT star) nonstars, (SELECT count(*) FROM c{k} WHERE NOT star) scope_c, (SELECT count(*) FROM u{k} WHERE NOT star) scope_u" for k in range(1, rounds + 1)]
+    out.append(f"steps AS MATERIALIZED (SELECT *, active = 0 OR cond + uncond + moved + nonstars = 0 AS over FROM ({' UNION ALL '.join(rows)}))")
+    out.append("trace AS (SELECT * FROM steps WHERE r <= (SELECT min(r) FROM steps WHERE over))")
+    return ", ".join(out)
+
+
+def rounds_sql(graph: str, star: int, grand: int, frontier: int) -> dict[str, str]:
+    """Rounds of the three methods, each unrolled so far (which must be far enough)."""
+    g = [unrolled_sql(graph, grand).rsplit(" SELECT id, f, gf", 1)[0]]
+    changed = " UNION ALL ".join(f"SELECT {k} r, count(*) FILTER (x.gf <> y.gf) n FROM s{k} x JOIN s{k - 1} y USING (id)" for k in range(1, grand + 1))
+    g.append(f" SELECT min(r) FROM ({changed}) WHERE n = 0")
+    f = [f"WITH {base(graph)}, f0 AS (SELECT id, id f FROM v)"]
+    f += [f"f{k} AS MATERIALIZED (SELECT p.id, least(p.f, coalesce(m, p.f)) f FROM f{k - 1} p LEFT JOIN (SELECT e.a, min(f) m FROM e JOIN f{k - 1} q ON q.id = e.b GROUP BY e.a) ON a = p.id)" for k in range(1, frontier + 1)]
+    moved = " UNION ALL ".join(f"SELECT {k} r, count(*) FILTER (x.f <> y.f) n FROM f{k} x JOIN f{k - 1} y USING (id)" for k in range(1, frontier + 1))
+    return {"star_hook": f"{star_trace_sql(graph, star)} SELECT max(r) FROM trace", "grand_hook": "".join(g), "frontier_propagate": ", ".join(f) + f" SELECT min(r) FROM ({moved}) WHERE n = 0"}

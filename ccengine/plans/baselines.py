@@ -10,8 +10,9 @@ from pyspark.sql import functions as F
 
 from ccengine.config import CCConfig, CCResult
 from ccengine.operators.graph import Graph, degrees
+from ccengine.operators.linalg import choose_mxv
 from ccengine.plans.classic_hook import conditional_hook
-from ccengine.plans.loop import run_rounds, settle
+from ccengine.plans.loop import run_rounds, settle, stored_edges
 from ccengine.scratch import stage
 
 NO_ROUNDS = CCConfig(max_rounds=20_000)
@@ -20,13 +21,13 @@ NO_ROUNDS = CCConfig(max_rounds=20_000)
 def frontier_propagate(graph: Graph, cfg: CCConfig = CCConfig()) -> CCResult:
     """Smallest-label propagation. push sends only labels that changed in the last round, pull
     all of them, auto by the changed share. Rounds follow the diameter."""
-    edges = stage(graph.edges, "edges")
+    edges, cfg, m = stored_edges(graph, cfg)
     start, seen = settle(graph.vertices.select("id", F.col("id").alias("f"), F.lit(True).alias("changed")), cfg, {"n": F.count(F.lit(1))})
     n = max(1, seen["n"])
 
     def step(state: DataFrame, number: int, trace: list[dict]) -> tuple[DataFrame, dict]:
         share = trace[-1]["changed"] / n if trace else 1.0
-        push = cfg.direction == "push" or cfg.direction == "auto" and share < cfg.push_threshold
+        push = cfg.direction == "push" or cfg.direction == "auto" and choose_mxv(share, share * m / n, cfg.push_threshold) == "push"
         scope = state.where("changed") if push else state
         heard = edges.join(scope.select(F.col("id").alias("dst"), F.col("f").alias("v")), "dst").groupBy(F.col("src").alias("id")).agg(F.min("v").alias("m"))
         new = state.join(heard, "id", "left").select("id", F.least("f", "m").alias("f"), F.coalesce(F.col("m") < F.col("f"), F.lit(False)).alias("changed"))

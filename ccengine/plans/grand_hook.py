@@ -15,9 +15,10 @@ from pyspark.sql import functions as F
 
 from ccengine.config import CCConfig, CCResult
 from ccengine.operators.graph import Graph
+from ccengine.operators.linalg import choose_mxv
 from ccengine.operators.lookup import gather
-from ccengine.plans.loop import run_rounds, settle
-from ccengine.scratch import stage
+from ccengine.plans.loop import run_rounds, settle, stored_edges
+from ccengine.scratch import drop, stage
 
 
 def initial_state(vertices: DataFrame) -> DataFrame:
@@ -54,20 +55,21 @@ def grand_hook(graph: Graph, cfg: CCConfig = CCConfig()) -> CCResult:
 
     Empty graphs give empty labels; isolated vertices are their own component.
     """
-    edges = stage(graph.edges, "edges", "dst" if cfg.buckets else None, cfg.buckets)
+    edges, cfg, m = stored_edges(graph, cfg)
     start, seen = settle(initial_state(graph.vertices), cfg, {"n": F.count(F.lit(1))})
     n = max(1, seen["n"])
     share = [1.0]
 
     def step(state: DataFrame, number: int, trace: list[dict]) -> tuple[DataFrame, dict]:
-        push = cfg.direction == "push" or cfg.direction == "auto" and share[0] < cfg.push_threshold
+        push = cfg.direction == "push" or cfg.direction == "auto" and choose_mxv(share[0], share[0] * m / n, cfg.push_threshold) == "push"
         plan = round_plan(edges, state, cfg, push and number > 1)
         new, stats = settle(plan, cfg, {"rows": F.count(F.lit(1)), "changed": F.count_if("changed"), "moved": F.count_if("moved")})
         share[0] = stats["changed"] / n
-        return new.drop("moved") if not cfg.buckets else new, stats | {"hooks": stats["moved"], "push": push and number > 1}
+        return new, stats | {"hooks": stats["moved"], "push": push and number > 1}
 
     key = "changed" if cfg.stop_on == "gf" else "moved"
     state, trace = run_rounds("grand_hook", start, step, lambda s: s[key] == 0, cfg)
+    drop(edges)
     return CCResult(state.select("id", F.col("f").alias("component")), len(trace), trace, state)
 
 

@@ -18,8 +18,7 @@ from pyspark.sql import functions as F
 from ccengine.config import CCConfig, CCResult
 from ccengine.operators.forest import canonical_labels, shortcut_step, star_check
 from ccengine.operators.graph import Graph
-from ccengine.operators.lookup import gather
-from ccengine.plans.loop import run_rounds, settle
+from ccengine.plans.loop import run_rounds, settle, stored_edges
 from ccengine.scratch import drop, stage
 
 
@@ -39,11 +38,15 @@ def _hook_roots(state: DataFrame, wishes: DataFrame) -> DataFrame:
             .withColumn("f", F.coalesce("t", "f")).drop("t"))
 
 
-def conditional_hook_step(state: DataFrame, edges: DataFrame, cfg: CCConfig = CCConfig()) -> DataFrame:
-    """Each active star's root takes the least parent next to the star if that is smaller."""
+def conditional_hook_step(state: DataFrame, edges: DataFrame, cfg: CCConfig = CCConfig(), star_share: float = 0.0) -> DataFrame:
+    """Each active star's root takes the least parent next to the star if that is smaller.
+
+    The mask of the product is the stars. With mask_mode auto it goes before the product,
+    unless star_share says that most vertices are stars and it would hardly drop an edge.
+    """
     stars = state.where("star and active").select(F.col("id").alias("src"), F.col("f").alias("root"))
     near = state.select(F.col("id").alias("dst"), F.col("f").alias("t"))
-    if cfg.mask_mode == "post":
+    if cfg.mask_mode == "post" or cfg.mask_mode == "auto" and star_share > 0.5:
         least = edges.join(near, "dst").groupBy("src").agg(F.min("t").alias("t")).join(stars, "src")
     else:
         scope = edges.join(stars.select("src"), "src", "left_semi")
@@ -51,10 +54,11 @@ def conditional_hook_step(state: DataFrame, edges: DataFrame, cfg: CCConfig = CC
     return _hook_roots(state, least.where("t < root").groupBy("root").agg(F.min("t").alias("t")))
 
 
-def unconditional_hook_step(state: DataFrame, edges: DataFrame, cfg: CCConfig = CCConfig(), first: bool = False) -> DataFrame:
+def unconditional_hook_step(state: DataFrame, edges: DataFrame, cfg: CCConfig = CCConfig(), first: bool = False, few_sources: bool = False) -> DataFrame:
     """Remaining stars hook on parents of neighbours in trees that are not stars.
 
-    In a guarded first round, sources are vertices that did not hook conditionally, targets
+    With few_sources the edges are narrowed by the sources before the targets (the sparse
+    product), else the other way round. In a guarded first round, sources are vertices that did not hook conditionally, targets
     the parents of neighbours that did, other than the source itself.
     """
     guarded = first and cfg.first_round == "monotone"
@@ -65,7 +69,7 @@ def unconditional_hook_step(state: DataFrame, edges: DataFrame, cfg: CCConfig =
         targets = "active and not star" if cfg.lemma2 else "active"
     src = state.where(sources).select(F.col("id").alias("src"), F.col("f").alias("root"))
     dst = state.where(targets).select(F.col("id").alias("dst"), F.col("f").alias("t"))
-    pairs = edges.join(dst, "dst").join(src, "src")
+    pairs = edges.join(src, "src").join(dst, "dst") if few_sources else edges.join(dst, "dst").join(src, "src")
     if guarded:
         pairs = pairs.where("t < root and root = src")
     else:  # no edge joins two stars after conditional hooking from round 2 on, so the lemma2 filter only narrows the scan
@@ -88,14 +92,18 @@ def prune_edges(edges: DataFrame, state: DataFrame) -> DataFrame:
 
 
 def _checked(state: DataFrame, cfg: CCConfig) -> DataFrame:
-    """Star flags of the active part; retired rows stay stars and are not looked at again."""
-    live = star_check(state.where("active"), hot_factor=cfg.hot_factor, dedupe=cfg.dedupe, max_hot=cfg.max_hot).drop("gf")
-    return live.select("id", "f", "star", "active", "hooked", "retired_round")
+    """Star flags and grandparents of the active part; retired rows stay stars and are not looked at again."""
+    live = star_check(state.where("active"), hot_factor=cfg.hot_factor, dedupe=cfg.dedupe, max_hot=cfg.max_hot)
+    return live.select("id", "f", "gf", "star", "active", "hooked", "retired_round")
 
 
 def star_hook(graph: Graph, cfg: CCConfig = CCConfig()) -> CCResult:
-    """labels(id, component = smallest id) by star hooking; finished components leave each round."""
-    edges = stage(graph.edges, "edges", "dst" if cfg.buckets else None, cfg.buckets)
+    """labels(id, component = smallest id) by star hooking; finished components leave each round.
+
+    A round writes three times: after conditional hooking, after unconditional hooking (whose
+    star check also gives the grandparents that the shortcut hops to), and after the shortcut.
+    """
+    edges, cfg, _ = stored_edges(graph, cfg)
     count = {"active_in": F.count(F.lit(1))}
     start, seen = settle(initial_state(graph.vertices), cfg, count)
     n = max(1, seen["active_in"])
@@ -103,36 +111,39 @@ def star_hook(graph: Graph, cfg: CCConfig = CCConfig()) -> CCResult:
     live_edges = [edges]
 
     def step(state: DataFrame, number: int, trace: list[dict]) -> tuple[DataFrame, dict]:
-        stats: dict = {"active": 0}
         clock = [time.time()]
 
         def lap() -> int:
             clock.append(time.time())
             return int(1000 * (clock[-1] - clock[-2]))
 
-        cond, s1 = settle(_checked(conditional_hook_step(state.withColumn("hooked", F.lit(False)), live_edges[0], cfg), cfg), cfg, {"cond_hooks": F.count_if("hooked"), "cond_scope": F.count_if(~F.col("star"))}, "cond")
+        active = trace_active(trace, n)
+        stars = 1.0 - trace[-1]["nonstars"] / max(1, active) if trace else 1.0
+        hooked = conditional_hook_step(state.withColumn("hooked", F.lit(False)), live_edges[0], cfg, stars)
+        cond, s1 = settle(_checked(hooked, cfg).drop("gf"), cfg, {"cond_hooks": F.count_if("hooked"), "cond_scope": F.count_if(~F.col("star"))}, "cond")
         ms_cond = lap()
         first = number == 1
-        plan = unconditional_hook_step(cond.withColumn("hooked", F.col("hooked") if first else F.lit(False)), live_edges[0], cfg, first)
+        sources = active - (s1["cond_hooks"] if first else s1["cond_scope"])
+        plan = unconditional_hook_step(cond.withColumn("hooked", F.col("hooked") if first else F.lit(False)), live_edges[0], cfg, first, 2 * sources < active)
         uncond, s2 = settle(_checked(plan, cfg), cfg, {"hooked": F.count_if("hooked"), "uncond_scope": F.count_if(~F.col("star"))}, "uncond")
         ms_uncond = lap()
         out = retire_converged(uncond, number, cfg)
-        live = out.where("active")
-        moved = gather(live, "f", live.select("id", F.col("f").alias("val")), "up", cfg.hot_factor, cfg.dedupe, cfg.max_hot)
-        moved = moved.withColumn("moved", F.col("up") != F.col("f")).withColumn("f", F.col("up")).drop("up")
+        moved = out.where("active").withColumn("moved", F.col("gf") != F.col("f")).withColumn("f", F.col("gf")).drop("gf")
         flagged = star_check(moved, hot_factor=cfg.hot_factor, dedupe=cfg.dedupe, max_hot=cfg.max_hot).drop("gf")
         new, s3 = settle(flagged.select("id", "f", "star", "active", "hooked", "retired_round", "moved"), cfg, {"active": F.count(F.lit(1)), "moved": F.count_if("moved"), "nonstars": F.count_if(~F.col("star"))})
         ms_shortcut = lap()
-        gone = out.where("not active")
-        if s3["active"] < trace_active(trace, n):
-            finished.append(stage(gone.select("id", "f", "retired_round"), "done"))
         uncond_hooks = s2["hooked"] - (s1["cond_hooks"] if first else 0)
-        stats |= {"active": s3["active"], "cond_hooks": s1["cond_hooks"], "uncond_hooks": uncond_hooks, "moved": s3["moved"], "nonstars": s3["nonstars"], "scope_conditional": s1["cond_scope"], "scope_unconditional": s2["uncond_scope"], "converged_pct": 100.0 * (n - s3["active"]) / n, "ms_conditional": ms_cond, "ms_unconditional": ms_uncond, "ms_shortcut": ms_shortcut}
+        stats = {"active": s3["active"], "cond_hooks": s1["cond_hooks"], "uncond_hooks": uncond_hooks, "moved": s3["moved"], "nonstars": s3["nonstars"], "scope_conditional": s1["cond_scope"], "scope_unconditional": s2["uncond_scope"], "converged_pct": 100.0 * (n - s3["active"]) / n, "ms_conditional": ms_cond, "ms_unconditional": ms_uncond, "ms_shortcut": ms_shortcut}
         drop(cond)
-        drop(uncond)
+        if s3["active"] < active:
+            finished.append(out.where("not active").select("id", "f", "retired_round"))  # read again only for the forest
+        else:
+            drop(uncond)
         if cfg.prune_every and number % cfg.prune_every == 0 and s3["active"] < 0.75 * n and s3["active"]:
-            live_edges[0] = stage(prune_edges(live_edges[0], new), "edges")
-        return new.drop("moved"), stats
+            pruned = stage(prune_edges(live_edges[0], new), "edges", "dst" if cfg.buckets else None, cfg.buckets)
+            drop(live_edges[0])
+            live_edges[0] = pruned
+        return new, stats
 
     def over(s: dict) -> bool:
         return s["active"] == 0 or s["cond_hooks"] == s["uncond_hooks"] == s["moved"] == s["nonstars"] == 0
@@ -142,6 +153,7 @@ def star_hook(graph: Graph, cfg: CCConfig = CCConfig()) -> CCResult:
     for part in finished:
         forest = forest.unionByName(part)
     forest = stage(forest, "forest")
+    drop(live_edges[0])
     trace[-1]["converged_pct"] = 100.0
     return CCResult(canonical_labels(forest), len(trace), trace, forest)
 

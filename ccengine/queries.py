@@ -204,6 +204,10 @@ def scopes(graph: str, spark: SparkSession, d: str) -> DataFrame:
     return metrics.scope_counts(connected_components(GRAPHS[graph](spark, d), "star_hook").trace, spark)
 
 
+def hooks(graph: str, spark: SparkSession, d: str) -> DataFrame:
+    return metrics.hooks_by_round(connected_components(GRAPHS[graph](spark, d), "star_hook").trace, spark)
+
+
 def rounds(spark: SparkSession, d: str) -> DataFrame:
     """(graph, method, rounds) of the two methods and of propagation."""
     rows = []
@@ -213,10 +217,13 @@ def rounds(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "graph string, method string, rounds int")
 
 
-for g in ("event_session_6h", Q):
-    add(f"converged_share_star_hook_{g}", partial(converged, g))
-    add(f"scope_counts_star_hook_{g}", partial(scopes, g))
-add("rounds_by_method", rounds)
+_UNROLL = {Q: 9, "event_session_6h": 8, "page_href": 8}  # star rounds the SQL unrolls, more than these graphs take
+for g in ("event_session_6h", Q, "page_href"):
+    add(f"converged_share_star_hook_{g}", partial(converged, g), f"{sql.star_trace_sql(g, _UNROLL[g])} SELECT r::INT AS round, CASE WHEN over THEN n ELSE n - active END AS converged, round(CASE WHEN over THEN 100.0 ELSE 100.0 * (n - active) / n END, 6)::DOUBLE AS pct FROM trace")
+    add(f"scope_counts_star_hook_{g}", partial(scopes, g), f"{sql.star_trace_sql(g, _UNROLL[g])} SELECT r::INT AS round, lag(scope_u) OVER (ORDER BY r) AS conditional, scope_c AS unconditional, scope_u AS shortcut, scope_u AS starcheck FROM trace")
+    add(f"step_hooks_star_hook_{g}", partial(hooks, g), f"{sql.star_trace_sql(g, _UNROLL[g])} SELECT r::INT AS round, cond AS conditional, uncond AS unconditional, moved AS shortcut FROM trace")
+_ROUNDS = {Q: (9, 9, 16), "event_session_6h": (8, 8, 14), "conversation": (8, 8, 12)}
+add("rounds_by_method", rounds, " UNION ALL ".join(f"SELECT '{g}' AS graph, '{m}' AS method, ({text})::INT AS rounds" for g, n in _ROUNDS.items() for m, text in sql.rounds_sql(g, *n).items()))
 _GRID = "(SELECT (1 << (2 * i))::DOUBLE AS p FROM range(0, 8) t(i))"
 
 
@@ -274,7 +281,21 @@ m4 AS (SELECT a, b, c / sum(c) OVER (PARTITION BY b) c FROM (SELECT *, max(c) OV
 SELECT a AS "row", b AS col, round(c, 6) AS val FROM """
 for kind, table in (("normalise", "m1"), ("expand", "m2"), ("inflate", "m3"), ("prune", "m4")):
     add(f"mcl_{kind}_emb_cos03", partial(mcl_step, kind), _MCL + table)
-add("mcl_clusters_emb_cos03", mcl_clusters)
+
+
+def _mcl_rounds(rounds: int) -> str:
+    """WITH ... ending in a CTE cc(id, lbl): the clusters after so many rounds, more than it takes until no entry moves."""
+    out = [_MCL[: _MCL.index("m2 AS")].replace("WITH", "WITH RECURSIVE", 1) + "r0 AS MATERIALIZED (SELECT * FROM m1)"]
+    for k in range(1, rounds + 1):
+        out.append(f"x{k} AS MATERIALIZED (SELECT x.a, y.b, sum(x.c * y.c) c FROM r{k - 1} x JOIN r{k - 1} y ON x.b = y.a GROUP BY 1, 2)")
+        out.append(f"i{k} AS MATERIALIZED (SELECT a, b, c * c / sum(c * c) OVER (PARTITION BY b) c FROM x{k})")
+        out.append(f"r{k} AS MATERIALIZED (SELECT a, b, c / sum(c) OVER (PARTITION BY b) c FROM (SELECT *, max(c) OVER (PARTITION BY b) mx FROM i{k}) WHERE c >= 0.001 OR c = mx)")
+    ends = f"SELECT a, b FROM r{rounds} WHERE a <> b UNION SELECT b, a FROM r{rounds} WHERE a <> b"
+    return ", ".join(out) + (f", e AS MATERIALIZED ({ends}), v AS (SELECT vec_id id FROM embeddings), cc(id, lbl) USING KEY (id) AS (SELECT id, id FROM v UNION "
+                             "SELECT e.b, min(cc.lbl) FROM cc JOIN e ON cc.id = e.a JOIN recurring.cc r ON r.id = e.b WHERE cc.lbl < r.lbl GROUP BY e.b)")
+
+
+add("mcl_clusters_emb_cos03", mcl_clusters, f"{_mcl_rounds(30)} SELECT id, lbl AS component FROM cc")
 
 # --- contraction, streams, SQL ---------------------------------------------------------------
 
