@@ -16,7 +16,10 @@ remains is compared exactly and gives a spanning set of links, never all pairs.
 
 No payable number of such masks covers the distance of texts with a Jaccard similarity of 0.8.
 There, tables over random samples of all words' bits give candidates, each with a chance that
-holds at any input size, and the candidates' shingle sets decide.
+holds at any input size, and the candidates' shingle sets decide. The tables come in two
+passes: what the first has tied together already needs no more links, so the second only looks
+at buckets that hold rows of two groups or more. A large group of near copies, whose members
+meet in most tables, is so paid for in the first pass alone, and no link between groups is lost.
 """
 
 from __future__ import annotations
@@ -35,10 +38,12 @@ from ccengine.llm.memory import give_back
 from ccengine.operators.graph import graph_from_edges
 from ccengine.plans.grand_hook import grand_hook
 from ccengine.plans.loop import settle
-from ccengine.scratch import stage
+from ccengine.scratch import drop, stage
 
 BITS, BUCKET, LEVELS, SLAB = 64, 256, 2, 1 << 16
-TABLES, SAMPLE, FULL, LEADERS = 192, 24, 8, 2  # sampled tables and their bits; buckets of up to FULL give all pairs, others links to the first LEADERS too
+TABLES, FIRST, SAMPLE = 192, 64, 24  # sampled tables, those of them in the first pass, and the bits of one
+FULL, LEADERS, CROWD = 8, 2, 20_000  # buckets of up to FULL give all pairs, others links to the first LEADERS too; larger than CROWD, they are dealt out
+BROADCAST_ROWS = 1_000_000  # documents whose texts are wanted are found by a broadcast up to so many (24 bytes each), else by a shuffle
 _ONES = np.uint64(0x0101010101010101)
 
 
@@ -227,6 +232,11 @@ def _links(n_words: int, accept: int, solver=bucket_links):
     return link
 
 
+def spread(prints: DataFrame) -> DataFrame:
+    """prints over as many partitions as a shuffle has: their rows are few and small, but each becomes one a table."""
+    return prints.repartition(int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
 def near_links(prints: DataFrame, n_words: int, radius: int, accept: int, bucket: int = BUCKET) -> DataFrame:
     """(src, dst) ids of fingerprints near each other or tied through such, spanning all components.
 
@@ -235,12 +245,11 @@ def near_links(prints: DataFrame, n_words: int, radius: int, accept: int, bucket
     """
     tables = covering_masks(list(range(BITS)), radius)
     keys = F.posexplode(F.array(*[F.element_at("words", j + 1).bitwiseAND(F.lit(_signed(m))) for j in range(n_words) for m in tables])).alias("path", "key")
-    rows = prints.select("id", keys).select(F.col("path").cast("long").alias("path"), "key", "id")
+    rows = spread(prints).select("id", keys).select(F.col("path").cast("long").alias("path"), "key", "id")
     out: DataFrame | None = None
     for level in range(LEVELS + 1):
         size = rows.groupBy("path", "key").agg(F.count("*").alias("n")).where("n > 1")
         size = stage(size, "sizes")  # stored, so that both sides of the join are exchanged and large buckets can be split
-        prints.sparkSession.sparkContext._jvm.System.gc()  # lets the driver's cleaner drop the count's shuffle files before the join writes its own
         seen, stats = settle(rows.join(size.hint("merge"), ["path", "key"]), CCConfig(), {"heavy": F.count_if(F.col("n") > bucket)}, "tables")
         light = seen if level == LEVELS else seen.where(F.col("n") <= bucket)
         full = lambda df: df.select("path", "key", "id").join(prints, "id").select("path", "key", "id", "words")
@@ -265,19 +274,18 @@ def thinned(links: DataFrame) -> DataFrame:
     return both.where("src <> dst").distinct()
 
 
-def sampled_keys(words: Column, n_words: int, tables: int) -> Column:
-    """For each table the SAMPLE bits it reads, as one number."""
-    rng = np.random.default_rng(11)
-    at = np.concatenate([rng.choice(BITS * n_words, SAMPLE, replace=False) for _ in range(tables)])
+def sampled_keys(words: Column, n_words: int, tables: range) -> Column:
+    """For each table the SAMPLE bits it reads, as one number. A table's bits depend on its number alone."""
+    at = np.concatenate([np.random.default_rng([11, t]).choice(BITS * n_words, SAMPLE, replace=False) for t in tables])
 
     @F.arrow_udf("array<int>")
     def keys(w: pa.Array) -> pa.Array:
         bits = np.unpackbits(np.ascontiguousarray(w.flatten().to_numpy(zero_copy_only=False)).view(np.uint8).reshape(len(w), -1), axis=1)
-        out = np.empty((len(w), tables), np.int32)
+        out = np.empty((len(w), len(tables)), np.int32)
         for lo in range(0, len(w), 500):
-            b = np.packbits(bits[lo : lo + 500, at].reshape(-1, tables, SAMPLE), axis=2).astype(np.int32)
+            b = np.packbits(bits[lo : lo + 500, at].reshape(-1, len(tables), SAMPLE), axis=2).astype(np.int32)
             out[lo : lo + 500] = b[:, :, 0] << 16 | b[:, :, 1] << 8 | b[:, :, 2]
-        return pa.ListArray.from_arrays(pa.array(np.arange(len(w) + 1, dtype=np.int32) * tables), pa.array(out.ravel()))
+        return pa.ListArray.from_arrays(pa.array(np.arange(len(w) + 1, dtype=np.int32) * len(tables)), pa.array(out.ravel()))
 
     return keys(words)
 
@@ -291,16 +299,22 @@ def candidate_links(g: list[np.ndarray], accept: int) -> list[tuple[int, int]]:
     return links
 
 
-def sampled_links(prints: DataFrame, n_words: int, accept: int, tables: int) -> DataFrame:
-    """(src, dst) candidates within accept bits that agree in all bits of some table. prints(id, words): distinct fingerprints."""
-    rows = prints.select("id", F.posexplode(sampled_keys(F.col("words"), n_words, tables)).alias("path", "key"))
-    rows = rows.select(F.col("path").cast("long").alias("path"), F.col("key").cast("long").alias("key"), "id")
-    size = stage(rows.groupBy("path", "key").agg(F.count("*").alias("n")).where("n > 1"), "sizes")  # stored, so that both sides of the join are exchanged and large buckets can be split
-    prints.sparkSession.sparkContext._jvm.System.gc()  # lets the driver's cleaner drop the count's shuffle files before the join writes its own
-    seen = stage(rows.join(size.select("path", "key").hint("merge"), ["path", "key"]), "tables")
-    prints.sparkSession.sparkContext._jvm.System.gc()
-    full = seen.join(prints, "id").select("path", "key", "id", "words")
-    return full.repartition("path", "key").sortWithinPartitions("path", "key", "id").mapInArrow(_links(n_words, accept, candidate_links), "src long, dst long")
+def sampled_links(prints: DataFrame, n_words: int, accept: int, tables: range, crowd: int = CROWD) -> DataFrame:
+    """(src, dst) candidates within accept bits, src above dst, that agree in all bits of some table.
+
+    prints(id, words, group): distinct fingerprints; buckets of one group are left out. Rows of
+    a bucket of more than crowd are dealt over blocks of about that size, in each table anew, so
+    no task holds a bucket that grows with the data; what two blocks part meets in other tables.
+    """
+    rows = spread(prints).select("id", "group", F.posexplode(sampled_keys(F.col("words"), n_words, tables)).alias("path", "key"))
+    size = rows.groupBy("path", "key").agg(F.count("*").alias("n"), F.min("group").alias("lo"), F.max("group").alias("hi")).where("lo < hi")
+    size = stage(size.select("path", "key", "n"), "sizes")  # stored, so that both sides of the join are exchanged and large buckets can be split
+    block = F.pmod(F.xxhash64("id", "path"), F.ceil(F.col("n") / crowd))
+    seen = rows.join(size.hint("merge"), ["path", "key"]).select((F.col("path") + F.lit(1 << 20) * block).alias("path"), F.col("key").cast("long").alias("key"), "id")
+    seen = stage(seen, "tables")
+    full = seen.join(prints, "id").select("path", "key", "id", "words").repartition("path", "key").sortWithinPartitions("path", "key", "id")
+    links = full.mapInArrow(_links(n_words, accept, candidate_links), "src long, dst long").where("src <> dst")
+    return links.select(F.greatest("src", "dst").alias("src"), F.least("src", "dst").alias("dst")).distinct()
 
 
 def shingle_sets(text: Column, k: int) -> Column:
@@ -326,72 +340,109 @@ def similar_links(links: DataFrame, sets: DataFrame, min_sim: float) -> DataFram
     return j.where(F.col("_c") / (F.col("_n") - F.col("_c")) >= min_sim).select("src", "dst")
 
 
-def verified_edges(links: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text: str, k: int, min_sim: float) -> DataFrame:
-    """Edges (src, dst) with the components that all links with a Jaccard similarity of min_sim have.
-
-    Each fingerprint's link to its least neighbour is tried first; of the others only those
-    between components are, so a large group of near copies is not compared pair by pair.
-    classes(fp, rep): a document id and text hash of each fingerprint.
-    """
-    cand = stage(links.where("src <> dst").select(F.greatest("src", "dst").alias("src"), F.least("src", "dst").alias("dst")).distinct(), "candidates")
-    nodes = cand.select(F.explode(F.array("src", "dst")).alias("fp")).distinct()
+def sets_of(nodes: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text: str, k: int) -> DataFrame:
+    """(fp, set) of the fingerprints nodes(fp): the shingle set of the text that stands for each. classes(fp, rep): its id and hash."""
     want = stage(classes.join(nodes, "fp").select("fp", F.col("rep.doc_id").alias("_i"), F.col("rep.hash").alias("_t")), "wanted")
+    found = F.broadcast(want) if want.count() <= BROADCAST_ROWS else want
     own = docs.select(F.col(id_col).alias("_j"), F.xxhash64(text).alias("_u"), F.col(text).alias("_x"))
-    sets = want.join(own, want["_i"].eqNullSafe(own["_j"]) & (want["_t"] == own["_u"])).select("fp", shingle_sets(F.col("_x"), k).alias("set"))
+    sets = own.join(found, F.col("_i").eqNullSafe(F.col("_j")) & (F.col("_t") == F.col("_u"))).select("fp", shingle_sets(F.col("_x"), k).alias("set"))
     sets = stage(sets.dropDuplicates(["fp"]), "sets")
-    least = stage(cand.groupBy("src").agg(F.min("dst").alias("dst")), "least")
-    first = stage(similar_links(least, sets, min_sim), "edges")
-    lab = stage(grand_hook(graph_from_edges(first)).labels.toDF("fp", "group"), "labels")
-    rest = cand.join(least.toDF("src", "_low").hint("merge"), "src").where("dst <> _low")
+    drop(want)
+    return sets
+
+
+def _ends(links: DataFrame) -> DataFrame:
+    return links.select(F.explode(F.array("src", "dst")).alias("fp")).distinct()
+
+
+def verified_edges(classes: DataFrame, docs: DataFrame, id_col: str, text: str, k: int, n_words: int, accept: int, min_sim: float, tables: int = TABLES, first: int = FIRST, crowd: int = CROWD) -> DataFrame:
+    """Edges (src, dst) with the components that all candidate links with a Jaccard similarity of min_sim have.
+
+    classes(fp, words, rep): a document id and text hash of each fingerprint. Of the first
+    pass, each fingerprint's link to its least neighbour is tried; all other links, of either
+    pass, only where they join two groups made so, thus a large group of near copies is not
+    compared pair by pair.
+    """
+    nodes = classes.select(F.col("fp").alias("id"), "words")
+    one = stage(sampled_links(nodes.withColumn("group", F.col("id")), n_words, accept, range(min(first, tables)), crowd), "candidates")
+    least = stage(one.groupBy("src").agg(F.min("dst").alias("dst")), "least")
+    sets = sets_of(_ends(one), classes, docs, id_col, text, k)
+    sure = stage(similar_links(least, sets, min_sim), "edges")
+    lab = stage(grand_hook(graph_from_edges(sure)).labels.toDF("fp", "group"), "labels")
+    grouped = stage(nodes.join(lab.withColumnRenamed("fp", "id"), "id", "left").select("id", "words", F.coalesce("group", "id").alias("group")), "groups")
+    two = stage(sampled_links(grouped, n_words, accept, range(first, tables), crowd), "candidates") if tables > first else one.limit(0)
+    rest = one.join(least.toDF("src", "_low").hint("merge"), "src").where("dst <> _low").select("src", "dst").unionByName(two)
     rest = rest.join(lab.toDF("src", "_p").hint("merge"), "src", "left").join(lab.toDF("dst", "_q").hint("merge"), "dst", "left")
-    rest = stage(rest.where(F.coalesce("_p", "src") != F.coalesce("_q", "dst")).select("src", "dst"), "across")
-    return stage(first.unionByName(similar_links(rest, sets, min_sim)), "edges")
+    rest = stage(rest.where(F.coalesce("_p", "src") != F.coalesce("_q", "dst")).select("src", "dst").distinct(), "across")
+    more = sets_of(_ends(rest).join(sets, "fp", "left_anti"), classes, docs, id_col, text, k)
+    edges = stage(sure.unionByName(similar_links(rest, sets.unionByName(more), min_sim)), "edges")
+    for used in (one, least, sets, sure, lab, grouped, two, rest, more):
+        drop(used)
+    return edges
 
 
-def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None, bucket: int = BUCKET, min_sim: float | None = None, tables: int = TABLES) -> DataFrame:
-    """(doc_id, fp, component_id) of every row: fingerprint and the smallest id reachable over links.
+def _solved(docs: DataFrame, id_col: str, text: str, k: int, radius: int, n_words: int, accept: int, bucket: int, min_sim: float | None, **tables: int) -> tuple[DataFrame, DataFrame]:
+    """prints(doc_id, fp, words[, hash]), a row a document, and grouped(fp, least[, rep], group), a row a fingerprint.
 
-    fp is the fingerprint, or with several words a 64-bit hash of them. accept None: radius.
-    Rows with equal fingerprints are one class from the start. Null and blank texts have
-    fingerprint 0 and link like others. Null ids never are a component's name unless it has
-    no other. Repeated rows each get their row. An empty table gives an empty one. With
-    min_sim, links come from sampled tables and need a Jaccard similarity of min_sim.
+    least is the smallest id of a fingerprint, rep the (id, text hash) of one of its rows, one
+    with an id if there is one; group names the component of fingerprints.
     """
-    accept = radius if accept is None else accept
+    exact = min_sim is not None
     words = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("hash"), fingerprints(F.col(text), k, n_words).alias("words"))
     fp = F.element_at("words", 1) if n_words == 1 else F.xxhash64("words")
-    prints = stage(words.select("doc_id", fp.alias("fp"), "words", *["hash"] * (min_sim is not None)), "prints")
+    prints = stage(words.select("doc_id", fp.alias("fp"), "words", *["hash"] * exact), "prints")
     parts = [F.min("doc_id").alias("least"), F.min("words").alias("words")]
-    if min_sim is not None:
+    if exact:
         row = F.struct("doc_id", "hash")
         parts.append(F.coalesce(F.min(F.when(F.col("doc_id").isNotNull(), row)), F.min(row)).alias("rep"))
-    least = stage(prints.groupBy("fp").agg(*parts), "classes")
-    distinct = least.select(F.col("fp").alias("id"), "words")
-    if min_sim is None:
-        edges = stage(thinned(stage(near_links(distinct, n_words, radius, accept, bucket), "links")), "edges")
+    classes = stage(prints.groupBy("fp").agg(*parts), "classes")
+    if exact:
+        edges = verified_edges(classes, docs, id_col, text, k, n_words, accept, min_sim, **tables)
     else:
-        edges = verified_edges(sampled_links(distinct, n_words, accept, tables), least.select("fp", "rep"), docs, id_col, text, k, min_sim)
+        links = stage(near_links(classes.select(F.col("fp").alias("id"), "words"), n_words, radius, accept, bucket), "links")
+        edges = stage(thinned(links), "edges")
+        drop(links)
     lab = grand_hook(graph_from_edges(edges)).labels.toDF("fp", "group")
-    joined = stage(least.join(lab, "fp", "left").select("fp", "least", F.coalesce("group", "fp").alias("group")), "grouped")
-    names = stage(joined.groupBy("group").agg(F.min("least").alias("component_id")), "names")
-    named = stage(joined.join(names.hint("merge"), "group").select("fp", "component_id"), "named")
+    grouped = stage(classes.join(lab, "fp", "left").select("fp", "least", *["rep"] * exact, F.coalesce("group", "fp").alias("group")), "grouped")
+    drop(edges)
+    drop(classes)
+    return prints, grouped
+
+
+def near_components(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 3, radius: int = 3, n_words: int = 1, accept: int | None = None, bucket: int = BUCKET, min_sim: float | None = None, **tables: int) -> DataFrame:
+    """(doc_id, fp, component_id) of every row: fingerprint and the smallest id reachable over links.
+
+    fp is the fingerprint, or with several words a 64-bit hash of them. accept None: radius.
+    Rows with equal fingerprints are one class from the start. Null and blank texts have
+    fingerprint 0 and link like others. Null ids never are a component's name unless it has
+    no other. Repeated rows each get their row. An empty table gives an empty one. With
+    min_sim, links come from sampled tables and need a Jaccard similarity of min_sim.
+    """
+    prints, grouped = _solved(docs, id_col, text, k, radius, n_words, radius if accept is None else accept, bucket, min_sim, **tables)
+    names = stage(grouped.groupBy("group").agg(F.min("least").alias("component_id")), "names")
+    named = stage(grouped.join(names.hint("merge"), "group").select("fp", "component_id"), "named")
     return prints.select("doc_id", "fp").join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 5, n_words: int = 4, accept: int = 52, min_sim: float = 0.8) -> DataFrame:
-    """docs with one row of each component, that of its smallest id (of rows that share it, one).
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 5, n_words: int = 4, accept: int = 52, min_sim: float = 0.8, **tables: int) -> DataFrame:
+    """docs with one row of each component: that of its smallest id, null ids last.
 
     Links are pairs whose 5-word shingle sets have a Jaccard similarity of 0.8 or more. At 0.8
     the cosine of the counts is 0.89, so 39 of 256 bits differ on average and 52 seldom; such a
     pair meets in one of the tables with a chance of 0.97.
+
+    A row is known by its id and its text together, so rows without an id, and rows that share
+    one, go only if their text has a near copy that stays; of rows equal in both, one stays.
     """
-    rep = near_components(docs, id_col, text, k, n_words=n_words, accept=accept, min_sim=min_sim).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
-    rep = stage(rep.select("doc_id").distinct(), "keep")
-    packed = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_key"))
-    kept = packed.join(rep, packed["_key"].eqNullSafe(rep["doc_id"]), "left_semi")
-    n, d = kept.agg(F.count("*"), F.count_distinct(F.coalesce(F.col("_key").cast("string"), F.lit("null")))).first()
-    if n != d:  # ids that are not unique
-        kept = kept.dropDuplicates(["_key"])
+    prints, grouped = _solved(docs, id_col, text, k, 0, n_words, accept, BUCKET, min_sim, **tables)
+    least = F.min(F.struct(F.col("rep.doc_id").isNull().alias("z"), F.col("rep.doc_id").alias("i"), F.col("rep.hash").alias("t"))).alias("r")
+    reps = stage(grouped.groupBy("group").agg(least).select(F.col("r.i").alias("_i"), F.col("r.t").alias("_t")), "keep")
+    same = lambda i, t: F.col(i).eqNullSafe(F.col("_i")) & F.col(t).eqNullSafe(F.col("_t"))
+    twice = prints.join(reps, same("doc_id", "hash"), "left_semi").count() > reps.count()
+    packed = docs.select(F.struct("*").alias("_row"), F.col(id_col).alias("_key"), F.xxhash64(text).alias("_hash"))
+    kept = packed.join(reps, same("_key", "_hash"), "left_semi")
+    if twice:  # rows equal in id and text
+        kept = kept.dropDuplicates(["_key", "_hash"])
     return kept.select("_row.*")
 
 

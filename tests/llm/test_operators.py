@@ -40,6 +40,39 @@ def unique(traps):
     return traps.where("doc_id is not null and doc_id <> 14")
 
 
+#: Names that operators use inside or add; as input columns they must change nothing.
+CLASHES = """_0 _1 _2 _t _total _gone whole cuts t a z cut total gone start count mins weight bucket n s hot shard slot cell order _start _cell _order
+    ids score alternatives decoded license _row _key _id _lines _cut _keep _a _z _s _h _host _k _c _doc _rid _gone_ _copies n_words kept base_failed
+    _src _rate _parts _cdf _u _n shuffle_key n_copies n_removed n_removed_lines hash fp words doc x terms tf len q rank _i _j _x _p _q _hash path key id group""".split()
+
+
+@pytest.fixture(scope="module")
+def clashing(traps):
+    """The traps with a column of each of those names."""
+    return traps.select("*", *[F.lit(n).alias(c) for n, c in enumerate(CLASHES)])
+
+
+def test_columns_of_any_name(spark, traps, clashing):
+    """Every operator that keeps its input's columns gives their values back, and what it adds is what it adds without them."""
+    operators = {
+        "op1": license_templates.scan_documents, "op2": line_chunks.remove_repeats, "op2 passages": line_chunks.remove_passages, "op3": simhash.keep_one, "op4": nbest_pieces.segment,
+        "op5": uniform_shards.stage_first, "op7": line_frequency.judge, "op7 filter": line_frequency.filter_documents, "op8": poisson_mix.mix, "op10": superkmers.remove_repeats,
+    }
+    n = len(traps.columns)
+    for name, f in operators.items():
+        slim, wide = f(traps), f(clashing)
+        assert wide.columns[: n + len(CLASHES)] == clashing.columns and len({c.lower() for c in wide.columns}) == len(wide.columns), name
+        assert len(wide.columns) - len(CLASHES) == len(slim.columns), name
+        rows = [tuple(r) for r in wide.collect()]
+        assert all(r[n : n + len(CLASHES)] == tuple(range(len(CLASHES))) for r in rows), name
+        if name not in ("op5",):  # its order is that of the partitions
+            assert sorted(map(repr, (r[:n] + r[n + len(CLASHES) :] for r in rows))) == sorted(map(repr, map(tuple, slim.collect()))), name
+    ids = clashing.where("doc_id is not null").withColumnsRenamed({"id": "page"})
+    assert simhash.near_components(clashing).count() == len(TRAPS) and bm25_search.search(ids, "doc % 2 = 0").count() == bm25_search.search(traps.where("doc_id is not null"), "doc % 2 = 0").count()
+    pages = clashing.select(F.col("doc_id").alias("page_id"), F.col("source").alias("url"), F.col("text").alias("html"), *[c for c in CLASHES])
+    assert warc_chunks.read_records(warc_chunks.write_archives(pages)).count() == len(TRAPS)
+
+
 @pytest.fixture(scope="module")
 def documents(spark, sf):
     return [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
@@ -206,6 +239,16 @@ def test_keep_one(spark, traps):
     assert simhash.keep_one(traps.limit(0)).count() == 0
 
 
+def test_keep_one_loses_no_text_without_an_id_of_its_own(spark):
+    """Rows without an id, or that share one, are other documents if their texts are; repeated rows are not."""
+    text = lambda c: " ".join(f"{c}{i}" for i in range(50))
+    docs = [(None, text("a")), (None, text("b")), (None, text("a")), (None, None), (None, ""), (3, text("c")), (3, text("d")), (3, text("c")), (4, text("c")), (5, text("b"))]
+    got = sorted(map(repr, map(tuple, simhash.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect())))
+    assert len(got) == 5
+    assert {repr(x) for x in ((None, text("a")), (3, text("c")), (3, text("d")), (5, text("b")))} <= set(got)
+    assert len(set(got) & {repr((None, None)), repr((None, ""))}) == 1
+
+
 def test_near_copies_at_the_threshold(spark):
     """Pairs a little above a Jaccard of 0.8 go, pairs a little below stay, and of a large group of near copies one stays."""
     r = random.Random(4)
@@ -222,7 +265,10 @@ def test_near_copies_at_the_threshold(spark):
         (above if n % 2 else below).append(2 * n + 1)
     base = [f"w{r.randrange(9000)}" for _ in range(300)]
     docs += [(1000 + n, " ".join([*base[: n + 20], f"mark{n}", *base[n + 21 :]])) for n in range(200)]
-    kept = {x.doc_id for x in simhash.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    table = spark.createDataFrame(docs, "doc_id long, text string")
+    kept = {x.doc_id for x in simhash.keep_one(table).collect()}
+    for other in ({"first": 192}, {"first": 8}, {"crowd": 16}):  # one pass; most tables in the second; crowded buckets dealt out
+        assert {x.doc_id for x in simhash.keep_one(table, **other).collect()} == kept, other
     assert {2 * n for n in range(240)} <= kept and set(below) <= kept
     assert len(set(above) & kept) <= 0.1 * len(above)
     assert {i for i in kept if i >= 1000} == {1000}
