@@ -7,6 +7,10 @@ of their MD5, so they never meet table keys and need no global numbering.
 
 from __future__ import annotations
 
+import math
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -188,30 +192,55 @@ def page_host(spark: SparkSession, d: str) -> Graph:
     return graph_from_edges(_edges(pages, F.col("page_id"), string_id(host)), pages.select("page_id"))
 
 
-def cosine_pairs(vec: DataFrame, min_cos: float, block: int = 4096) -> DataFrame:
-    """(x, y, cos) of all pairs of unit vectors at or above min_cos, exactly, for graphs of test size.
+MAX_ALL_PAIRS = 20_000
+
+
+def _dot(x: str, y: str) -> Column:
+    return F.aggregate(F.zip_with(x, y, lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
+
+
+def _vectors(vec: DataFrame) -> DataFrame:
+    return vec.select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
+
+
+def cosine_pairs(vec: DataFrame, min_cos: float, max_rows: int = MAX_ALL_PAIRS) -> DataFrame:
+    """(x, y, cos) of all pairs of unit vectors at or above min_cos, exactly.
+
+    Compares every pair, so tables above max_rows are refused; hyperplane_pairs is the way for them.
+    """
+    if (n := vec.limit(max_rows + 1).count()) > max_rows:
+        raise ValueError(f"{n} or more vectors are more than max_rows = {max_rows}; use hyperplane_pairs")
+    v = _vectors(vec)
+    return v.alias("a").join(v.alias("b"), F.col("a.vec_id") < F.col("b.vec_id")).select(F.col("a.vec_id").alias("x"), F.col("b.vec_id").alias("y"), _dot("a.e", "b.e").alias("cos")).where(F.col("cos") >= min_cos)
+
+
+def tables_for(min_cos: float, bits: int, recall: float) -> int:
+    """How many tables of so many hyperplanes a pair at min_cos needs to meet in one with probability recall."""
+    meet = (1 - math.acos(min_cos) / math.pi) ** bits
+    return max(1, math.ceil(math.log(1 - recall) / math.log(1 - meet)))
+
+
+def hyperplane_pairs(vec: DataFrame, min_cos: float, recall: float = 0.95, bits: int = 8, tables: int | None = None, seed: int = 11) -> DataFrame:
+    """(x, y, cos): pairs that fall on the same side of all hyperplanes of some table, then the exact filter.
 
-    Quadratic; hyperplane_pairs is the way for large tables.
+    Each pair at or above min_cos is found with probability recall at least, at any table size
+    (tables None: as many as that takes). Raise bits with the logarithm of the table, as the
+    share of unrelated pairs that meet is tables / 2^bits.
     """
-    v = vec.select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
-    dot = F.aggregate(F.zip_with("a.e", "b.e", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    return v.alias("a").join(v.alias("b"), F.col("a.vec_id") < F.col("b.vec_id")).select(F.col("a.vec_id").alias("x"), F.col("b.vec_id").alias("y"), dot.alias("cos")).where(F.col("cos") >= min_cos)
-
-
-def hyperplane_pairs(vec: DataFrame, min_cos: float, tables: int = 16, bits: int = 10, seed: int = 11) -> DataFrame:
-    """(x, y, cos) candidates from random hyperplane signatures, then the exact filter; misses some pairs."""
-    import numpy as np
-
-    dim = len(vec.select("embedding").first()[0])
-    planes = np.random.default_rng(seed).standard_normal((tables, bits, dim))
-    e = F.transform("embedding", lambda x: x.cast("double"))
-    sign = lambda p: F.aggregate(F.zip_with("e", F.array(*map(F.lit, p.tolist())), lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x) > 0
-    keys = F.array(*[F.concat(F.lit(f"{t}:"), *[sign(planes[t, b]).cast("int").cast("string") for b in range(bits)]) for t in range(tables)])
-    sig = vec.select("vec_id", e.alias("e")).select("vec_id", "e", F.explode(keys).alias("k"))
-    cand = sig.select("vec_id", "k").alias("a").join(sig.select("vec_id", "k").alias("b"), "k").where("a.vec_id < b.vec_id").select(F.col("a.vec_id").alias("x"), F.col("b.vec_id").alias("y")).distinct()
-    v = vec.select("vec_id", e.alias("e"))
-    dot = F.aggregate(F.zip_with("ex", "ey", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    return cand.join(v.toDF("x", "ex"), "x").join(v.toDF("y", "ey"), "y").select("x", "y", dot.alias("cos")).where(F.col("cos") >= min_cos)
+    tables = tables or tables_for(min_cos, bits, recall)
+
+    @F.arrow_udf("array<long>")
+    def keys(e: pa.Array) -> pa.Array:
+        x = e.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(e), -1)
+        planes = np.random.default_rng(seed).standard_normal((x.shape[1], tables * bits)) if len(e) else np.empty((0, tables * bits))
+        side = (x @ planes > 0).reshape(len(e), tables, bits)
+        out = side @ (1 << np.arange(bits, dtype=np.int64)) + (np.arange(tables, dtype=np.int64) << bits)
+        return pa.ListArray.from_arrays(pa.array(np.arange(len(e) + 1, dtype=np.int32) * tables), pa.array(out.ravel()))
+
+    sig = vec.select("vec_id", F.explode(keys("embedding")).alias("k"))
+    cand = sig.alias("a").join(sig.alias("b"), "k").where("a.vec_id < b.vec_id").select(F.col("a.vec_id").alias("x"), F.col("b.vec_id").alias("y")).distinct()
+    v = _vectors(vec)
+    return cand.join(v.toDF("x", "ex"), "x").join(v.toDF("y", "ey"), "y").select("x", "y", _dot("ex", "ey").alias("cos")).where(F.col("cos") >= min_cos)
 
 
 def emb_cos(spark: SparkSession, d: str, min_cos: float = 0.4) -> Graph:

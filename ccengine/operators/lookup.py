@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ccengine.scratch import stage_for_one_plan
+
 
 def owner(id_col: Column, n: int, p: int, kind: str = "block") -> Column:
     """Which of p owners keeps an id of 0..n-1: block, cyclic or hash."""
@@ -35,7 +37,8 @@ def gather(keys: DataFrame, key: str, values: DataFrame, out: str, hot_factor: f
     Plain: one equi-join, its skew left to adaptive execution. dedupe: each distinct key is
     asked for once and the answers are joined back. hot_factor > 0: keys asked for more than
     hot_factor times the fair share of a partition (at most max_hot of them) are answered by a
-    broadcast, the rest by a shuffle. All three give the same rows.
+    broadcast, the rest by a shuffle; the keys and the hot ones are stored first, since they are
+    read several times and may be a whole round's plan. All three give the same rows.
     """
     v = values.select(F.col("id").alias("_id"), F.col("val").alias(out))
     if dedupe:
@@ -44,7 +47,8 @@ def gather(keys: DataFrame, key: str, values: DataFrame, out: str, hot_factor: f
     if hot_factor <= 0:
         return keys.join(v, F.col(key) == F.col("_id")).drop("_id")
     parts = int(keys.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    hot = hot_keys(keys.select(F.col(key).alias("_h")), "_h", hot_factor, parts, max_hot)
+    keys = stage_for_one_plan(keys, "keys")
+    hot = stage_for_one_plan(hot_keys(keys.select(F.col(key).alias("_h")), "_h", hot_factor, parts, max_hot), "hot")
     hot_values = F.broadcast(v.join(F.broadcast(hot), F.col("_id") == F.col("_h"), "left_semi"))
     cold = keys.join(F.broadcast(hot), F.col(key) == F.col("_h"), "left_anti")
     near = keys.join(hot_values, F.col(key) == F.col("_id")).drop("_id")

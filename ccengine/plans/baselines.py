@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ccengine.config import CCConfig, CCResult
+from ccengine.config import CCConfig, CCResult, NotConverged
 from ccengine.operators.graph import Graph, degrees
 from ccengine.operators.linalg import choose_mxv
 from ccengine.plans.classic_hook import conditional_hook
@@ -130,7 +130,8 @@ def recursive_sql_cc(graph: Graph, max_depth: int = 6) -> CCResult:
     """Labels by Spark's recursive SQL with a depth column; only for tiny graphs of small diameter.
 
     Recursion has UNION ALL only, so walks are never merged and their number explodes; raise
-    max_depth to the diameter at most.
+    max_depth to the diameter at most. If an edge is left between two labels, the depth was
+    not enough and NotConverged is raised.
     """
     spark = graph.edges.sparkSession
     graph.vertices.createOrReplaceTempView("_rec_v")
@@ -142,4 +143,8 @@ def recursive_sql_cc(graph: Graph, max_depth: int = 6) -> CCResult:
         SELECT w.root, e.dst, w.depth + 1 FROM walk w JOIN _rec_e e ON e.src = w.id
         WHERE w.depth < {int(max_depth)} AND w.root < e.dst)
       SELECT id, min(root) AS component FROM walk GROUP BY id"""
-    return CCResult(spark.sql(sql), max_depth)
+    labels = stage(spark.sql(sql), "labels")
+    across = graph.edges.join(labels.toDF("src", "a"), "src").join(labels.toDF("dst", "b"), "dst").where("a <> b")
+    if across.limit(1).count():
+        raise NotConverged("recursive_sql_cc", [{"round": k + 1} for k in range(max_depth)])
+    return CCResult(labels, max_depth)

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ccengine.config import CCConfig, NotConverged
 from ccengine.operators.graph import Graph
-from ccengine.scratch import drop, stage
+from ccengine.scratch import drop, free_passing, stage
 
 MAX_BUCKETS = 100_000
 
@@ -22,6 +22,7 @@ def settle(df: DataFrame, cfg: CCConfig, stats: dict[str, Column], name: str = "
     seen = Observation()
     watched = df.observe(seen, *[c.alias(k) for k, c in stats.items()])
     out = stage(watched, name, "id" if cfg.buckets else None, cfg.buckets or 0)
+    free_passing()
     return out, {k: v or 0 for k, v in seen.get.items()}
 
 

@@ -46,7 +46,7 @@ def _labels(method: str, graph: str, cfg: CCConfig, kw: dict, spark: SparkSessio
     return label_query(method, graph, cfg, spark, d, **kw)
 
 
-ALL = [g for g in GRAPHS if g != "emb_cos03"]
+ALL = list(GRAPHS)
 for g in ALL:
     add_labels("grand_hook", "grand_hook", g)
 for g in ALL:
@@ -55,12 +55,19 @@ for g in ("order_part_q50", "page_href"):
     add_labels("star_hook_strict", "star_hook", g, with_options(first_round="strict"))
     add_labels("star_hook_dense", "star_hook", g, with_options(first_round="dense", use_sparsity=False))
     add_labels("star_hook_tie_max", "star_hook", g, with_options(tie="max"))
+    add_labels("star_hook_tie_any", "star_hook", g, with_options(tie="any"))
+    add_labels("star_hook_all_targets", "star_hook", g, with_options(lemma2=False))
+    add_labels("star_hook_premask", "star_hook", g, with_options(mask_mode="pre"))
     add_labels("star_hook_postmask", "star_hook", g, with_options(mask_mode="post"))
     for m in ("classic_hook", "conditional_hook", "hybrid_peel", "alternating_stars", "serial_union"):
         add_labels(m, m, g)
     add_labels("frontier_pull", "frontier_propagate", g, with_options(direction="pull"))
     add_labels("frontier_push", "frontier_propagate", g, with_options(direction="push"))
     add_labels("frontier_auto", "frontier_propagate", g, with_options(direction="auto"))
+for g in ("conversation", "customer_block", "event_session_6h"):
+    for m in ("classic_hook", "conditional_hook", "hybrid_peel", "alternating_stars", "frontier_propagate"):
+        add_labels(m, m, g)
+add_labels("pull", "grand_hook", "event_session_6h", with_options(direction="pull"))
 for g in ("order_part_q50", "event_session_6h"):
     add_labels("stochastic", "grand_hook", g, with_options(hooks=frozenset({"stochastic"})))
     add_labels("aggressive", "grand_hook", g, with_options(hooks=frozenset({"aggressive"})))
@@ -133,6 +140,8 @@ _NN = "nn AS (SELECT a id, min(b) val FROM e GROUP BY a)"
 add_on("step_mxv_order_part_q50", nearest, f"{_B}, {_NN} SELECT id, val FROM nn")
 add_on("step_mxv_max_order_part_q50", lambda g: la.mxv(la.matrix(g.edges), ident(g), la.SECOND_MAX), f"{_B} SELECT a AS id, max(b) AS val FROM e GROUP BY a")
 add_on("step_mxv_plus_times_order_part_q50", lambda g: la.mxv(la.matrix(g.edges).withColumn("val", F.col("col") % 7), ident(g), la.PLUS_TIMES), f"{_B} SELECT a AS id, sum((b % 7) * b)::BIGINT AS val FROM e GROUP BY a")
+add_on("step_mxv_or_and_order_part_q50", lambda g: la.mxv(la.matrix(g.edges).withColumn("val", F.col("col") % 3 == 0), g.vertices.select("id", (F.col("id") % 2 == 0).alias("val")), la.OR_AND), f"{_B} SELECT a AS id, bool_or(b % 3 = 0 AND b % 2 = 0) AS val FROM e GROUP BY a")
+add_on("step_mxv_any_order_part_q50", lambda g: la.mxv(la.matrix(g.edges), g.vertices.select("id", F.lit(1).cast("long").alias("val")), la.SECOND_ANY), f"{_B} SELECT a AS id, 1::BIGINT AS val FROM e GROUP BY a")
 add_on("step_mxv_masked_order_part_q50", lambda g: la.mxv(la.matrix(g.edges), ident(g), mask=small(g)), f"{_B}, {_NN} SELECT id, val FROM nn WHERE id % 3 = 0")
 add_on("step_mxv_complement_order_part_q50", lambda g: la.mxv(la.matrix(g.edges), ident(g), mask=small(g), complement=True), f"{_B}, {_NN} SELECT id, val FROM nn WHERE id % 3 <> 0")
 add_on("step_mxv_postmask_order_part_q50", lambda g: la.mxv(la.matrix(g.edges), ident(g), mask=small(g), mask_mode="post"), f"{_B}, {_NN} SELECT id, val FROM nn WHERE id % 3 = 0")

@@ -89,6 +89,22 @@ def stage(df: DataFrame, name: str = "t", bucket_by: str | None = None, buckets:
     return out
 
 
+_passing: list[DataFrame] = []
+
+
+def stage_for_one_plan(df: DataFrame, name: str = "t") -> DataFrame:
+    """stage() of a part that a plan reads several times; free_passing() removes it once that plan was run."""
+    out = stage(df, name)
+    _passing.append(out)
+    return out
+
+
+def free_passing() -> None:
+    """Remove the parts that plans run so far have staged for themselves."""
+    while _passing:
+        drop(_passing.pop())
+
+
 def drop(df: DataFrame | None) -> None:
     """Remove what stage() wrote for df; other frames are left alone."""
     path = getattr(df, "staged_path", None)

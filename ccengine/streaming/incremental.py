@@ -46,6 +46,7 @@ class IncrementalComponents:
         self.version = base
         old = self.labels()
         edges = batch.select(F.col("src").cast("long"), F.col("dst").cast("long"))
+        self.dropped_nulls += edges.where("src is null or dst is null").count()
         ends = edges.select(F.explode(F.array("src", "dst")).alias("id")).where("id is not null").distinct()
         every = old.unionByName(ends.join(old, "id", "left_anti").select("id", F.col("id").alias("component")))
         a, b = every.toDF("src", "a"), every.toDF("dst", "b")

@@ -213,6 +213,8 @@ def test_audits_of_retirement(batch):
 def test_recursive_sql(spark):
     e, i = HAND["P9"]
     assert labels(recursive_sql_cc(make(spark, e, i), 9).labels) == union_find(e, i)
+    with pytest.raises(NotConverged):
+        recursive_sql_cc(make(spark, *HAND["path8"]), 4)
 
 
 def test_plan_stays_in_the_engine(batch):
@@ -244,9 +246,30 @@ def test_bucketed_edges_do_not_move(spark):
     assert text.count("Exchange hashpartitioning") == 1
     drop(edges)
     drop(state)
+    want = union_find(*random_batch(seed=9, graphs=10))
+    for method in (grand_hook, star_hook):  # above bucket_rows the number of buckets follows from the edges
+        assert labels(method(g, with_options(bucket_rows=100)).labels) == want
     assert labels(grand_hook(g, with_options(buckets=4)).labels) == union_find(*random_batch(seed=9, graphs=10))
 
 
+def test_sparse_rounds_push_and_states_are_freed(spark):
+    """Late rounds of a graph that mostly rests take the sparse product, and no round's table is left behind."""
+    import pathlib
+
+    from ccengine.scratch import root
+
+    here = pathlib.Path(root(spark).removeprefix("file://")) / "ccengine"
+    g = make(spark, [(i, i + 1) for i in range(120)] + [(1000 + 2 * i, 1001 + 2 * i) for i in range(900)])
+    before = set(here.iterdir()) if here.exists() else set()
+    r = grand_hook(g)
+    assert any(t["push"] for t in r.trace) and not r.trace[0]["push"]
+    assert r.labels.where("id between 0 and 120 and component <> 0").count() == 0
+    assert len(set(here.iterdir()) - before) == 1  # the last state, which the labels read
+    before = set(here.iterdir())
+    hot = grand_hook(g, with_options(hot_factor=0.5))
+    assert hot.labels.exceptAll(r.labels).count() == 0 and len(set(here.iterdir()) - before) == 1
+
+
 def test_long_path_needs_few_rounds(spark):
     edges = [(i, i + 1) for i in range(299)]
     g = make(spark, edges)

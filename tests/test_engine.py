@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 import __spark_entry__ as entry
 from ccengine import clustering as mcl
 from ccengine.functions import cost, metrics
-from ccengine.graphs.builders import GRAPHS, hyperplane_pairs, load_table
+from ccengine.graphs.builders import GRAPHS, cosine_pairs, hyperplane_pairs, load_table
 from ccengine.operators import linalg as la
 from ccengine.operators.graph import assign_vertex_ids, graph_from_edges
 from ccengine.operators.lookup import gather, requests_per_owner
@@ -141,7 +141,9 @@ def test_markov_clustering(spark):
 def test_hyperplanes_find_most_close_pairs(spark, sf):
     v = load_table(spark, sf, "embeddings")
     want = GRAPHS["emb_cos04"](spark, sf).edges.count() / 2
-    assert hyperplane_pairs(v, 0.4, tables=24, bits=6).count() >= 0.6 * want
+    assert hyperplane_pairs(v, 0.4).count() >= 0.9 * want
+    with pytest.raises(ValueError):
+        cosine_pairs(v, 0.4, max_rows=100)
 
 
 def test_streams(spark, sf, tmp_path):
@@ -196,3 +198,13 @@ def test_graphs_that_break_an_unguarded_first_round(spark, graph):
 
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
+
+
+def test_volumes_of_a_plan_and_a_run(spark):
+    e = spark.range(1000).select((F.col("id") % 10).alias("k"), "id").repartition(4)
+    seen = metrics.exchange_volume(e.groupBy("k").agg(F.max("id")))
+    wide = [x for x in seen if x["exchange"] == "shuffle"]
+    assert len(wide) == 2 and sorted(x["rows"] for x in wide)[1] == 1000 and all(x["bytes"] > 0 and x["words"] == x["bytes"] // 8 and x["messages"] >= 4 for x in wide)
+    result, stages = metrics.run_volume(spark, lambda: connected_components(graph_from_edges(spark.createDataFrame([(i, i + 1) for i in range(50)], "src long, dst long"))).labels.count())
+    total = metrics.volume_total(stages)
+    assert result == 51 and total["stages"] == len(stages) > 0 and total["shuffle_rows"] >= 100 and total["shuffle_bytes"] > 0
