@@ -27,26 +27,81 @@ PHRASES = {
 }
 
 _O, _C = "<<beginOptional>>", "<<endOptional>>"
-_WHAT = f"{_O}<<var;name=work;words=0-6>>{_C}"
 
-# Public license wording with optional and replaceable regions.
+
+def _opt(text: str) -> str:
+    return f"{_O}{text}{_C}"
+
+
+def _any(low: int, high: int) -> str:
+    return f"<<var;name=any;words={low}-{high}>>"
+
+
+_TERMS = f"{_opt('the terms of')} {_opt('the')}"
+_HOLDER = _any(1, 8)
+
+# The wording of public licenses, whole, with their optional and replaceable regions.
+_AS_IS = f"""THIS SOFTWARE IS PROVIDED BY {_HOLDER} AS IS AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE
+IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL {_HOLDER} BE LIABLE FOR
+ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE
+GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN
+CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED
+OF THE POSSIBILITY OF SUCH DAMAGE."""
+_BSD = f"""Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions
+are met: {_opt('1.')} Redistributions of source code must retain the above copyright notice, this list of conditions and the following
+disclaimer. {_opt('2.')} Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following
+disclaimer in the documentation and/or other materials provided with the distribution."""
+_GRANT = f"""Permission is hereby granted, free of charge, to any person obtaining a copy of this software and {_opt('associated')} documentation
+files (the Software), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge,
+publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so"""
+_NO_WARRANTY = f"""THE SOFTWARE IS PROVIDED AS IS, WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF
+MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL {_HOLDER} BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER
+LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER
+DEALINGS IN THE SOFTWARE."""
+_ISC_WARRANTY = f"""THE SOFTWARE IS PROVIDED AS IS AND {_HOLDER} DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED
+WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL {_HOLDER} BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES
+OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION,
+ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE."""
+
+
+def _gnu(kind: str, version: str, later: bool) -> str:
+    """Notice of a GNU license of one version, with or without the words that admit later ones."""
+    which = f"either version {version} of the License, or (at your option) any later version" if later else f"{_opt('only')} version {version} of the License"
+    return f"""is free software {_opt(':')} you can redistribute it and/or modify it under the terms of the GNU {kind} General Public License
+as published by the Free Software Foundation {which}"""
+
+
 TEMPLATES = [
-    ("mit", f"Permission is hereby granted, free of charge, to any person obtaining a copy of this software and {_O}associated{_C} documentation files (the Software), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software{_O}, and to permit persons to whom the Software is furnished to do so{_C}"),
-    ("mit", f"{_O}This <<var;name=work;words=1-4>> is{_C} released under {_O}the terms of{_C} {_O}the{_C} MIT License"),
-    ("mit", f"licensed under {_O}the terms of{_C} {_O}the{_C} MIT License"),
-    ("isc", f"Permission to use, copy, modify, and{_O}/or{_C} distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies"),
-    ("bsd", f"Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: {_O}1.{_C} Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. {_O}2.{_C} Redistributions in binary form must reproduce the above copyright notice"),
-    ("apache-2", f"Licensed under the Apache License, Version 2{_O}.0{_C} {_O}(the License); you may not use this file except in compliance with the License{_C}"),
-    ("apache-2", f"released under {_O}the terms of{_C} {_O}the{_C} Apache License {_O}Version{_C} 2{_O}.0{_C}"),
-    ("gpl", f"is free software{_O}:{_C} you can redistribute it and/or modify it under the terms of the GNU {_O}<<var;name=kind;words=1-2>>{_C} General Public License as published by the Free Software Foundation"),
-    ("gpl", f"{_O}released{_C} {_O}licensed{_C} under {_O}the terms of{_C} the GNU {_O}<<var;name=kind;words=1-2>>{_C} General Public License {_O}version <<var;name=version;words=1-2>>{_C}"),
-    ("mpl", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0"),
-    ("cc-by", f"licensed under a Creative Commons Attribution {_O}<<var;name=version;words=0-4>>{_C} License"),
-    ("cc-by-sa", f"licensed under a Creative Commons Attribution-ShareAlike {_O}<<var;name=version;words=0-4>>{_C} License"),
-    ("cc-by-nc", f"licensed under a Creative Commons Attribution-NonCommercial {_O}<<var;name=version;words=0-4>>{_C} License"),
-    ("cc-by-nc", f"{_O}licensed under{_C} CC BY NC {_O}SA{_C} {_O}ND{_C} {_O}<<var;name=version;words=1-2>>{_C}"),
-    ("unlicense", "This is free and unencumbered software released into the public domain"),
-    ("public-domain", f"{_WHAT} dedicated to the public domain"),
+    ("mit", f"{_GRANT}, subject to the following conditions: The above copyright notice and this permission notice {_opt('(including the next paragraph)')} shall be included in all copies or substantial portions of the Software. {_NO_WARRANTY}"),
+    ("mit-0", f"{_GRANT}. {_NO_WARRANTY}"),
+    ("isc", f"Permission to use, copy, modify, and {_opt('/or')} distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. {_ISC_WARRANTY}"),
+    ("0bsd", f"Permission to use, copy, modify, and {_opt('/or')} distribute this software for any purpose with or without fee is hereby granted. {_ISC_WARRANTY}"),
+    ("bsd-2-clause", f"{_BSD} {_AS_IS}"),
+    ("bsd-3-clause", f"{_BSD} {_opt('3.')} Neither the name of {_HOLDER} nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission. {_AS_IS}"),
+    ("zlib", f"This software is provided as-is, without any express or implied warranty. In no event will {_HOLDER} be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: {_opt('1.')} The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. {_opt('2.')} Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. {_opt('3.')} This notice may not be removed or altered from any source distribution."),
+    ("unlicense", f"This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means. In jurisdictions that recognize copyright laws, the author or authors of this software dedicate any and all copyright interest in the software to the public domain. We make this dedication for the benefit of the public at large and to the detriment of our heirs and successors. We intend this dedication to be an overt act of relinquishment in perpetuity of all present and future rights to this software under copyright law. {_NO_WARRANTY}"),
+    ("apache-2", f"Licensed under the Apache License, Version 2.0 (the License); you may not use this {_any(1, 3)} except in compliance with the License. You may obtain a copy of the License at {_any(3, 9)} Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License."),
+    ("mpl-2.0", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at"),
+    *[(f"{name}-{v}-{'or-later' if later else 'only'}", _gnu(kind, v, later)) for name, kind, versions in (("gpl", "", ("2", "3")), ("lgpl", "Lesser", ("2.1", "3")), ("agpl", "Affero", ("3",))) for v in versions for later in (True, False)],
+    # short statements of a license
+    ("mit", f"{_opt('This ' + _any(1, 4) + ' is')} released under {_TERMS} MIT License"),
+    ("mit", f"licensed under {_TERMS} MIT License"),
+    ("apache-2", f"licensed under {_TERMS} Apache License, Version 2{_opt('.0')}"),
+    ("apache-2", f"released under {_TERMS} Apache License {_opt('Version')} 2{_opt('.0')}"),
+    ("gpl", f"{_opt('released')} {_opt('licensed')} under {_opt('the terms of')} the GNU General Public License"),
+    ("gpl-2", f"GNU General Public License {_opt(',')} version 2"),
+    ("gpl-3", f"GNU General Public License {_opt(',')} version 3"),
+    ("lgpl", f"{_opt('released')} {_opt('licensed')} under {_opt('the terms of')} the GNU Lesser General Public License"),
+    ("agpl", f"{_opt('released')} {_opt('licensed')} under {_opt('the terms of')} the GNU Affero General Public License"),
+    ("cc-by", f"licensed under a Creative Commons Attribution {_opt(_any(0, 4))} License"),
+    ("cc-by-sa", f"licensed under a Creative Commons Attribution-ShareAlike {_opt(_any(0, 4))} License"),
+    ("cc-by-nc", f"licensed under a Creative Commons Attribution-NonCommercial {_opt(_any(0, 4))} License"),
+    ("cc-by-nc", f"{_opt('licensed under')} CC BY NC {_opt(_any(1, 2))}"),
+    ("cc-by-nc-sa", "CC BY NC SA"),
+    ("cc-by-nc-nd", "CC BY NC ND"),
+    ("cc0", f"{_opt('released under')} CC0 1.0 {_opt('Universal')}"),
+    ("public-domain", "dedicated to the public domain"),
+    *[(label, f"SPDX-License-Identifier: {name}") for label, name in (("mit", "MIT"), ("apache-2", "Apache-2.0"), ("bsd-2-clause", "BSD-2-Clause"), ("bsd-3-clause", "BSD-3-Clause"), ("isc", "ISC"), ("mpl-2.0", "MPL-2.0"), ("gpl-2", "GPL-2.0"), ("gpl-3", "GPL-3.0"), ("cc0", "CC0-1.0"))],
 ]
 
 _SPACE = bytes(c if 0x30 <= c <= 0x39 or 0x61 <= c <= 0x7A or c >= 0x80 else 0x20 for c in range(256))

@@ -124,9 +124,59 @@ def test_template_markup():
     for broken in ("<<beginOptional>>x", "<<beginOptional>>x<<endOptional>>"):
         with pytest.raises(ValueError):
             license_templates.compile_template("t", broken)
-    text = license_templates.TEMPLATES[0][1]
-    plain = "".join(p for p in license_templates._MARKUP.split(text) if not p.startswith(("beginO", "endO", "var;")))
-    assert license_templates.scan_text(plain.encode(), [license_templates.compile_template(*x) for x in license_templates.TEMPLATES], {})[5] == "mit"
+
+
+def spelt(parts, full):
+    """Words of a parsed template, with or without what may be left out; True marks words that must stand."""
+    out = []
+    for p in parts:
+        if isinstance(p, str):
+            out.append((p, True))
+        elif isinstance(p, list):
+            out += [(w, False) for w, _ in spelt(p, full)] if full else []
+        else:
+            out += [(f"any{n}", False) for n in range(p[1] if full else p[0])]
+    return out
+
+
+def test_whole_wordings_and_one_word_off():
+    """Every template is found in its own wording, with and without its optional regions, and not if any mandatory word is another."""
+    automata = {n: license_templates.compile_template(*t) for n, t in enumerate(license_templates.TEMPLATES)}
+    every = list(automata.values())
+    found = lambda words, a: license_templates.scan_text(" ".join(words).encode(), a, {})[5].split(",")
+    long = {}
+    for n, (label, source) in enumerate(license_templates.TEMPLATES):
+        for full in (True, False):
+            words = spelt(brute.parsed(source), full)
+            text = [w for w, _ in words]
+            assert label in found(["before", *text, "after"], every), label
+            for at in [i for i, (_, must) in enumerate(words) if must]:
+                assert found([*text[:at], "zzz", *text[at + 1 :]], [automata[n]]) == [""], (label, text[at])
+        long[label, n] = len(text)
+    for name, least in {"mit": 150, "isc": 100, "bsd-2-clause": 170, "bsd-3-clause": 200, "apache-2": 80, "zlib": 120, "unlicense": 180}.items():
+        assert max(v for (label, _), v in long.items() if label == name) >= least
+    two, three = (" ".join(w for w, _ in spelt(brute.parsed(dict(license_templates.TEMPLATES)[x]), False)) for x in ("bsd-2-clause", "bsd-3-clause"))
+    assert found([two], every) == ["bsd-2-clause"] and found([three], every) == ["bsd-3-clause"]
+
+
+def test_license_labels_against_plain_matching(spark, sf, documents):
+    """labels and score of a table and of made-up texts, by trying every template at every word."""
+    pairs = [(label, brute.parsed(t)) for label, t in license_templates.TEMPLATES]
+    r = random.Random(7)
+    made = []
+    for n in range(60):
+        words = []
+        for _ in range(r.randint(1, 4)):
+            mine = [w for w, _ in spelt(r.choice(pairs)[1], r.random() < 0.5)]
+            if r.random() < 0.3:
+                mine[r.randrange(len(mine))] = "other"
+            words += [*[f"x{r.randrange(9)}" for _ in range(r.randint(0, 5))], *mine[: r.choice((len(mine), r.randint(1, len(mine))))]]
+        made.append((10**6 + n, " ".join(words)))
+    got = {x.doc_id: x.license for x in license_templates.scan_documents(spark.createDataFrame([*documents, *made], "doc_id long, text string")).collect()}
+    for i, t in [*documents, *made]:
+        labels, score = brute.templates(t, pairs)
+        assert got[i].labels == labels and abs(got[i].score - score) < 1e-12, i
+    assert {x for _, t in made for x in got[_].labels.split(",")} > {"mit", "gpl"}
 
 
 # 2 -------------------------------------------------------------------------------------------
@@ -333,6 +383,25 @@ def test_pieces_agree_with_the_library_on_decoding(spark, sf, vocabulary):
         assert sp.decode(r.ids) == r.text and nbest_pieces.decode(sp.encode(r.text), vocabulary.surface) == r.text
 
 
+def test_pieces_against_whole_text_search(spark, sf, documents, vocabulary):
+    """Best ids and the three best scores of a table's texts, by a search that knows nothing of words."""
+    v = vocabulary
+    pieces = {p: x for p, x in v.prefixes.items() if x}
+    some = [(i, t) for i, t in documents if len(t or "") <= 1500] + [(10**6, "a \u2581b  c"), (10**6 + 1, "\u65e5\u672c \u00e9\n\nx \U0001f600."), (10**6 + 2, " lead, and trail "), (10**6 + 3, None)]
+    rows = {r.doc_id: r for r in nbest_pieces.segment(spark.createDataFrame(some, "doc_id long, text string")).collect()}
+    assert len(some) > 50
+    for i, t in some:
+        want = brute.k_best(t, pieces, v.byte_ids, v.byte_score, 3)
+        r = rows[i]
+        got = [r.score, *[a.score for a in r.alternatives]]
+        assert len(got) == len(want) and all(abs(x - y) < 1e-6 for x, (y, _) in zip(got, want, strict=True)), i
+        lists = [list(r.ids), *[nbest_pieces.with_edits(list(r.ids), [(e["at"], e["length"], e["ids"]) for e in a.edits]) for a in r.alternatives]]
+        gaps = [abs(x[0] - y[0]) for x, y in itertools.pairwise(want)]
+        for n, ids in enumerate(lists):  # where no other segmentation scores alike, the ids are the same
+            if all(g > 1e-6 for g in gaps[max(0, n - 1) : n + 1]) and (n < 2 or n + 1 < len(want)):
+                assert tuple(ids) == want[n][1], (i, n)
+
+
 # 5 -------------------------------------------------------------------------------------------
 
 

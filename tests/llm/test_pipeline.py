@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
+import random
+from collections import Counter
+
 import corpus_pipeline
+from ccengine.llm import nbest_pieces
 from tests.llm import brute
 
 
@@ -39,6 +43,41 @@ def test_stages(spark, sf, tmp_path):
     assert sorted(map(tuple, whole.select("doc_id", "n_pieces", "ids_hash").collect())) == sorted(map(tuple, docs.select("doc_id", "n_pieces", "ids_hash").collect()))
 
 
+def test_run_against_plain_python(spark, sf, tmp_path):
+    """run() on a small table with planted lines, passages and copies, against stages in plain Python that share no code with it."""
+    r = random.Random(5)
+    said = lambda n: " ".join(f"w{r.randrange(5000)}" for _ in range(n))
+    rows = [(x.doc_id, x.text, x.lang, x.source) for x in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    top = max(i for i, *_ in rows) + 1
+    base, passage, menu = said(200).split(), "\n".join(said(12) for _ in range(4)), "home and news and all that every page of this host says"
+    rows += [(top + n, said(60) + (f"\n{menu}" if n < 14 else ""), "en", "src0") for n in range(20)]
+    rows += [(top + 30 + n, f"{said(40)}\n{passage}\n{said(40)}", "en", "src1") for n in range(5)]
+    rows += [(top + 40 + n, " ".join([*base[:50], f"m{n}", *base[51:]]), "en", "src2") for n in range(12)]  # near copies
+    rows += [(top + 60 + n, " ".join(base[: 200 - 12 * n]), "en", "src3") for n in range(6)]  # nearer and farther
+    rows += [(top + 70, "", "en", "src4"), (top + 71, None, "en", "src4"), (top + 72, said(80), None, None), (top + 73, "a b c " * 30, "en", "src4")]
+    table = spark.createDataFrame([(*x, len(x[1] or "")) for x in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    table.write.parquet(str(tmp_path / "documents.parquet"))
+    kept = brute.quality([(i, t, s) for i, t, _, s in rows])
+    assert len(kept) < len(rows) and all(menu not in t for _, t, _ in kept)
+    cut = brute.passages([(i, t) for i, t, _ in kept])
+    kept = [(i, "\n".join(x for n, x in enumerate(t.split("\n")) if n not in set(cut[i])) if cut[i] else t, s) for i, t, s in kept]
+    assert sum(map(bool, cut.values())) >= 4
+    alone = brute.near_groups(kept)
+    assert len(alone) <= len(kept) - 14
+    v = nbest_pieces.load_vocabulary()
+    pieces = {p: x for p, x in v.prefixes.items() if x}
+    short = {i: t for i, t, _ in alone if len(t) <= 3000}
+    best = {i: brute.k_best(t, pieces, v.byte_ids, v.byte_score, 3) for i, t in short.items()}
+    want = Counter(i for i, _, _ in brute.poisson(alone))
+    got = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    assert Counter(x.doc_id for x in got) == want
+    assert all(x.round_trip for x in got) and len(short) > 0.8 * len(alone)
+    for x in got:
+        if x.doc_id in short:
+            scores = [s for s, _ in best[x.doc_id]]
+            assert all(abs(a - b) < 1e-6 for a, b in zip([x.best_score, *x.other_scores], scores, strict=True)), x.doc_id
+
+
 def test_boilerplate_goes_from_large_hosts(spark):
     """A line in 12 of a host's 200 texts, and one in 10 of them."""
     line, rare = "subscribe to our letter and never miss a page", "a line that ten pages of the host share"
