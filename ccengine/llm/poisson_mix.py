@@ -4,6 +4,8 @@ Each source has a mean repetition rate: its target share of the corpus divided b
 now. A document's number of copies is the inverse Poisson distribution at a uniform number
 seeded by its id, so it does not depend on partitions or retries. Rates above RATE_STEP are
 drawn as sums of independent parts, which keeps the distribution exact without underflow.
+There is no bound on rates: parts and copies are counted as 64-bit numbers and listed in
+steps of STEP, so a source of a few bytes in a large corpus makes many rows but never a long array.
 """
 
 from __future__ import annotations
@@ -13,7 +15,7 @@ from pyspark.sql import functions as F
 
 from ccengine.llm.text import free_name, hex_number
 
-RATE_STEP = 50.0
+RATE_STEP, STEP = 50.0, 10_000
 MAX_BROADCAST_SOURCES = 20_000  # a rate row has at most some 2 kB, so at most 40 MB are broadcast
 
 
@@ -35,6 +37,16 @@ def poisson_cdf(rate: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), last), start, add)["a"]
 
 
+def steps(n: Column) -> Column:
+    """Arrays of up to STEP numbers that together are 1 to n are told by their place: 0, 1, ... (n at least 1)."""
+    return F.sequence(F.lit(0).cast("long"), F.floor((n - 1) / STEP).cast("long"))
+
+
+def step_numbers(place: Column, n: Column) -> Column:
+    """The numbers of one such array."""
+    return F.sequence(place * STEP + 1, F.least(n, (place + 1) * STEP))
+
+
 def source_rates(docs: DataFrame, source: str = "source", text: str = "text", weights: dict[str, float] | None = None) -> DataFrame:
     """(_src, _rate, _parts, _cdf) of each source; sizes are UTF-8 bytes of whole texts.
 
@@ -50,7 +62,7 @@ def source_rates(docs: DataFrame, source: str = "source", text: str = "text", we
     total = size.agg(F.sum("_b").alias("_tb"), F.sum("_w").alias("_tw"))
     r = size.join(F.broadcast(total))  # one row
     rate = F.when((F.col("_b") > 0) & (F.col("_tw") > 0), F.col("_w") / F.col("_tw") * F.col("_tb") / F.col("_b")).otherwise(0.0)
-    r = r.select("_src", rate.alias("_rate")).withColumn("_parts", F.greatest(F.lit(1), F.ceil(F.col("_rate") / RATE_STEP)).cast("int"))
+    r = r.select("_src", rate.alias("_rate")).withColumn("_parts", F.greatest(F.lit(1), F.ceil(F.col("_rate") / RATE_STEP)).cast("long"))
     return r.withColumn("_cdf", F.when(F.col("_rate") > 0, poisson_cdf(F.col("_rate") / F.col("_parts"))))
 
 
@@ -69,8 +81,11 @@ def mix(docs: DataFrame, weights: dict[str, float] | None = None, seed: int = 1,
     draw = lambda k: F.size(F.filter(cdf, lambda c: c <= uniform(F.lit(str(seed)), F.lit("copies"), F.col("_id"), k.cast("string"))))
     one = F.col("_u")
     j = j.withColumn("_u", uniform(F.lit(str(seed)), F.lit("copies"), F.col("_id"), F.lit("1")))
-    n = F.when(F.col("_parts") == 1, F.size(F.filter(cdf, lambda c: c <= one))).otherwise(F.aggregate(F.sequence(F.lit(1), F.col("_parts")), F.lit(0), lambda a, k: a + draw(k)))
-    j = j.withColumn("_n", n).drop("_cdf", "_u").where("_n > 0").withColumn("_c", F.explode(F.sequence(F.lit(1), F.col("_n"))))
+    zero, parts = F.lit(0).cast("long"), F.col("_parts")
+    many_draws = F.aggregate(steps(parts), zero, lambda a, p: a + F.aggregate(step_numbers(p, parts), zero, lambda b, k: b + draw(k)))
+    n = F.when(parts == 1, F.size(F.filter(cdf, lambda c: c <= one)).cast("long")).otherwise(many_draws)
+    j = j.withColumn("_n", n).drop("_cdf", "_u").where("_n > 0")
+    j = j.withColumn("_s", F.explode(steps(F.col("_n")))).withColumn("_c", F.explode(step_numbers(F.col("_s"), F.col("_n"))))
     key = hex_number(F.md5(F.concat_ws(":", F.lit(str(seed)), F.lit("place"), "_id", F.col("_c").cast("string"))))
     taken = docs.columns
     out = j.select("_row.*", F.col("_c").cast("long").alias(free_name(taken, "copy_no")), F.col("_n").cast("long").alias(free_name(taken, "n_copies")), key.alias(k := free_name(taken, "shuffle_key")))

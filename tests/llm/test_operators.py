@@ -517,6 +517,9 @@ def test_poisson(spark, traps):
     c = poisson_mix.mix(rare).where("source = 'small' and copy_no = 1").collect()
     mean = sum(r.n_copies for r in c) / 20
     assert len(c) == 20 and abs(mean - 450.5) < 25  # a rate above RATE_STEP
+    tiny = spark.createDataFrame([(1, "a", "tiny"), (2, "b" * 4_000_000, "large")], "doc_id long, text string, source string")
+    few = poisson_mix.mix(tiny, shuffle=False).where("source = 'tiny'").agg(F.count("*"), F.min("copy_no"), F.max("copy_no"), F.count_distinct("copy_no"), F.max("n_copies")).first()
+    assert few[0] == few[2] == few[3] == few[4] and few[1] == 1 and abs(few[0] - 2_000_000) < 10_000  # far above one array's step
     same = poisson_mix.mix(docs.repartition(7)).exceptAll(poisson_mix.mix(docs))
     assert same.count() == 0
 
