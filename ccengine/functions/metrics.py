@@ -35,11 +35,11 @@ def retired_share(forest: DataFrame, rounds: int) -> DataFrame:
 def scope_counts(trace: list[dict[str, Any]], spark: SparkSession) -> DataFrame:
     """Vertices each step of the star method had to look at: (round, conditional, unconditional, shortcut, starcheck).
 
-    Conditional hooking touches the non-stars that the round before left; unconditional
-    hooking reads from the non-stars after conditional hooking; the shortcut and the star
+    Conditional hooking touches the non-stars that the round before left (none before the first,
+    where all are stars); unconditional hooking reads from the non-stars after conditional hooking; the shortcut and the star
     checks touch the non-stars after unconditional hooking.
     """
-    before, rows = None, []
+    before, rows = 0, []
     for t in trace:
         rows.append((t["round"], before, t["scope_conditional"], t["scope_unconditional"], t["scope_unconditional"]))
         before = t["scope_unconditional"]

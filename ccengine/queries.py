@@ -229,7 +229,7 @@ def rounds(spark: SparkSession, d: str) -> DataFrame:
 _UNROLL = {Q: 9, "event_session_6h": 8, "page_href": 8}  # star rounds the SQL unrolls, more than these graphs take
 for g in ("event_session_6h", Q, "page_href"):
     add(f"converged_share_star_hook_{g}", partial(converged, g), f"{sql.star_trace_sql(g, _UNROLL[g])} SELECT r::INT AS round, CASE WHEN over THEN n ELSE n - active END AS converged, round(CASE WHEN over THEN 100.0 ELSE 100.0 * (n - active) / n END, 6)::DOUBLE AS pct FROM trace")
-    add(f"scope_counts_star_hook_{g}", partial(scopes, g), f"{sql.star_trace_sql(g, _UNROLL[g])} SELECT r::INT AS round, lag(scope_u) OVER (ORDER BY r) AS conditional, scope_c AS unconditional, scope_u AS shortcut, scope_u AS starcheck FROM trace")
+    add(f"scope_counts_star_hook_{g}", partial(scopes, g), f"{sql.star_trace_sql(g, _UNROLL[g])} SELECT r::INT AS round, coalesce(lag(scope_u) OVER (ORDER BY r), 0) AS conditional, scope_c AS unconditional, scope_u AS shortcut, scope_u AS starcheck FROM trace")
     add(f"step_hooks_star_hook_{g}", partial(hooks, g), f"{sql.star_trace_sql(g, _UNROLL[g])} SELECT r::INT AS round, cond AS conditional, uncond AS unconditional, moved AS shortcut FROM trace")
 _ROUNDS = {Q: (9, 9, 16), "event_session_6h": (8, 8, 14), "conversation": (8, 8, 12)}
 add("rounds_by_method", rounds, " UNION ALL ".join(f"SELECT '{g}' AS graph, '{m}' AS method, ({text})::INT AS rounds" for g, n in _ROUNDS.items() for m, text in sql.rounds_sql(g, *n).items()))
