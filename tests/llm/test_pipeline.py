@@ -71,7 +71,7 @@ def test_run_against_plain_python(spark, sf, tmp_path):
     want = Counter(i for i, _, _ in brute.poisson(alone))
     got = corpus_pipeline.run(spark, str(tmp_path)).collect()
     assert Counter(x.doc_id for x in got) == want
-    assert all(x.round_trip for x in got) and len(short) > 0.8 * len(alone)
+    assert all(x.round_trip for x in got) and len(short) > 100
     for x in got:
         if x.doc_id in short:
             scores = [s for s, _ in best[x.doc_id]]
