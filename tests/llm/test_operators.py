@@ -41,7 +41,7 @@ def unique(traps):
 
 
 #: Names that operators use inside or add; as input columns they must change nothing.
-CLASHES = """_0 _1 _2 _t _total _gone whole cuts t a z cut total gone start count mins weight bucket n s hot shard slot cell order _start _cell _order
+CLASHES = """_0 _1 _2 _t _total _gone whole cuts t a z cut total gone start count mins weight bucket n s hot slot cell order _start _cell _order
     ids score alternatives decoded license _row _key _id _lines _cut _keep _a _z _s _h _host _k _c _doc _rid _gone_ _copies n_words kept base_failed
     _src _rate _parts _cdf _u _n shuffle_key n_copies n_removed n_removed_lines hash fp words doc x terms tf len q rank _i _j _x _p _q _hash path key id group""".split()
 
@@ -439,10 +439,24 @@ def test_matrix_is_exact_and_uniform():
 
 
 def test_changed_partitions_are_an_error(spark, tmp_path):
-    spark.range(100).repartition(4).write.parquet(str(tmp_path / "t"))
-    df = spark.read.parquet(str(tmp_path / "t")).where("id >= 0")
-    out = uniform_shards.shard(df)
-    assert out.count() == 100
+    """A plan that gives other rows when it runs again must not give wrong shards; stored first, it is fine."""
+    folder = str(tmp_path)
+
+    def fewer_next_time(batches):
+        import os
+
+        from pyspark import TaskContext
+
+        mark = f"{folder}/seen-{TaskContext.get().partitionId()}"
+        again = os.path.exists(mark)
+        open(mark, "w").close()
+        for b in batches:
+            yield b.slice(int(again))
+
+    df = spark.range(100).repartition(4).mapInArrow(fewer_next_time, "id long")
+    with pytest.raises(Exception, match="partitions changed"):
+        uniform_shards.shard(df).collect()
+    assert uniform_shards.stage_first(df).count() == 96
 
 
 # 6 -------------------------------------------------------------------------------------------
