@@ -355,13 +355,19 @@ def _ends(links: DataFrame) -> DataFrame:
     return links.select(F.explode(F.array("src", "dst")).alias("fp")).distinct()
 
 
+def across(links: DataFrame, lab: DataFrame) -> DataFrame:
+    """Those of links(src, dst) whose ends have different labels in lab(fp, group), or none."""
+    j = links.join(lab.toDF("src", "_p").hint("merge"), "src", "left").join(lab.toDF("dst", "_q").hint("merge"), "dst", "left")
+    return j.where(F.coalesce("_p", "src") != F.coalesce("_q", "dst")).select("src", "dst").distinct()
+
+
 def verified_edges(classes: DataFrame, docs: DataFrame, id_col: str, text: str, k: int, n_words: int, accept: int, min_sim: float, tables: int = TABLES, first: int = FIRST, crowd: int = CROWD) -> DataFrame:
     """Edges (src, dst) with the components that all candidate links with a Jaccard similarity of min_sim have.
 
     classes(fp, words, rep): a document id and text hash of each fingerprint. Of the first
-    pass, each fingerprint's link to its least neighbour is tried; all other links, of either
-    pass, only where they join two groups made so, thus a large group of near copies is not
-    compared pair by pair.
+    pass, each fingerprint's link to its least neighbour is tried, then the others where they
+    join two groups made so; thus a large group of near copies is not compared pair by pair. The
+    second pass has the groups that all links of the first make.
     """
     nodes = classes.select(F.col("fp").alias("id"), "words")
     one = stage(sampled_links(nodes.withColumn("group", F.col("id")), n_words, accept, range(min(first, tables)), crowd), "candidates")
@@ -369,15 +375,19 @@ def verified_edges(classes: DataFrame, docs: DataFrame, id_col: str, text: str,
     sets = sets_of(_ends(one), classes, docs, id_col, text, k)
     sure = stage(similar_links(least, sets, min_sim), "edges")
     lab = stage(grand_hook(graph_from_edges(sure)).labels.toDF("fp", "group"), "labels")
-    grouped = stage(nodes.join(lab.withColumnRenamed("fp", "id"), "id", "left").select("id", "words", F.coalesce("group", "id").alias("group")), "groups")
-    two = stage(sampled_links(grouped, n_words, accept, range(first, tables), crowd), "candidates") if tables > first else one.limit(0)
-    rest = one.join(least.toDF("src", "_low").hint("merge"), "src").where("dst <> _low").select("src", "dst").unionByName(two)
-    rest = rest.join(lab.toDF("src", "_p").hint("merge"), "src", "left").join(lab.toDF("dst", "_q").hint("merge"), "dst", "left")
-    rest = stage(rest.where(F.coalesce("_p", "src") != F.coalesce("_q", "dst")).select("src", "dst").distinct(), "across")
-    more = sets_of(_ends(rest).join(sets, "fp", "left_anti"), classes, docs, id_col, text, k)
-    edges = stage(sure.unionByName(similar_links(rest, sets.unionByName(more), min_sim)), "edges")
-    for used in (one, least, sets, sure, lab, grouped, two, rest, more):
+    rest = stage(across(one.join(least.toDF("src", "_low").hint("merge"), "src").where("dst <> _low").select("src", "dst"), lab), "across")
+    edges = stage(sure.unionByName(similar_links(rest, sets, min_sim)), "edges")
+    for used in (one, least, lab, rest, sure):
         drop(used)
+    if tables > first:
+        before, lab = edges, stage(grand_hook(graph_from_edges(edges)).labels.toDF("fp", "group"), "labels")
+        grouped = stage(nodes.join(lab.withColumnRenamed("fp", "id"), "id", "left").select("id", "words", F.coalesce("group", "id").alias("group")), "groups")
+        rest = stage(across(sampled_links(grouped, n_words, accept, range(first, tables), crowd), lab), "across")
+        more = sets_of(_ends(rest).join(sets, "fp", "left_anti"), classes, docs, id_col, text, k)
+        edges = stage(before.unionByName(similar_links(rest, sets.unionByName(more), min_sim)), "edges")
+        for used in (before, lab, grouped, rest, more):
+            drop(used)
+    drop(sets)
     return edges
 
 
