@@ -123,7 +123,7 @@ def doc_exact(spark: SparkSession, d: str) -> Graph:
     return graph_from_edges(_edges(docs.join(least, "h"), F.col("doc_id"), F.col("m")), docs.select("doc_id"))
 
 
-def doc_lines(spark: SparkSession, d: str, max_docs: int | None = 10) -> Graph:
+def doc_lines(spark: SparkSession, d: str, max_docs: int | None = None) -> Graph:
     """Documents that share a trimmed line of 20 characters or more found in 2 to max_docs documents (None: any number)."""
     docs = load_table(spark, d, "documents")
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("l")).select("doc_id", F.trim("l").alias("l")).where(F.length("l") >= 20).distinct()
@@ -138,7 +138,7 @@ def shingle_sets(docs: DataFrame, k: int = 5) -> DataFrame:
     return w.where(F.size("w") >= k).select("doc_id", F.explode(F.array_distinct(grams)).alias("s"))
 
 
-def doc_jaccard(spark: SparkSession, d: str, min_sim: float = 0.5, max_df: int | None = 50) -> Graph:
+def doc_jaccard(spark: SparkSession, d: str, min_sim: float = 0.5, max_df: int | None = None) -> Graph:
     """Documents whose sets of 5-word shingles (those in at most max_df documents; None: all) reach a Jaccard of min_sim."""
     docs = load_table(spark, d, "documents")
     if max_df is None:

@@ -25,13 +25,14 @@ GRAPH_SQL: dict[str, tuple[str, str]] = {
     "event_path": ("SELECT event_id a, lag(event_id) OVER (ORDER BY ts, event_id) b FROM events", "SELECT event_id id FROM events"),
     "conversation": ("SELECT 1000*conv_id+turn a, lag(1000*conv_id+turn) OVER (PARTITION BY conv_id ORDER BY turn) b FROM conversations", "SELECT 1000*conv_id+turn id FROM conversations"),
     "doc_exact": ("SELECT doc_id a, min(doc_id) OVER (PARTITION BY text) b FROM documents", "SELECT doc_id id FROM documents"),
-    "doc_lines": ("SELECT doc_id a, m b FROM (SELECT doc_id, min(doc_id) OVER w m, count(*) OVER w n FROM (SELECT DISTINCT doc_id, trim(l, ' ') l FROM (SELECT doc_id, unnest(string_split(text, chr(10))) l FROM documents)) WHERE length(l) >= 20 WINDOW w AS (PARTITION BY l)) WHERE n BETWEEN 2 AND 10", "SELECT doc_id id FROM documents"),
+    "doc_lines": ("SELECT doc_id a, m b FROM (SELECT doc_id, min(doc_id) OVER w m, count(*) OVER w n FROM (SELECT DISTINCT doc_id, trim(l, ' ') l FROM (SELECT doc_id, unnest(string_split(text, chr(10))) l FROM documents)) WHERE length(l) >= 20 WINDOW w AS (PARTITION BY l)) WHERE n > 1", "SELECT doc_id id FROM documents"),
     "doc_jaccard": ("""SELECT a, b FROM (WITH w AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda x: x <> '') w FROM documents),
         s AS (SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i+4], ' '))) s FROM w WHERE len(w) >= 5),
-        r AS MATERIALIZED (SELECT doc_id, s FROM s WHERE s IN (SELECT s FROM s GROUP BY s HAVING count(*) <= 50)),
-        n AS (SELECT doc_id, count(*) n FROM r GROUP BY doc_id),
-        c AS (SELECT x.doc_id a, y.doc_id b, count(*) c FROM r x JOIN r y ON x.s = y.s AND x.doc_id < y.doc_id GROUP BY 1, 2)
-        SELECT a, b FROM c JOIN n na ON na.doc_id = a JOIN n nb ON nb.doc_id = b WHERE c.c >= 0.5 * (na.n + nb.n - c.c))""", "SELECT doc_id id FROM documents"),
+        t AS MATERIALIZED (SELECT doc_id, list_sort(list(s)) a FROM s GROUP BY doc_id),
+        p AS MATERIALIZED (SELECT a, min(doc_id) x FROM t GROUP BY a),
+        r AS MATERIALIZED (SELECT x, len(a) n, unnest(a) s FROM p),
+        c AS (SELECT i.x a, j.x b, i.n na, j.n nb, count(*) c FROM r i JOIN r j ON i.s = j.s AND i.x < j.x GROUP BY ALL)
+        SELECT a, b FROM c WHERE c >= 0.5 * (na + nb - c) UNION ALL SELECT doc_id, x FROM t JOIN p USING (a) WHERE doc_id <> x)""", "SELECT doc_id id FROM documents"),
     "doc_term": (f"SELECT doc_id a, {sid('w')} b FROM (SELECT doc_id, w, count(*) OVER (PARTITION BY w) df FROM (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '[a-z]{{3,}}')) w FROM documents)) WHERE df BETWEEN 2 AND 5", "SELECT doc_id id FROM documents"),
     "page_href": (f"SELECT page_id a, {sid('h')} b FROM (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) h FROM pages)", "SELECT page_id id FROM pages"),
     "page_host": (f"SELECT page_id a, {sid('h')} b FROM (SELECT page_id, regexp_extract(url, '^https?://([^/?#]+)', 1) h FROM pages)", "SELECT page_id id FROM pages"),
