@@ -6,8 +6,8 @@ Multi-line chunks found more than once in the corpus are compared byte by byte w
 first occurrence (smallest document id, then line) and removed elsewhere.
 
 Passages shorter than the distance of two borders mostly hide in chunks with private
-neighbours. remove_passages therefore takes every two neighbouring lines as a chunk, so
-that no shared passage of two lines or more depends on where borders fall.
+neighbours. remove_passages therefore lets every two neighbouring lines that the chunks leave
+follow, so that no shared passage of two lines or more depends on where borders fall.
 """
 
 from __future__ import annotations
@@ -50,12 +50,17 @@ def chunks(docs: DataFrame, id_col: str, text: str, divisor: int = DIVISOR, min_
     return c.where(F.length(F.btrim("_s", F.lit(BLANKS))) >= min_chars).withColumn("_h", F.xxhash64("_s"))
 
 
-def line_pairs(docs: DataFrame, id_col: str, text: str) -> DataFrame:
-    """(_id, _a, _z, _s, _h): every two neighbouring non-blank lines _a and _z with the text from one to the other and its hash."""
-    d = docs.select(F.col(id_col).alias("_id"), F.split(F.coalesce(F.col(text), F.lit("")), "\n").alias("_l"))
+def line_pairs(docs: DataFrame, id_col: str, text: str, gone: str) -> DataFrame:
+    """(_id, _a, _z, _s, _h): every two neighbouring non-blank lines _a and _z with the text from one to the other and its hash.
+
+    Pairs inside one of a row's spans in the column gone (null: none) are left out.
+    """
+    d = docs.select(F.col(id_col).alias("_id"), F.split(F.coalesce(F.col(text), F.lit("")), "\n").alias("_l"), F.col(gone).alias("_gone"))
     d = d.withColumn("_e", F.filter(F.sequence(F.lit(0), F.size("_l") - 1), lambda i: F.btrim(F.col("_l")[i], F.lit(BLANKS)) != "")).where(F.size("_e") > 1)
     e = F.col("_e")
-    c = d.select("_id", "_l", F.explode(F.transform(F.slice(e, 1, F.size(e) - 1), lambda a, j: F.struct(a.alias("a"), F.get(e, j + 1).alias("z")))).alias("c"))
+    pairs = F.transform(F.slice(e, 1, F.size(e) - 1), lambda a, j: F.struct(a.alias("a"), F.get(e, j + 1).alias("z")))
+    left = F.filter(pairs, lambda x: ~F.exists("_gone", lambda g: (g["_a"] <= x["a"]) & (x["z"] <= g["_z"])))
+    c = d.select("_id", "_l", F.explode(F.when(F.col("_gone").isNull(), pairs).otherwise(left)).alias("c"))
     c = c.select("_id", F.col("c.a").alias("_a"), F.col("c.z").alias("_z"), F.array_join(F.slice("_l", F.col("c.a") + 1, F.col("c.z") - F.col("c.a") + 1), "\n").alias("_s"))
     return c.withColumn("_h", F.xxhash64("_s"))
 
@@ -113,14 +118,20 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
 
 
 def remove_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text", min_chars: int = MIN_CHARS) -> DataFrame:
-    """remove_repeats for passages of any length from two lines on.
+    """remove_repeats, and passages of any length from two lines on that its chunks leave.
 
-    A line goes if it lies in a run of min_chars characters or more in which every two
-    neighbouring non-blank lines stand together earlier, by id and line. So all repeats of a
-    passage go wherever they begin and end, with all that remove_repeats takes. The first
-    occurrence of a line in the corpus always stays.
+    Repeated chunks go first. Then a line goes if it lies in a run of min_chars characters or more in
+    which every two neighbouring non-blank lines stand together earlier, by id and line, or in a
+    repeated chunk. So all repeats of a passage go wherever they begin and end. Pairs inside repeated
+    chunks need no search: each stands earlier too, in the chunk's first occurrence, so no first
+    occurrence of a pair is among them. The first occurrence of a line in the corpus always stays.
     """
-    return _without(docs, _repeated(line_pairs(docs, id_col, text)), id_col, text, min_chars)
+    spans = stage(repeated_chunks(docs, id_col, text, min_chars=min_chars), "chunks")
+    gone = spans.groupBy("_id").agg(F.collect_set(F.struct("_a", "_z")).alias("_gone"))
+    d = docs.select(F.col(id_col).alias("_key"), F.col(text).alias("_text"))
+    rest = stage(d.join(gone, F.col("_key").eqNullSafe(F.col("_id")), "left").select("_key", "_text", "_gone"), "rest")
+    pairs = _repeated(line_pairs(rest, "_key", "_text", "_gone"))
+    return _without(docs, spans.union(pairs), id_col, text, min_chars)
 
 
 def query(spark, d: str) -> DataFrame:
