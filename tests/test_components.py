@@ -217,6 +217,14 @@ def test_recursive_sql(spark):
         recursive_sql_cc(make(spark, *HAND["path8"]), 4)
 
 
+def test_recursive_sql_of_any_depth(batch, spark):
+    """A path of 300 and a graph whose walks are more than Spark's recursion may hold."""
+    e = [(i, i + 1) for i in range(299)] + [(1000 + 10 * i + j, 1001 + 10 * i + j) for i in range(400) for j in range(7)]
+    assert labels(recursive_sql_cc(make(spark, e), None).labels) == union_find(e, [])
+    g, want = batch
+    assert labels(recursive_sql_cc(g, None).labels) == want
+
+
 def test_plan_stays_in_the_engine(batch):
     """One round has no Python, no product without keys, and few exchanges."""
     g, _ = batch
