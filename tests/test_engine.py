@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -146,6 +147,20 @@ def test_hyperplanes_find_most_close_pairs(spark, sf):
         cosine_pairs(v, 0.4, max_rows=100)
 
 
+def test_cosines_of_many_vectors_and_of_odd_ones(spark):
+    """More vectors than were once refused; the pairs are those of a plain loop, nulls and unlike lengths have none."""
+    unit = [F.sin(F.xxhash64("id", F.lit(k)) % 100_000).cast("float") for k in range(12)]
+    many = spark.range(20_500).select((F.col("id") % 20_400).alias("id")).select(F.col("id").alias("vec_id"), F.array(*unit).alias("embedding"))
+    e = {r.vec_id: list(map(float, r.embedding)) for r in many.collect()}
+    got = cosine_pairs(many.dropDuplicates(["vec_id"]), 8.5).collect()
+    x = np.array([e[i] for i in range(20_400)])
+    want = {(a + lo, b) for lo in range(0, 20_400, 2_000) for a, b in np.argwhere(x[lo : lo + 2_000] @ x.T >= 8.5).tolist() if a + lo < b}
+    assert want and {(r.x, r.y) for r in got} == want and len(got) == len(want)
+    assert all(r.cos == sum((a * b for a, b in zip(e[r.x], e[r.y], strict=True)), 0.0) for r in got)
+    odd = [(1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [1.0, None]), (4, None), (5, [1.0]), (6, [1.0]), (None, [1.0, 0.0]), (2, [0.6, 0.8]), (7, [])]
+    assert rows(cosine_pairs(spark.createDataFrame(odd, "vec_id long, embedding array<float>"), 0.5).select("x", "y", F.round("cos", 4))) == [(1, 2, 0.6), (1, 2, 1.0), (5, 6, 1.0)]
+
+
 def test_streams(spark, sf, tmp_path):
     from ccengine.streaming.incremental import IncrementalComponents, follow, previous_event_edges, windowed_components
 
