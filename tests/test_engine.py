@@ -161,6 +161,20 @@ def test_cosines_of_many_vectors_and_of_odd_ones(spark):
     assert rows(cosine_pairs(spark.createDataFrame(odd, "vec_id long, embedding array<float>"), 0.5).select("x", "y", F.round("cos", 4))) == [(1, 2, 0.6), (1, 2, 1.0), (5, 6, 1.0)]
 
 
+def test_shingles_of_document_pairs_move_once(spark, sf, tmp_path):
+    from ccengine.graphs import builders
+
+    n = builders.hashed_sets(load_table(spark, sf, "documents")).select(F.sum(F.size("a"))).first()[0]
+    _, stages = metrics.run_volume(spark, lambda: builders.doc_jaccard(spark, sf).edges.count())
+    assert metrics.volume_total(stages)["shuffle_rows"] < 2 * n
+    odd = [(1, "a b c d e"), (1, "b  c d e F\nf"), (2, "a b c d"), (None, "a b c d e"), (3, None), (4, " A b c d e "), (5, "b c d e f f")]
+    docs = spark.createDataFrame(odd, "doc_id long, text string")
+    plain = builders.shingle_sets(docs).where("doc_id is not null").select("doc_id", F.xxhash64("s").alias("s")).distinct()
+    assert rows(builders.hashed_sets(docs).select("doc_id", F.explode("a").alias("s"))) == rows(plain)
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    assert rows(connected_components(builders.doc_jaccard(spark, str(tmp_path))).labels) == [(1, 1), (2, 2), (3, 3), (4, 4), (5, 1)]
+
+
 def test_streams(spark, sf, tmp_path):
     from ccengine.streaming.incremental import IncrementalComponents, follow, previous_event_edges, windowed_components
 
