@@ -139,6 +139,30 @@ def test_markov_clustering(spark):
     assert trace[-1]["change"] <= 1e-6
 
 
+@pytest.mark.parametrize("most", [1, 4_000_000])
+def test_markov_products_add_up_in_blocks_of_columns(spark, monkeypatch, most):
+    """Products, and columns done to in the same step, however many blocks; no row of the plan stands for a single product."""
+    monkeypatch.setattr(mcl, "BLOCK_ENTRIES", most)
+    rng = np.random.default_rng(3)
+    dense = np.where(rng.random((40, 40)) < 0.1, rng.random((40, 40)), 0.0)
+    dense[np.arange(40), np.arange(40)] = 1.0
+    rows = [(int(i) * 7, int(j) * 7, float(dense[i, j])) for i, j in zip(*np.nonzero(dense), strict=True)]
+    m = spark.createDataFrame(rows, "row long, col long, val double")
+    want = dense @ dense
+    for then in ((), (mcl.inflated(),), (mcl.inflated(), mcl.pruned(0.1))):
+        if then:
+            want = want * want if len(then) == 1 else want
+            want = want / want.sum(axis=0)
+        if len(then) == 2:
+            want = np.where((want >= 0.1) | (want == want.max(axis=0)), want, 0.0)
+            want = want / want.sum(axis=0)
+        got = {(r.row // 7, r.col // 7): r.val for r in mcl.expand(m, 2, *then).collect()}
+        assert set(got) == set(zip(*map(np.ndarray.tolist, np.nonzero(want)), strict=True))
+        assert all(abs(v - want[k]) < 1e-12 for k, v in got.items())
+    cubed = {(r.row // 7, r.col // 7): r.val for r in mcl.expand(m, 3).collect()}
+    assert all(abs(v - (dense @ dense @ dense)[k]) < 1e-12 for k, v in cubed.items())
+
+
 def test_hyperplanes_find_most_close_pairs(spark, sf):
     v = load_table(spark, sf, "embeddings")
     want = GRAPHS["emb_cos04"](spark, sf).edges.count() / 2
