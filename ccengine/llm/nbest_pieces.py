@@ -43,7 +43,8 @@ class Vocabulary:
     """What segmentation needs of a model.
 
     prefixes maps each prefix of a piece to (id, score) or None; trie is the same as nested
-    dicts of characters, with (id, score) at 0; surface has the bytes of each id.
+    dicts of characters, each to (next dict, (id, score) or None, score), so that a step is one look-up;
+    surface has the bytes of each id.
     """
 
     prefixes: dict[str, tuple[int, float] | None]
@@ -83,7 +84,12 @@ def load_vocabulary(path: str = MODEL) -> Vocabulary:
         surface[i] = p.replace(MARK, " ").encode()
     for b, i in enumerate(byte_ids):
         surface[i] = bytes([b])
-    return Vocabulary(prefixes, byte_ids, min(sp.get_score(i) for i in pieces.values()) - BYTE_PENALTY, tuple(surface), split, trie)
+    return Vocabulary(prefixes, byte_ids, min(sp.get_score(i) for i in pieces.values()) - BYTE_PENALTY, tuple(surface), split, _packed(trie))
+
+
+def _packed(node: dict, leaf: dict = {}) -> dict:  # noqa: B006
+    """The trie of a Vocabulary from nested dicts with (id, score) at 0; all leaves are one dict."""
+    return {c: (_packed(x), p := x.get(0), p[1] if p else 0.0) for c, x in node.items() if c != 0} or leaf
 
 
 def splitter_for(pieces: dict[str, int]) -> str:
@@ -155,24 +161,23 @@ def best_two(word: str, v: Vocabulary) -> tuple[tuple[int, ...], float, float]:
     first[0] = 0.0
     for i in range(n):
         a, b, one, node, j = first[i], second[i], False, trie, i
-        for c in word[i:]:
-            node = node.get(c)
-            if node is None:
+        for c in word[i:] if i else word:
+            if c not in node:
                 break
+            node, p, cost = node[c]
             j += 1
-            p = node.get(0)
             if p is None:
                 continue
             if j == i + 1:
                 one = True
-            s = a + p[1]
+            s = a + cost
             if s > first[j]:
                 second[j] = first[j]
                 first[j] = s
                 come[j] = (i, p)
             elif s > second[j]:
                 second[j] = s
-            s = b + p[1]
+            s = b + cost
             if s > second[j]:
                 second[j] = s
         if not one:
