@@ -285,6 +285,32 @@ def test_long_path_needs_few_rounds(spark):
     assert r.rounds <= 12 and r.labels.where("component <> 0").count() == 0
 
 
+def test_star_rounds_without_stars_only_hop(spark, monkeypatch):
+    """On a path whose first hooks make one deep tree, later rounds write once and leave the edges alone; a small component beside it still retires."""
+    from ccengine.plans import star_hook as sh
+
+    written = []
+    monkeypatch.setattr(sh, "settle", lambda df, cfg, stats, name="state", old=sh.settle: (written.append(name), old(df, cfg, stats, name))[1])
+    path = [(i, i + 1) for i in range(64)]
+    for edges, cfg in ((path, CCConfig()), ([*path, (101, 100), (200, 203), (203, 201)], with_options(prune_every=1)), (path, with_options(first_round="strict", hot_factor=1.0))):
+        written.clear()
+        r = star_hook(make(spark, edges), cfg)
+        assert labels(r.labels) == union_find(edges, [])
+        alone = [before["nonstars"] == before["active"] for before in r.trace[:-1]]
+        assert sum(alone) >= 4 and [(t["cond_hooks"], t["uncond_hooks"]) for t, a in zip(r.trace[1:], alone, strict=True) if a] == [(0, 0)] * sum(alone)
+        assert written.count("cond") == written.count("uncond") == r.rounds - sum(alone) and written.count("state") == r.rounds + 1
+
+
+def test_every_core_has_a_bucket(spark):
+    """Edges just above bucket_rows are not read by two tasks alone."""
+    from ccengine.plans.loop import stored_edges
+    from ccengine.scratch import drop
+
+    edges, cfg, m = stored_edges(make(spark, [(i, i + 1) for i in range(60)]), with_options(bucket_rows=100))
+    assert m == 120 and cfg.buckets == spark.sparkContext.defaultParallelism and edges.rdd.getNumPartitions() == cfg.buckets
+    drop(edges)
+
+
 def test_large_copy_groups_stay_together_without_caps(spark, tmp_path):
     """60 exact and 60 near copies of two texts, above every cap."""
     from ccengine.graphs import builders
